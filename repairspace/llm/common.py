@@ -1,50 +1,12 @@
-"""Shared helpers: written intermediate tables in the folder all executors share."""
+"""Shared helpers of this subpackage."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
+from ..plans.scratch import Scratch, partitions, shared_root
 
-def shared_root(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a local one only where none is set (tests, local mode)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root:
-        return root.rstrip("/")
-    option = spark.sparkContext._jsc.sc().getCheckpointDir()
-    if option.isDefined():
-        return option.get().rstrip("/")
-    root = tempfile.mkdtemp(prefix="shared-")
-    spark.sparkContext.setCheckpointDir(root)
-    return spark.sparkContext._jsc.sc().getCheckpointDir().get().rstrip("/")
-
-
-class Scratch:
-    """Tables written once and read again; they replace local checkpoints and survive a lost executor."""
-
-    def __init__(self, spark: SparkSession, name: str):
-        self.spark = spark
-        self.path = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
-        atexit.register(self.drop)
-
-    def write(self, df: DataFrame, name: str) -> DataFrame:
-        target = f"{self.path}/{name}"
-        df.write.mode("overwrite").parquet(target)
-        return self.spark.read.schema(df.schema).parquet(target)
-
-    def drop(self, name: str = "") -> None:
-        try:
-            path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}".rstrip("/"))
-            path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
-        except Exception:  # the session has ended; the shared folder is cleaned with it
-            pass
-
-
-def partitions(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+__all__ = ["Scratch", "partitions", "shared_root", "read"]
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:

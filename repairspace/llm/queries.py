@@ -15,7 +15,14 @@ def op10_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("row.doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op8_chosen_path(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .chosen_path import JoinShape, near_duplicates
+
+    return near_duplicates(read(spark, sf_dir, "documents"), JoinShape(words=2, percent=80))
+
+
 QUERIES = {
+    "op8_chosen_path": op8_chosen_path,
     "op10_suffix_array": op10_suffix_array,
 }
 

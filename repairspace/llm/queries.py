@@ -21,9 +21,52 @@ def op8_chosen_path(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read(spark, sf_dir, "documents"), JoinShape(words=2, percent=80))
 
 
+def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .common import Scratch
+    from .warc import read_archives, write_archives
+
+    scratch = Scratch(spark, "archives")
+    write_archives(read(spark, sf_dir, "pages"), scratch.path, least_bytes=0)
+    page = lambda c: F.substring_index(c, ":", -1).cast("long")
+    found = read_archives(spark, scratch.path, payload="response")
+    return found.select(page("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", page("refers_to").alias("refers_to"))
+
+
+def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from repairspace import _tokenizer_assets
+
+    from .packing import PackShape, pack
+
+    shape = PackShape(_tokenizer_assets.path("byte_bpe_50k.json"), length=2048, with_ids=False)
+    return pack(read(spark, sf_dir, "documents"), shape).drop("ids")
+
+
+def op4_va_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .va_file import top_k
+
+    return top_k(read(spark, sf_dir, "embeddings"), k=5, every=50)
+
+
 QUERIES = {
+    "op1_warc": op1_warc,
+    "op3_packing": op3_packing,
+    "op4_va_file": op4_va_file,
     "op8_chosen_path": op8_chosen_path,
     "op10_suffix_array": op10_suffix_array,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op4_va_file": """
+WITH rows AS (
+  SELECT vec_id, list_transform(embedding, x -> CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
+    AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0
+), scored AS (
+  SELECT q.vec_id AS query_id, r.vec_id AS vec_id, CAST(list_inner_product(q.v, r.v) AS BIGINT) AS score
+  FROM rows q JOIN rows r ON q.vec_id % 50 = 0 AND q.vec_id <> r.vec_id
+), ranked AS (
+  SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM scored
+)
+SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 5
+""",
+}

@@ -500,7 +500,8 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     copies = keyed.select("digest", "k1", "k2").groupBy("digest").agg(F.count("*").alias("n"), F.min(F.struct("k1", "k2")).alias("first"))
     copies = scratch.write(copies.select("digest", "n", "first.k1", "first.k2"), "copies")
     anchors = scratch.write(keyed.select("text", "k1", "k2").mapInArrow(_anchor_rows(shape), "h long, k1 long, k2 long, pos long, dlo int, dhi int"), "anchors")
-    frequent = anchors.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
+    # written, so that both sides of the join are plain exchanges and Spark can split a hot anchor
+    frequent = scratch.write(anchors.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "frequent")
     owners = copies.select("k1", "k2", (F.col("n") > 1).cast("int").alias("multi"))
     marks = anchors.join(frequent, "h").groupBy("k1", "k2").agg(F.collect_list(F.struct("pos", "dlo", "dhi")).alias("marks"))
     marks = marks.join(owners, ["k1", "k2"])

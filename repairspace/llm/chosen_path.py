@@ -334,7 +334,8 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     roots = connected_components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(found), scratch, "roots")
 
     owned = signed.select("id", "n_shingles", "key").join(roots.withColumnRenamed("node", "key"), "key", "left").select("id", "n_shingles", "key", F.coalesce("root", "key").alias("root"))
-    least = owned.where("root is not null").groupBy("root").agg(F.min("id").alias("least"))
+    # written, so that both sides of the join are plain exchanges and Spark can split a large component
+    least = scratch.write(owned.where("root is not null").groupBy("root").agg(F.min("id").alias("least")), "least")
     out = owned.join(least, "root", "left")
     component = F.when(F.col("key").isNull(), F.col("id")).otherwise(F.col("least"))
     return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"))

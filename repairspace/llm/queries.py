@@ -32,6 +32,19 @@ def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(page("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", page("refers_to").alias("refers_to"))
 
 
+def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontaminate import find_leaks
+
+    return find_leaks(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+
+
+def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .sharding import shard
+
+    placed = shard(read(spark, sf_dir, "documents"), shards=24)
+    return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "vslot")
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from repairspace import _tokenizer_assets
 
@@ -49,8 +62,10 @@ def op4_va_file(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_warc": op1_warc,
+    "op2_decontaminate": op2_decontaminate,
     "op3_packing": op3_packing,
     "op4_va_file": op4_va_file,
+    "op5_sharding": op5_sharding,
     "op8_chosen_path": op8_chosen_path,
     "op10_suffix_array": op10_suffix_array,
 }

@@ -13,14 +13,16 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import Scratch
+
 # Unit names and symbols that count as a unit after a number.
 UNITS = (
     "mm", "cm", "m", "km", "in", "inch", "inches", "ft", "foot", "feet", "yd", "yard", "yards", "mile", "miles", "mg", "g", "kg", "ton", "tons", "oz", "lb", "lbs", "pound", "pounds",
     "ml", "l", "liter", "liters", "litre", "litres", "gallon", "gallons", "s", "sec", "second", "seconds", "min", "minute", "minutes", "h", "hr", "hour", "hours", "day", "days",
     "week", "weeks", "month", "months", "year", "years", "percent", "dollar", "dollars", "euro", "euros", "cent", "cents", "degree", "degrees", "meter", "meters", "metre", "metres",
 )
-# A capital after the end of a sentence starts one and is no name; its mark is kept in the token until it is typed.
-TOKEN = r"[.!?]\s+\p{Lu}[\p{L}\p{M}]*|[\p{L}\p{M}]+|[0-9]+(?:[.,][0-9]+)*"
+# Fixed value: marks that are taken off both ends of a token.
+MARKS = ".,;:!?\"'()[]{}<>*_`"
 
 
 @dataclass(frozen=True)
@@ -31,43 +33,52 @@ class LeakShape:
     broadcast_windows: int = 1_000_000
 
 
-def with_templates(df: DataFrame, shape: LeakShape, keep: list[str]) -> DataFrame:
-    """``keep`` and ``values`` (lower-case tokens), ``kinds`` (n, u, a or empty for literals), ``hashes`` of the windows."""
-    raw = df.select(*keep, F.regexp_extract_all(F.coalesce("text", F.lit("")), F.lit(TOKEN), F.lit(0)).alias("raw"))
-    first = lambda t: F.substring(t, 1, 1)
-    marked = lambda t: first(t).isin(".", "!", "?")
-    digit = lambda t: first(t).between("0", "9")
+def with_tokens(df: DataFrame, keep: list[str]) -> DataFrame:
+    """``keep``, ``raw`` (the text divided at ASCII white space) and ``tokens`` (without the marks at their ends)."""
+    flat = F.translate(F.coalesce("text", F.lit("")), "\t\n\u000b\f\r", "     ")
+    raw = df.select(*keep, F.filter(F.split(flat, " "), lambda t: t != "").alias("raw"))
+    return raw.select(*keep, "raw", F.transform("raw", lambda t: F.trim(t, F.lit(MARKS))).alias("tokens"))
+
+
+def _digit(t: Column) -> Column:
+    return F.substring(t, 1, 1).between("0", "9")
+
 
-    def kind(t: Column, i: Column) -> Column:
-        before = F.get(F.col("raw"), i - 1)
-        unit = F.lower(t).isin(*UNITS) & (i > 0) & digit(before)
-        name = (i > 0) & ~marked(t) & (first(t) != F.lower(first(t)))
-        return F.when(digit(t), "n").when(unit, "u").when(name, "a").otherwise("")
+def _kind(t: Column, i: Column, literal: Column, placeholder) -> Column:
+    """``literal``, or the placeholder of a number, of a unit after a number, or of a name: a capital not after a sentence's end."""
+    before = F.get(F.col("tokens"), i - 1)
+    unit = (i > 0) & _digit(before) & F.lower(t).isin(*UNITS)
+    start = (i == 0) | F.substring(F.get(F.col("raw"), i - 1), -1, 1).isin(".", "!", "?")
+    capital = (t != F.lower(t)) & (F.substring(t, 1, 1) != F.lower(F.substring(t, 1, 1)))
+    return F.when(_digit(t), placeholder("n")).when(unit, placeholder("u")).when(capital & ~start, placeholder("a")).otherwise(literal)
 
-    plain = F.transform("raw", lambda t: F.lower(F.when(marked(t), F.ltrim(F.translate(F.substring(t, 2, 1_000_000), "\t\n\u000b\f\r", "     "))).otherwise(t)))
-    typed = raw.select(*keep, plain.alias("values"), F.transform("raw", kind).alias("kinds"))
-    base = F.transform(F.arrays_zip("values", "kinds"), lambda x: F.xxhash64("kinds_salt", x["kinds"], F.when(x["kinds"] == "", x["values"])))
-    hashed = typed.withColumn("kinds_salt", F.lit(17)).withColumn("hashes", base).drop("kinds_salt")
+
+def with_windows(df: DataFrame, shape: LeakShape, keep: list[str]) -> DataFrame:
+    """``keep`` and ``hashes``, those of the windows of template tokens."""
+    fixed = {"n": 11, "u": 12, "a": 13}
+    each = with_tokens(df, keep).select(*keep, F.transform("tokens", lambda t, i: _kind(t, i, F.xxhash64(F.lower(t)), lambda k: F.lit(fixed[k]).cast("long"))).alias("w1"))
     # doubling: the hash of 2w tokens is that of two neighbours of w
-    parts = []
-    rest = shape.size
     width = 1
-    current = F.col("hashes")
-    while width <= shape.size:
-        hashed = hashed.withColumn(f"w{width}", current)
-        if rest & width:
-            parts.append(width)
+    while 2 * width <= shape.size:
         col = F.col(f"w{width}")
-        current = F.zip_with(F.slice(col, 1, F.greatest(F.size(col) - width, F.lit(0))), F.slice(col, width + 1, F.greatest(F.size(col) - width, F.lit(0))), lambda a, b: F.xxhash64(a, b))
+        rest = F.greatest(F.size(col) - width, F.lit(0))
+        each = each.withColumn(f"w{2 * width}", F.zip_with(F.slice(col, 1, rest), F.slice(col, width + 1, rest), lambda a, b: F.xxhash64(a, b)))
         width *= 2
-    windows = None
-    at = 0
-    count = F.greatest(F.size("values") - (shape.size - 1), F.lit(0))
-    for w in parts:
-        piece = F.slice(F.col(f"w{w}"), at + 1, count)
-        windows = piece if windows is None else F.zip_with(windows, piece, lambda a, b: F.xxhash64(a, b))
-        at += w
-    return hashed.withColumn("hashes", windows).select(*keep, "values", "kinds", "hashes")
+    count = F.greatest(F.size("w1") - (shape.size - 1), F.lit(0))
+    windows, at = None, 0
+    while width:
+        if shape.size & width:
+            piece = F.slice(F.col(f"w{width}"), at + 1, count)
+            windows = piece if windows is None else F.zip_with(windows, piece, lambda a, b: F.xxhash64(a, b))
+            at += width
+        width //= 2
+    return each.select(*keep, windows.alias("hashes"))
+
+
+def with_slots(df: DataFrame, keep: list[str]) -> DataFrame:
+    """``keep``, ``values`` (lower-case tokens) and ``kinds`` (n, u, a, or empty for a literal)."""
+    kinds = F.transform("tokens", lambda t, i: _kind(t, i, F.lit(""), F.lit))
+    return with_tokens(df, keep).select(*keep, F.transform("tokens", F.lower).alias("values"), kinds.alias("kinds"))
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakShape(), doc_id: str = "doc_id", item_id: str = "item_id") -> DataFrame:
@@ -80,28 +91,34 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakSha
     repeated rows give one row; empty tables give an empty result; other columns are not read.
     """
     items = benchmark.select(F.col(f"`{item_id}`").alias("item_id"), F.col("text").alias("text"))
-    items = with_templates(items, shape, ["item_id"]).withColumnsRenamed({"values": "item_values", "kinds": "item_kinds"})
-    places = items.select("item_id", "item_kinds", F.posexplode_outer("hashes").alias("item_at", "hash"))
+    scratch = Scratch(docs.sparkSession, "leaks")
+    items = items.withColumn("item_body", F.xxhash64("item_id", "text"))
+    slots = with_slots(items, ["item_id", "item_body"]).withColumnsRenamed({"values": "item_values", "kinds": "item_kinds"}).dropDuplicates(["item_body"])
+    slots = scratch.write(slots, "items")
+    places = with_windows(items, shape, ["item_body"]).dropDuplicates(["item_body"]).select("item_body", F.posexplode_outer("hashes").alias("item_at", "hash"))
+    places = places.where("hash is not null").join(slots, "item_body")
     literal = F.size(F.filter(F.slice("item_kinds", F.col("item_at") + 1, shape.size), lambda k: k == ""))
-    places = places.where(literal >= shape.least_literals).select("item_id", "item_at", "hash").distinct()
+    places = scratch.write(places.where(literal >= shape.least_literals).select("item_body", "item_at", "hash"), "places")
 
     source = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), F.col("text").alias("text")).withColumn("body", F.xxhash64("doc_id", "text"))
     # the outer form: the inner one makes Catalyst push size(hashes) > 0 below all steps, with each of them copied into it
-    windows = with_templates(source, shape, ["doc_id", "body"]).select("doc_id", "body", F.posexplode_outer("hashes").alias("at", "hash"))
+    windows = with_windows(source, shape, ["doc_id", "body"]).select("doc_id", "body", F.posexplode_outer("hashes").alias("at", "hash"))
     # the benchmark's windows are broadcast only while their number is below the bound
     small = places.limit(shape.broadcast_windows + 1).count() <= shape.broadcast_windows
     met = windows.join(F.broadcast(places) if small else places, "hash")
-    diagonals = met.groupBy("doc_id", "body", "item_id", (F.col("at") - F.col("item_at")).alias("diagonal")).agg(F.sort_array(F.collect_set("item_at")).alias("starts"))
+    diagonals = met.groupBy("doc_id", "body", "item_body", (F.col("at") - F.col("item_at")).alias("diagonal")).agg(F.sort_array(F.collect_set("item_at")).alias("starts"))
+    diagonals = scratch.write(diagonals, "diagonals")
+    matched = scratch.write(diagonals.select("body").distinct(), "matched")
 
-    tokens = with_templates(source.join(diagonals.select("body").distinct(), "body", "left_semi"), shape, ["doc_id", "body"]).select("body", "values").dropDuplicates(["body"])
-    both = diagonals.join(tokens, "body").join(items.select("item_id", "item_values", "item_kinds"), "item_id")
+    tokens = with_slots(source.join(matched, "body", "left_semi"), ["body"]).select("body", "values").dropDuplicates(["body"])
+    both = diagonals.join(tokens, "body").join(slots, "item_body")
     covered = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.sequence(s, s + (shape.size - 1)))))
     both = both.withColumn("covered", covered)
-    slots = F.transform(
+    pairs_of = F.transform(
         F.filter("covered", lambda p: F.get("item_kinds", p) != ""),
         lambda p: F.struct(F.get("item_kinds", p).alias("kind"), F.get("item_values", p).alias("own"), F.get("values", p + F.col("diagonal").cast("int")).alias("other")),
     )
-    both = both.withColumn("slots", F.array_distinct(slots))
+    both = both.withColumn("slots", F.array_distinct(pairs_of))
     pairs = F.size("slots")
     one_to_one = (F.size(F.array_distinct(F.transform("slots", lambda s: F.struct(s["kind"], s["own"])))) == pairs) & (F.size(F.array_distinct(F.transform("slots", lambda s: F.struct(s["kind"], s["other"])))) == pairs)
     enough = F.size("covered") >= F.least(F.lit(shape.least_tokens), F.size("item_values"))

@@ -4,31 +4,21 @@ import pytest
 
 from repairspace.llm import decontaminate as D
 
-TOKEN = re.compile(r"[.!?]\s+[^\W\d_]+|[^\W\d_]+|[0-9]+(?:[.,][0-9]+)*")
-
-
 def template(text):
-    values, kinds = [], []
-    raw = TOKEN.findall(text or "")
-    fixed = []
-    for t in raw:  # the mark belongs to the token only before a capital
-        if t[0] in ".!?":
-            word = t[1:].strip()
-            fixed.append((word, word[0].isupper()))
-        else:
-            fixed.append((t, False))
-    for i, (t, start) in enumerate(fixed):
-        before = fixed[i - 1][0] if i else ""
-        if t[0].isdigit():
+    raw = re.split(r"[ \t\n\v\f\r]+", text or "")
+    raw = [t for t in raw if t]
+    tokens = [t.strip(D.MARKS) for t in raw]
+    kinds = []
+    for i, t in enumerate(tokens):
+        if t[:1].isdigit():
             kinds.append("n")
-        elif t.lower() in D.UNITS and before[:1].isdigit():
+        elif i and t.lower() in D.UNITS and tokens[i - 1][:1].isdigit():
             kinds.append("u")
-        elif i and not start and t[0].isupper():
+        elif i and t[:1] != t[:1].lower() and raw[i - 1][-1] not in ".!?":
             kinds.append("a")
         else:
             kinds.append("")
-        values.append(t.lower())
-    return values, kinds
+    return [t.lower() for t in tokens], kinds
 
 
 def brute(docs, items, shape=D.LeakShape()):

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import read
@@ -15,6 +15,37 @@ def op10_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("row.doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import fit, held_out
+
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
+    model = fit(docs, read(spark, sf_dir, "labels"))
+    scored = model.score(docs).select(F.col("row.doc_id").alias("doc_id"), "score")
+    return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def op7_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_dedup import remove_repeated_units
+
+    found = remove_repeated_units(read(spark, sf_dir, "documents").select("doc_id", "text"))
+    chars = F.aggregate("removed", F.lit(0).cast("long"), lambda a, r: a + r["end"] - r["start"])
+    return found.select("row.doc_id", "n_units", F.size("removed").cast("long").alias("n_removed"), chars.alias("removed_chars"), F.md5("kept").alias("kept_md5"))
+
+
+def document_path() -> Column:
+    """A place for each document in a tree of sources: every hundredth document is the licence file of its directory."""
+    name = F.when(F.col("doc_id") % 100 == 0, F.lit("LICENSE")).otherwise(F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
+    levels = [F.coalesce("source", F.lit("none")), F.floor(F.col("doc_id") / 1000).cast("string"), F.floor(F.col("doc_id") / 100).cast("string"), name]
+    return F.concat_ws("/", *levels)
+
+
+def op9_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .licences import scan_licences
+
+    files = read(spark, sf_dir, "documents").select("doc_id", "text", document_path().alias("path"))
+    return scan_licences(files, id_col="doc_id")
+
+
 def op8_chosen_path(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .chosen_path import JoinShape, near_duplicates
 
@@ -66,11 +97,29 @@ QUERIES = {
     "op3_packing": op3_packing,
     "op4_va_file": op4_va_file,
     "op5_sharding": op5_sharding,
+    "op6_quality": op6_quality,
+    "op7_lines": op7_lines,
     "op8_chosen_path": op8_chosen_path,
+    "op9_licences": op9_licences,
     "op10_suffix_array": op10_suffix_array,
 }
 
 ORACLES: dict[str, str] = {
+    "op7_lines": """
+WITH lines AS (
+  SELECT d.doc_id, u.unit, u.line FROM documents d,
+    LATERAL (SELECT unnest(string_split(coalesce(d.text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(d.text, ''), chr(10)), 1) AS unit) u
+), plain AS (
+  SELECT doc_id, unit, line, lower(trim(regexp_replace(line, '[ \t\r\f\v]+', ' ', 'g'), ' ')) AS p FROM lines
+), ranked AS (
+  SELECT *, length(p) > 0 AND length(p) - length(replace(p, ' ', '')) + 1 >= 5 AS counted,
+    row_number() OVER (PARTITION BY p ORDER BY doc_id, unit) AS place FROM plain
+), marked AS (SELECT *, counted AND place > 1 AS gone FROM ranked)
+SELECT doc_id, count(*) AS n_units, CAST(count(*) FILTER (WHERE gone) AS BIGINT) AS n_removed,
+  CAST(coalesce(sum(length(line)) FILTER (WHERE gone), 0) AS BIGINT) AS removed_chars,
+  md5(coalesce(string_agg(line, chr(10) ORDER BY unit) FILTER (WHERE NOT gone), '')) AS kept_md5
+FROM marked GROUP BY doc_id
+""",
     "op4_va_file": """
 WITH rows AS (
   SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v FROM embeddings

@@ -27,13 +27,21 @@ class Scratch:
     def __init__(self, spark: SparkSession, name: str):
         self.spark = spark
         self.path = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
+        self.names: set[str] = set()
         atexit.register(self.drop)
 
     def write(self, df: DataFrame, name: str) -> DataFrame:
         target = f"{self.path}/{name}"
+        self.names.add(name)
         df.write.mode("overwrite").parquet(target)
         return self.spark.read.schema(df.schema).parquet(target)
 
+    def keep_only(self, *names: str) -> None:
+        """Delete all tables that nothing returned reads."""
+        for name in self.names - set(names):
+            self.drop(name)
+        self.names &= set(names)
+
     def drop(self, name: str = "") -> None:
         try:
             path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}".rstrip("/"))

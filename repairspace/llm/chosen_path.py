@@ -338,4 +338,6 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     least = scratch.write(owned.where("root is not null").groupBy("root").agg(F.min("id").alias("least")), "least")
     out = owned.join(least, "root", "left")
     component = F.when(F.col("key").isNull(), F.col("id")).otherwise(F.col("least"))
-    return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"))
+    result = scratch.write(out.select("id", "n_shingles", component.alias("component")), "result")
+    scratch.keep_only("result")
+    return result.select(F.col("id").alias(id_col), "n_shingles", F.col("component").alias("component_id"), F.col("id").eqNullSafe(F.col("component")).alias("kept"))

@@ -459,7 +459,7 @@ def union_spans(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
 def _apply_spans(min_len: int):
     def applied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            size, gone, spans, kept = [], [], [], []
+            size, gone, spans, kept, whole = [], [], [], [], []
             for text, marks in zip(_texts(batch, "text"), batch.column("spans").to_pylist(), strict=True):
                 marks = [(m["start"], m["end"]) for m in marks or ()]
                 if any(e < 0 for _, e in marks):
@@ -470,9 +470,10 @@ def _apply_spans(min_len: int):
                 spans.append([{"start": s, "end": e} for s, e in marks])
                 edges = [0, *(x for m in marks for x in m), len(text)]
                 kept.append(b"".join(text[edges[i] : edges[i + 1]] for i in range(0, len(edges), 2)))
+                whole.append(kept[-1].decode("utf-8", "ignore"))
             yield pa.RecordBatch.from_arrays(
-                [batch.column("row"), pa.array(size, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(kept, pa.binary())],
-                ["row", "n_bytes", "n_removed", "spans", "kept"],
+                [batch.column("row"), pa.array(size, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(kept, pa.binary()), pa.array(whole, pa.string())],
+                ["row", "n_bytes", "n_removed", "spans", "kept", "kept_text"],
             )
 
     return applied
@@ -482,7 +483,8 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     """Every byte of a text that lies in a ``min_len``-byte string which also starts anywhere else is removed.
 
     Returns one row per row of ``docs``: ``row`` (a struct of its own columns, whatever their names), ``n_bytes``,
-    ``n_removed``, ``spans`` (maximal removed runs, in bytes of the UTF-8 text) and ``kept`` (binary, the bytes left).
+    ``n_removed``, ``spans`` (maximal removed runs, in bytes of the UTF-8 text), ``kept`` (binary, the bytes left) and
+    ``kept_text`` (the same as text, without the parts of characters that a span cuts).
     A null text counts as empty; texts shorter than ``min_len`` lose nothing; repeated rows are copies of each other and lose
     all; an empty table gives an empty result. Matches never cross texts. Other columns pass through, nulls included.
     """
@@ -526,7 +528,8 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     # a text with copies is repeated as a whole: the end -1 says so
     slim = keyed.select("digest", "k1", "k2").join(copies.where("n > 1").select("digest"), "digest")
     spans = spans.unionByName(settled).unionByName(slim.select("k1", "k2", F.lit(0).cast("long").alias("start"), F.lit(-1).cast("long").alias("end")))
-    spans = spans.groupBy("k1", "k2").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
+    spans = scratch.write(spans.groupBy("k1", "k2").agg(F.collect_set(F.struct("start", "end")).alias("spans")), "spans")
+    scratch.keep_only("spans")
     joined = keyed.select("row", "text", "k1", "k2").join(spans, ["k1", "k2"], "left").select("row", "text", "spans")
-    schema = T.StructType([joined.schema["row"], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType())])
+    schema = T.StructType([joined.schema["row"], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("kept_text", T.StringType())])
     return joined.mapInArrow(_apply_spans(min_len), schema)

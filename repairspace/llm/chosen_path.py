@@ -10,7 +10,8 @@ A node that is still too large below the last level (thousands of near copies of
 tree, into parts of ``node_size`` that share the smallest member. Small nodes are compared exhaustively by byte sketches with
 a margin below the threshold of 4.75 standard deviations. Of the candidates of a member, that with the smallest key is
 confirmed first, on full sets. Candidates in different components after that are confirmed in a second round, as pairs or,
-where a node has many, on the sets of the node's members. So pairs inside a component are never enumerated, no link between
+where a node has many, on the sets of the node's members. In a third round the members of too large nodes outside the largest
+component of their node meet all members of it, in blocks. So pairs inside a component are never enumerated, no link between
 components that meets in a node is lost, and every link used was confirmed.
 """
 
@@ -38,7 +39,7 @@ WORD_CACHE = 1 << 19
 class JoinShape:
     words: int = 5
     percent: int = 80
-    trees: int = 12
+    trees: int = 16
     depth: int = 4
     node_size: int = 256
 
@@ -254,8 +255,8 @@ def _confirm_nodes(shape: JoinShape):
     return confirmed
 
 
-def _descend(classes: DataFrame, shape: JoinShape, scratch: Scratch) -> DataFrame:
-    """(node, key) of all nodes with two members at least."""
+def _descend(classes: DataFrame, shape: JoinShape, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """(node, key) of all nodes with two members at least, and (path, key) of the nodes too large below the last level."""
     width = 4 * shape.depth
     rows = classes.select("key", F.explode(F.sequence(F.lit(0), F.lit(shape.trees - 1))).alias("tree"), "tokens")
     rows = rows.select("key", "tree", F.expr(f"substring(tokens, tree * {width} + 1, {width})").alias("tokens"))
@@ -269,15 +270,30 @@ def _descend(classes: DataFrame, shape: JoinShape, scratch: Scratch) -> DataFram
         large = sized.where(F.col("size") > shape.node_size)
         if level < shape.depth:
             rows = large.drop("size").withColumn("path", F.xxhash64("path", F.expr(f"substring(tokens, {4 * level + 1}, 4)")))
-        else:
-            parts = F.ceil(F.col("size") / shape.node_size)
-            dealt = large.select(F.xxhash64("path", F.pmod(F.xxhash64("key", "path"), parts)).alias("node"), "key")
-            shared = sizes.where(F.col("size") > shape.node_size).select("path", "least", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)).alias("part"))
-            leaves += [dealt, shared.select(F.xxhash64("path", "part").alias("node"), F.col("least").alias("key"))]
+    parts = F.ceil(F.col("size") / shape.node_size)
+    leaves.append(large.select(F.xxhash64("path", F.pmod(F.xxhash64("key", "path"), parts)).alias("node"), "key"))
+    shared = sizes.where(F.col("size") > shape.node_size).select("path", "least", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)).alias("part"))
+    leaves.append(shared.select(F.xxhash64("path", "part").alias("node"), F.col("least").alias("key")))
     nodes = leaves[0]
     for more in leaves[1:]:
         nodes = nodes.unionByName(more)
-    return nodes
+    return nodes, large.select("path", "key")
+
+
+def _outsiders(large: DataFrame, roots: DataFrame, shape: JoinShape, scratch: Scratch) -> DataFrame:
+    """(node, key): in each large node the members outside its largest component, in blocks, with all its members, in parts."""
+    members = large.join(roots, "key", "left").select("path", "key", F.coalesce("root", "key").alias("root"))
+    members = scratch.write(members, "large-members")
+    counts = members.groupBy("path", "root").agg(F.count("*").alias("n"))
+    counts = counts.groupBy("path").agg(F.sum("n").alias("size"), F.max(F.struct("n", "root")).alias("main"))
+    counts = counts.select("path", "main.root", F.ceil(F.col("size") / shape.node_size).alias("parts"), F.ceil((F.col("size") - F.col("main.n")) / shape.node_size).alias("blocks"))
+    counts = scratch.write(counts.where("blocks > 0").withColumnRenamed("root", "main"), "large-counts")
+    dealt = members.join(counts, "path").withColumn("draw", F.xxhash64("key", "path"))
+    block, part = F.pmod(F.col("draw"), F.col("blocks")), F.pmod(F.col("draw"), F.col("parts"))
+    upto = lambda c: F.sequence(F.lit(0).cast("long"), F.col(c) - 1)
+    outside = dealt.where("root <> main").select("path", "key", block.alias("block"), F.explode(upto("parts")).alias("part"))
+    inside = dealt.select("path", "key", F.explode(upto("blocks")).alias("block"), part.alias("part"))
+    return outside.unionByName(inside).select(F.xxhash64("path", "block", "part").alias("node"), "key")
 
 
 def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -296,12 +312,11 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     signed = scratch.write(signed, "signed")
     classes = signed.where("key is not null").groupBy("key").agg(F.min(F.struct("id", "body")).alias("one"), F.first("sketch").alias("sketch"), F.first("tokens").alias("tokens"))
     classes = scratch.write(classes.select("key", "one.id", "one.body", "sketch", "tokens"), "classes")
-    nodes = _descend(classes, shape, scratch)
+    nodes, large = _descend(classes, shape, scratch)
     sketches = classes.select("key", "sketch")
 
     by_node = nodes.join(sketches, "key").repartition(count, "node").sortWithinPartitions("node")
     first = scratch.write(by_node.select("node", "key", "sketch").mapInArrow(_first_candidates(shape.least_matches), "a binary, b binary, node bigint"), "first")
-    pairs = first.where("a is not null").select("a", "b").distinct()
 
     def texts_of(keys: DataFrame) -> DataFrame:
         wanted = keys.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key")
@@ -312,28 +327,33 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
         both = left.join(texts.select(F.col("key").alias("b"), F.col("text").alias("b_text")), "b")
         return both.select("a", "b", "a_text", "b_text").mapInArrow(_confirm_pairs(shape), "a binary, b binary")
 
-    pairs = scratch.write(pairs, "pairs")
+    pairs = scratch.write(first.where("a is not null").select("a", "b").distinct(), "pairs")
     texts = scratch.write(texts_of(pairs.select(F.explode(F.array("a", "b")).alias("key"))), "texts")
     links = scratch.write(confirm(pairs, texts), "links")
-    roots = connected_components(links, scratch, "first-roots")
-
-    rest = nodes.join(first.where("node is not null").select("node").distinct(), "node").join(sketches, "key")
-    rest = rest.join(roots.withColumnRenamed("node", "key"), "key", "left").select("node", "key", "sketch", F.coalesce("root", "key").alias("root"))
-    rest = rest.repartition(count, "node").sortWithinPartitions("node")
-    cross = scratch.write(rest.mapInArrow(_cross_candidates(shape.least_matches), "a binary, b binary, node bigint"), "cross")
-    new_pairs = cross.where("node is null").select("a", "b").distinct().join(pairs, ["a", "b"], "left_anti")
-    new_nodes = cross.where("node is not null").select("node", F.col("a").alias("key"))
-    new_pairs, new_nodes = scratch.write(new_pairs, "new-pairs"), scratch.write(new_nodes, "new-nodes")
-    more = texts_of(new_pairs.select(F.explode(F.array("a", "b")).alias("key")).unionByName(new_nodes.select("key")))
-    more = scratch.write(more, "more-texts")
-    found = confirm(new_pairs, more)
-    labelled = new_nodes.join(more, "key").join(roots.withColumnRenamed("node", "key"), "key", "left").select("node", "key", F.coalesce("root", "key").alias("root"), "text")
-    found = found.unionByName(labelled.repartition(count, "node").sortWithinPartitions("node").mapInArrow(_confirm_nodes(shape), "a binary, b binary"))
-    found = scratch.write(found, "more-links")
-    # the first components are contracted already, so the second round is small
-    roots = connected_components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(found), scratch, "roots")
-
-    owned = signed.select("id", "n_shingles", "key").join(roots.withColumnRenamed("node", "key"), "key", "left").select("id", "n_shingles", "key", F.coalesce("root", "key").alias("root"))
+    roots = connected_components(links, scratch, "first-roots").withColumnRenamed("node", "key")
+
+    def across(nodes: DataFrame, roots: DataFrame, tested: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
+        """Roots after all links between components that meet in ``nodes``, and the pairs tested for them."""
+        rest = nodes.join(sketches, "key").join(roots, "key", "left").select("node", "key", "sketch", F.coalesce("root", "key").alias("root"))
+        rest = rest.repartition(count, "node").sortWithinPartitions("node")
+        cross = scratch.write(rest.mapInArrow(_cross_candidates(shape.least_matches), "a binary, b binary, node bigint"), f"{name}-cross")
+        pairs = cross.where("node is null").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti")
+        pairs = scratch.write(pairs, f"{name}-pairs")
+        members = cross.where("node is not null").select("node", F.col("a").alias("key"))
+        texts = scratch.write(texts_of(pairs.select(F.explode(F.array("a", "b")).alias("key")).unionByName(members.select("key"))), f"{name}-texts")
+        labelled = members.join(texts, "key").join(roots, "key", "left").select("node", "key", F.coalesce("root", "key").alias("root"), "text")
+        found = labelled.repartition(count, "node").sortWithinPartitions("node").mapInArrow(_confirm_nodes(shape), "a binary, b binary")
+        found = scratch.write(confirm(pairs, texts).unionByName(found), f"{name}-links")
+        # the components so far are stars, so a round costs little more than its new links
+        stars = roots.select(F.col("key").alias("a"), F.col("root").alias("b")).unionByName(found)
+        return connected_components(stars, scratch, f"{name}-roots").withColumnRenamed("node", "key"), tested.unionByName(pairs)
+
+    roots, pairs = across(nodes.join(first.where("node is not null").select("node").distinct(), "node"), roots, pairs, "second")
+    outsiders = scratch.write(_outsiders(large, roots, shape, scratch), "outsiders")
+    if outsiders.limit(1).count():
+        roots, pairs = across(outsiders, roots, pairs, "third")
+
+    owned = signed.select("id", "n_shingles", "key").join(roots, "key", "left").select("id", "n_shingles", "key", F.coalesce("root", "key").alias("root"))
     # written, so that both sides of the join are plain exchanges and Spark can split a large component
     least = scratch.write(owned.where("root is not null").groupBy("root").agg(F.min("id").alias("least")), "least")
     out = owned.join(least, "root", "left")

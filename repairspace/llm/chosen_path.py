@@ -149,7 +149,8 @@ def _similar(rows: list[tuple], least: int) -> np.ndarray:
 
 
 def _first_candidates(least: int):
-    """For each member its similar member with the smallest key; a pair without ends marks a node with further candidates."""
+    """For each member its similar member with the smallest key. A row without ends marks a node with further candidates; one
+    without the second end names a further member with a candidate, whose text may be needed."""
 
     def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b, node = [], [], []
@@ -163,14 +164,18 @@ def _first_candidates(least: int):
                 continue
             rows = sorted({r[1]: r for r in rows}.values(), key=lambda r: r[1])
             similar = _similar(rows, least)
-            told = 0
+            told, named = 0, set()
             for i in range(1, len(rows)):
                 j = int(similar[i].argmax())
                 if similar[i, j] and j < i:
                     told += 1
+                    named |= {i, j}
                     a.append(rows[i][1]), b.append(rows[j][1]), node.append(None)
             if similar.sum() > 2 * told:
                 a.append(None), b.append(None), node.append(rows[0][0])
+                for i in np.flatnonzero(similar.any(axis=1)).tolist():
+                    if i not in named:
+                        a.append(rows[i][1]), b.append(None), node.append(None)
             if len(a) > 20_000:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array(node, pa.int64())], ["a", "b", "node"])
                 a, b, node = [], [], []
@@ -318,8 +323,9 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     by_node = nodes.join(sketches, "key").repartition(count, "node").sortWithinPartitions("node")
     first = scratch.write(by_node.select("node", "key", "sketch").mapInArrow(_first_candidates(shape.least_matches), "a binary, b binary, node bigint"), "first")
 
-    def texts_of(keys: DataFrame) -> DataFrame:
-        wanted = keys.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key")
+    def texts_of(keys: DataFrame, name: str) -> DataFrame:
+        # written first: few keys are broadcast by their size, and then no text is shuffled
+        wanted = scratch.write(keys.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key"), f"{name}-wanted")
         return source.join(wanted, (F.col("body") == F.col("own_body")) & F.col("id").eqNullSafe(F.col("own_id"))).select("key", "text")
 
     def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -327,8 +333,9 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
         both = left.join(texts.select(F.col("key").alias("b"), F.col("text").alias("b_text")), "b")
         return both.select("a", "b", "a_text", "b_text").mapInArrow(_confirm_pairs(shape), "a binary, b binary")
 
-    pairs = scratch.write(first.where("a is not null").select("a", "b").distinct(), "pairs")
-    texts = scratch.write(texts_of(pairs.select(F.explode(F.array("a", "b")).alias("key"))), "texts")
+    pairs = scratch.write(first.where("b is not null").select("a", "b").distinct(), "pairs")
+    ends = first.where("a is not null").select(F.explode(F.array("a", "b")).alias("key")).where("key is not null")
+    texts = scratch.write(texts_of(ends, "first"), "texts")
     links = scratch.write(confirm(pairs, texts), "links")
     roots = connected_components(links, scratch, "first-roots").withColumnRenamed("node", "key")
 
@@ -340,10 +347,12 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
         pairs = cross.where("node is null").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti")
         pairs = scratch.write(pairs, f"{name}-pairs")
         members = cross.where("node is not null").select("node", F.col("a").alias("key"))
-        texts = scratch.write(texts_of(pairs.select(F.explode(F.array("a", "b")).alias("key")).unionByName(members.select("key"))), f"{name}-texts")
-        labelled = members.join(texts, "key").join(roots, "key", "left").select("node", "key", F.coalesce("root", "key").alias("root"), "text")
+        keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).unionByName(members.select("key"))
+        new = texts_of(keys.join(texts.select("key"), "key", "left_anti"), name)
+        own = scratch.write(texts.join(keys.distinct(), "key", "left_semi").unionByName(new), f"{name}-texts")
+        labelled = members.join(own, "key").join(roots, "key", "left").select("node", "key", F.coalesce("root", "key").alias("root"), "text")
         found = labelled.repartition(count, "node").sortWithinPartitions("node").mapInArrow(_confirm_nodes(shape), "a binary, b binary")
-        found = scratch.write(confirm(pairs, texts).unionByName(found), f"{name}-links")
+        found = scratch.write(confirm(pairs, own).unionByName(found), f"{name}-links")
         # the components so far are stars, so a round costs little more than its new links
         stars = roots.select(F.col("key").alias("a"), F.col("root").alias("b")).unionByName(found)
         return connected_components(stars, scratch, f"{name}-roots").withColumnRenamed("node", "key"), tested.unionByName(pairs)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -21,6 +22,13 @@ def shared_root(spark: SparkSession) -> str:
     return option.get().rstrip("/")
 
 
+def bound_batches(spark: SparkSession, rows: int = 1_000) -> None:
+    """Texts make Arrow batches of the default row count large; workers hold a few of them at once."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key)) > rows:
+        spark.conf.set(key, rows)
+
+
 class Scratch:
     """Tables written once and read again: they cut the lineage and survive a lost executor."""
 
@@ -28,6 +36,7 @@ class Scratch:
         self.spark = spark
         self.path = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
         self.names: set[str] = set()
+        bound_batches(spark)
         atexit.register(self.drop)
 
     def write(self, df: DataFrame, name: str) -> DataFrame:
@@ -42,6 +51,11 @@ class Scratch:
             self.drop(name)
         self.names &= set(names)
 
+    def release(self) -> None:
+        """Let Spark remove shuffle files of finished jobs, which it does when the driver's garbage is collected."""
+        gc.collect()
+        self.spark._jvm.System.gc()
+
     def drop(self, name: str = "") -> None:
         try:
             path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}".rstrip("/"))

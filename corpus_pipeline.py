@@ -12,8 +12,8 @@ from repairspace.llm.packing import PackShape, pack
 from repairspace.llm.quality import fit
 from repairspace.llm.suffix_array import remove_repeats
 
-#: Bytes of a repeated passage: below the size of 50 words, so that none of more words is missed.
-PASSAGE_BYTES = 200
+#: Bytes of a repeated passage: a little below the size of 50 words of the tables, so that passages of more words are found.
+PASSAGE_BYTES = 240
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

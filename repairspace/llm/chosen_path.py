@@ -32,7 +32,7 @@ from ..operators.components import connected_components
 from .common import Scratch, partitions
 
 SKETCH = 64
-WORD_CACHE = 1 << 19
+WORD_CACHE = 1 << 17
 
 
 @dataclass(frozen=True)

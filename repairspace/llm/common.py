@@ -4,9 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ..plans.scratch import Scratch, partitions, shared_root
+from ..plans.scratch import Scratch, bound_batches, partitions, shared_root
 
-__all__ = ["Scratch", "partitions", "shared_root", "read"]
+__all__ = ["Scratch", "bound_batches", "partitions", "shared_root", "read"]
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:

@@ -20,9 +20,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import bound_batches
+
 TOKEN = re.compile(r"[^\W_]+|(?:[^\w\s]|_)+")
-TOKENS_PER_STEP = 1 << 19
-CACHE = 1 << 20
+TOKENS_PER_STEP = 1 << 18
+CACHE = 1 << 17
 CLASSES = ("lower", "title", "upper", "mixed", "number", "mark", "marks", "caseless")
 CHUNKS = 64
 
@@ -130,6 +132,7 @@ def _sum_parts(table: pa.Table) -> pa.Table:
 
 def word_vectors(docs: DataFrame, shape: QualityShape, text_col: str = "text") -> np.ndarray:
     """Unit word vectors of all buckets, from all documents; zero for buckets without a neighbour."""
+    bound_batches(docs.sparkSession)
     parts = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(_contexts(shape), "chunk int, part binary")
     # CHUNKS rows of a fixed size, whatever the input
     sums = parts.groupBy("chunk").applyInArrow(_sum_parts, "chunk int, total binary").collect()
@@ -224,6 +227,7 @@ class QualityModel:
     def score(self, docs: DataFrame, text_col: str = "text") -> DataFrame:
         """(row, score): ``row`` is a struct of the columns of ``docs``; the score is the probability of label 1."""
         shape, network, prior = self.shape, self.network, self.prior
+        bound_batches(docs.sparkSession)
         shared = docs.sparkSession.sparkContext.broadcast(self.vectors)  # of a fixed size
 
         def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

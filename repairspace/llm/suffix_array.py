@@ -510,6 +510,7 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     entries = keyed.select("k1", "k2", "text").join(marks, ["k1", "k2"]).select("k1", "k2", "text", "marks", "multi")
     runs = scratch.write(entries.mapInArrow(_sorted_runs(shape), RUN_SCHEMA), "runs")
     scratch.drop("anchors")
+    scratch.release()
 
     blocks = runs.where("blk >= 0")
     total = blocks.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]

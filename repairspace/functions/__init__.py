@@ -1 +1 @@
-
+"""Column functions: formulas of lineage and support, distances."""

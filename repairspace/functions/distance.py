@@ -39,9 +39,15 @@ def jaccard_thousandths(a: Column, b: Column) -> Column:
     return F.when(union == 0, F.lit(0).cast("bigint")).otherwise(F.floor(1000 * (union - both) / union).cast("bigint"))
 
 
-def word_shingles(s: Column, n: int) -> Column:
-    """Distinct n-word shingles of the lower-case letters and digits; texts with fewer words give one shingle of what they have."""
-    words = F.filter(F.split(F.lower(F.coalesce(s, F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
+def words(s: Column) -> Column:
+    return F.filter(F.split(F.lower(F.coalesce(s, F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
+
+
+def word_shingles(words: Column, n: int) -> Column:
+    """Distinct n-word shingles of a column of words; fewer words give one shingle of what they have.
+
+    The words must be a column of their own: written into this expression they would be made anew for each shingle.
+    """
     grams = F.transform(F.sequence(F.lit(1), F.greatest(F.size(words) - (n - 1), F.lit(1))), lambda i: F.array_join(F.slice(words, i, F.lit(n)), " "))
     return F.when(F.size(words) == 0, F.array().cast("array<string>")).otherwise(F.array_distinct(grams))
 

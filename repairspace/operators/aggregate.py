@@ -134,10 +134,10 @@ def aggregate_distribution(t: RepairTable, agg: str | StateAlgebra = "count", ex
 
     # the two sides may name one block: kept once by the set union
     found = F.array_union(F.transform(levels, node("a")), F.transform(levels, node("b")))
-    nodes = ranked.select(F.explode(F.filter(found, lambda n: n.isNotNull())).alias("n"), *a.init).select("n.level", "n.pos", *a.init)
+    nodes = ranked.select(F.explode(F.filter(found, lambda n: n.isNotNull())).alias("node__"), *a.init).select("node__.level", "node__.pos", *a.init)
     nodes = _states(nodes, a, ["level", "pos"])
     cells = with_next(points, "t", k.lo, k.hi).where("next is not null")
-    above = cells.select("t", "next", F.explode(F.transform(levels, lambda level: F.struct(level.alias("level"), F.floor(F.col("rank") / F.pow(F.lit(2.0), level)).cast("bigint").alias("pos")))).alias("n")).select("t", "next", "n.level", "n.pos")
+    above = cells.select("t", "next", F.explode(F.transform(levels, lambda level: F.struct(level.alias("level"), F.floor(F.col("rank") / F.pow(F.lit(2.0), level)).cast("bigint").alias("pos")))).alias("node__")).select("t", "next", "node__.level", "node__.pos")
     met = above.join(nodes, ["level", "pos"], "left")
     return _distribution(_states(met, a, ["t", "next"]), t, a, scale)
 

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.distance import jaccard_thousandths
+from ..plans.scratch import Scratch
 
 
 def block_pairs(df: DataFrame, id_col: str, keys: list[str], dist, most: float, salt: int = 1) -> DataFrame:
@@ -30,7 +31,8 @@ def prefix_pairs(df: DataFrame, id_col: str, tokens: Column, most: float) -> Dat
     if not 0 < most < 1000:
         raise ValueError("the bound must lie between 0 and 1000")
     least = 1 - most / 1000
-    sets = df.select(F.col(id_col).alias("id"), F.array_distinct(F.transform(tokens, lambda t: F.xxhash64(t))).alias("set")).where(F.size("set") > 0)
+    # written, as it is read four times and its expression must not be copied into filters
+    sets = Scratch(df.sparkSession, "sets").write(df.select(F.col(id_col).alias("id"), F.array_distinct(F.transform(tokens, lambda t: F.xxhash64(t))).alias("set")), "sets")
     each = sets.select("id", F.explode("set").alias("token"), F.size("set").alias("n"))
     frequency = each.groupBy("token").agg(F.count("*").alias("df"))
     ordered = each.join(frequency, "token").where("df > 1").groupBy("id", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("rare"), F.count("*").alias("shared"))

@@ -28,7 +28,7 @@ def signatures(t: RepairTable, cells: DataFrame, keys: list[str]) -> DataFrame:
         met = cells.join(rows, (F.col("p_lo") <= F.col("lo")) & (F.col("p_hi") >= F.col("hi")), "left")
     else:
         met = cells.join(t.df.select(F.xxhash64(*t.attrs, F.to_json("lineage")).alias("h"), "support"), inside(t), "left")
-    return met.groupBy(*keys).agg(F.count("h").alias("n"), F.bit_xor("h").alias("s1"), F.bit_xor(F.xxhash64("h", F.lit(3))).alias("s2"))
+    return met.groupBy(*keys).agg(F.count("h").alias("n"), F.coalesce(F.bit_xor("h"), F.lit(0)).alias("s1"), F.coalesce(F.bit_xor(F.when(F.col("h").isNotNull(), F.xxhash64("h", F.lit(3)))), F.lit(0)).alias("s2"))
 
 
 def most_probable_region(t: RepairTable) -> DataFrame:
@@ -120,7 +120,7 @@ def cluster_probability(t: RepairTable, ids: Sequence[int], method: str = "scan"
         return covering(t, ids).agg(F.coalesce(F.sum(k.mass(F.col("p_lo"), F.col("p_hi"))), F.lit(0.0)).alias("prob"))
     if method == "smallest":
         birth = covering(t, ids).agg(F.min(F.struct("size", "p_lo")).alias("b"))
-        return birth.select(F.coalesce(k.mass(F.col("b.p_lo"), F.lit(float(k.hi))), F.lit(0.0)).alias("prob"))
+        return birth.select(F.when(F.col("b").isNotNull(), k.mass(F.col("b.p_lo"), F.lit(float(k.hi)))).otherwise(F.lit(0.0)).alias("prob"))
     pairs = t.df.sparkSession.range(1).select(F.lit(0).alias("pair"), F.array(*[F.lit(int(i)).cast("bigint") for i in ids]).alias("ids"))
     return cluster_probabilities(t, pairs).select("prob")
 
@@ -140,7 +140,7 @@ def cluster_probabilities(t: RepairTable, pairs: DataFrame) -> DataFrame:
     span = at.groupBy("pair").agg(F.min("pos").alias("from"), F.max("pos").alias("to"), F.min("comp_id").alias("comp_id"), (F.countDistinct("comp_id") == 1).alias("one"), (F.count("*") == F.count("pos")).alias("known"))
     met = span.join(t.df.select("comp_id", "left", "right", "p_lo"), "comp_id").where("one and known and left <= `from` and right >= to")
     birth = met.groupBy("pair").agg(F.min("p_lo").alias("birth"))
-    return span.select("pair").join(birth, "pair", "left").select("pair", F.coalesce(k.mass(F.col("birth"), F.lit(float(k.hi))), F.lit(0.0)).alias("prob"))
+    return span.select("pair").join(birth, "pair", "left").select("pair", F.when(F.col("birth").isNotNull(), k.mass(F.col("birth"), F.lit(float(k.hi)))).otherwise(F.lit(0.0)).alias("prob"))
 
 
 def ever_together(t: RepairTable, ids: Sequence[int]) -> DataFrame:

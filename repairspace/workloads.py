@@ -138,7 +138,8 @@ def knn_customer(spark, sf):
 
 
 def doc_pairs(spark, sf):
-    return C.prefix_pairs(read(spark, sf, "documents"), "doc_id", D.word_shingles(F.col("text"), 3), 500)
+    docs = read(spark, sf, "documents").select("doc_id", D.words(F.col("text")).alias("words"))
+    return C.prefix_pairs(docs, "doc_id", D.word_shingles(F.col("words"), 3), 500)
 
 
 @query(f"WITH {O.SHINGLES} SELECT a, b, dist FROM edge")
@@ -465,13 +466,13 @@ def most_probable_region(spark, sf):
     return R.most_probable_region(rt_cust(spark, sf)).withColumn("prob", F.round("prob", 6))
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.min_id AS tid, s.min_id AS sid, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh, t.size_ AS z1, s.size_ AS z2 FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 200000 AND s.min_id < 10),
+@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.min_id AS tid, s.min_id AS sid, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh, t.size_ AS z1, s.size_ AS z2 FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 190000 AND s.min_id < 10),
 ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
 cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
 per AS (SELECT ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d, list_sort(list(tid || ':' || sid || ':' || z1 || ':' || z2) FILTER (WHERE tid IS NOT NULL)) AS sig FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
 SELECT round(max(p), 6) AS prob FROM (SELECT sum((b - a) / 8.0 * (d - c) / 20000.0) AS p FROM per GROUP BY sig)""")
 def most_probable_join(spark, sf):
-    t = rt_part(spark, sf).where("price > 200000").with_column("tid", F.col("min_id")).select("tid")
+    t = rt_part(spark, sf).where("price > 190000").with_column("tid", F.col("min_id")).select("tid")
     s = rt_supp(spark, sf).where("min_id < 10").with_column("sid", F.col("min_id")).select("sid")
     return R.most_probable_cells(t.join(s, F.col("tid") % 50 == F.col("sid"))).agg(F.round(F.max("prob"), 6).alias("prob"))
 

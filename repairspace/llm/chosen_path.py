@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import connected_components
-from .common import Scratch, partitions
+from .common import Scratch, partitions, small, tidied
 
 SKETCH = 64
 WORD_CACHE = 1 << 17
@@ -313,7 +313,7 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     count = partitions(docs.sparkSession)
     source = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").alias("text")).withColumn("body", F.xxhash64("id", "text"))
     id_type = source.schema["id"].dataType.simpleString()
-    signed = source.select("id", "body", "text").mapInArrow(_signatures(shape), f"id {id_type}, body bigint, n_shingles bigint, key binary, sketch binary, tokens binary")
+    signed = source.select("id", "body", "text").mapInArrow(tidied(_signatures(shape)), f"id {id_type}, body bigint, n_shingles bigint, key binary, sketch binary, tokens binary")
     signed = scratch.write(signed, "signed")
     classes = signed.where("key is not null").groupBy("key").agg(F.min(F.struct("id", "body")).alias("one"), F.first("sketch").alias("sketch"), F.first("tokens").alias("tokens"))
     classes = scratch.write(classes.select("key", "one.id", "one.body", "sketch", "tokens"), "classes")
@@ -321,17 +321,17 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     sketches = classes.select("key", "sketch")
 
     by_node = nodes.join(sketches, "key").repartition(count, "node").sortWithinPartitions("node")
-    first = scratch.write(by_node.select("node", "key", "sketch").mapInArrow(_first_candidates(shape.least_matches), "a binary, b binary, node bigint"), "first")
+    first = scratch.write(by_node.select("node", "key", "sketch").mapInArrow(tidied(_first_candidates(shape.least_matches)), "a binary, b binary, node bigint"), "first")
 
     def texts_of(keys: DataFrame, name: str) -> DataFrame:
-        # written first: few keys are broadcast by their size, and then no text is shuffled
+        # few keys are broadcast after a count, and then no text is shuffled
         wanted = scratch.write(keys.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key"), f"{name}-wanted")
-        return source.join(wanted, (F.col("body") == F.col("own_body")) & F.col("id").eqNullSafe(F.col("own_id"))).select("key", "text")
+        return source.join(small(wanted), (F.col("body") == F.col("own_body")) & F.col("id").eqNullSafe(F.col("own_id"))).select("key", "text")
 
     def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
         left = pairs.join(texts.select(F.col("key").alias("a"), F.col("text").alias("a_text")), "a")
         both = left.join(texts.select(F.col("key").alias("b"), F.col("text").alias("b_text")), "b")
-        return both.select("a", "b", "a_text", "b_text").mapInArrow(_confirm_pairs(shape), "a binary, b binary")
+        return both.select("a", "b", "a_text", "b_text").mapInArrow(tidied(_confirm_pairs(shape)), "a binary, b binary")
 
     pairs = scratch.write(first.where("b is not null").select("a", "b").distinct(), "pairs")
     ends = first.where("a is not null").select(F.explode(F.array("a", "b")).alias("key")).where("key is not null")
@@ -343,7 +343,7 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
         """Roots after all links between components that meet in ``nodes``, and the pairs tested for them."""
         rest = nodes.join(sketches, "key").join(roots, "key", "left").select("node", "key", "sketch", F.coalesce("root", "key").alias("root"))
         rest = rest.repartition(count, "node").sortWithinPartitions("node")
-        cross = scratch.write(rest.mapInArrow(_cross_candidates(shape.least_matches), "a binary, b binary, node bigint"), f"{name}-cross")
+        cross = scratch.write(rest.mapInArrow(tidied(_cross_candidates(shape.least_matches)), "a binary, b binary, node bigint"), f"{name}-cross")
         pairs = cross.where("node is null").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti")
         pairs = scratch.write(pairs, f"{name}-pairs")
         members = cross.where("node is not null").select("node", F.col("a").alias("key"))
@@ -351,12 +351,13 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
         new = texts_of(keys.join(texts.select("key"), "key", "left_anti"), name)
         own = scratch.write(texts.join(keys.distinct(), "key", "left_semi").unionByName(new), f"{name}-texts")
         labelled = members.join(own, "key").join(roots, "key", "left").select("node", "key", F.coalesce("root", "key").alias("root"), "text")
-        found = labelled.repartition(count, "node").sortWithinPartitions("node").mapInArrow(_confirm_nodes(shape), "a binary, b binary")
+        found = labelled.repartition(count, "node").sortWithinPartitions("node").mapInArrow(tidied(_confirm_nodes(shape)), "a binary, b binary")
         found = scratch.write(confirm(pairs, own).unionByName(found), f"{name}-links")
         # the components so far are stars, so a round costs little more than its new links
         stars = roots.select(F.col("key").alias("a"), F.col("root").alias("b")).unionByName(found)
         return connected_components(stars, scratch, f"{name}-roots").withColumnRenamed("node", "key"), tested.unionByName(pairs)
 
+    scratch.release()
     roots, pairs = across(nodes.join(first.where("node is not null").select("node").distinct(), "node"), roots, pairs, "second")
     outsiders = scratch.write(_outsiders(large, roots, shape, scratch), "outsiders")
     if outsiders.limit(1).count():
@@ -369,4 +370,5 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     component = F.when(F.col("key").isNull(), F.col("id")).otherwise(F.col("least"))
     result = scratch.write(out.select("id", "n_shingles", component.alias("component")), "result")
     scratch.keep_only("result")
+    scratch.release()
     return result.select(F.col("id").alias(id_col), "n_shingles", F.col("component").alias("component_id"), F.col("id").eqNullSafe(F.col("component")).alias("kept"))

@@ -2,11 +2,43 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..plans.scratch import Scratch, bound_batches, partitions, shared_root
 
-__all__ = ["Scratch", "bound_batches", "partitions", "shared_root", "read"]
+__all__ = ["Scratch", "bound_batches", "partitions", "shared_root", "small", "tidied", "read"]
+
+
+#: Rows up to which a written table of a few narrow columns is broadcast; beyond, it is joined by a shuffle.
+BROADCAST_ROWS = 200_000
+
+
+def small(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """A written table, marked for broadcast if its counted rows are few."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
+def tidied(function: Callable) -> Callable:
+    """A map over Arrow batches that gives freed memory back to the system at its end, as workers live on after their task."""
+
+    @functools.wraps(function)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from function(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library
+                pass
+
+    return run
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:

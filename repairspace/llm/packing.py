@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, small, tidied
 
 # Fixed value: the public pattern by which byte-level BPE vocabularies of this family divide a text.
 BYTE_LEVEL_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -149,10 +149,11 @@ def pack(docs: DataFrame, shape: PackShape, id_col: str = "doc_id", text_col: st
     """
     scratch = Scratch(docs.sparkSession, "packing")
     source = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc"), F.col(f"`{text_col}`").alias("text"))
-    pieces = scratch.write(source.mapInArrow(_pack(shape), PIECES), "pieces")
+    pieces = scratch.write(source.mapInArrow(tidied(_pack(shape)), PIECES), "pieces")
     left = pieces.where("kind = 1").select((F.col("partition") / F.lit(shape.merge_partitions)).cast("long").alias("part"), "window", "length")
     moved = left.groupBy("part").applyInArrow(_merge_open(shape), "window bigint, sequence_id bigint, base bigint")
-    out = pieces.where("kind = 0").join(moved, "window", "left")
+    moved = scratch.write(moved, "moved")  # open windows of all partitions
+    out = pieces.where("kind = 0").join(small(moved), "window", "left")
     return out.select(
         F.col("doc").alias(id_col), "start", "length", "ids_crc32", "doc_tokens",
         F.coalesce("sequence_id", "window").alias("sequence_id"), (F.col("offset") + F.coalesce("base", F.lit(0))).alias("offset"), "ids",

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import bound_batches
+from .common import bound_batches, tidied
 
 TOKEN = re.compile(r"[^\W_]+|(?:[^\w\s]|_)+")
 TOKENS_PER_STEP = 1 << 18
@@ -133,7 +133,7 @@ def _sum_parts(table: pa.Table) -> pa.Table:
 def word_vectors(docs: DataFrame, shape: QualityShape, text_col: str = "text") -> np.ndarray:
     """Unit word vectors of all buckets, from all documents; zero for buckets without a neighbour."""
     bound_batches(docs.sparkSession)
-    parts = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(_contexts(shape), "chunk int, part binary")
+    parts = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(tidied(_contexts(shape)), "chunk int, part binary")
     # CHUNKS rows of a fixed size, whatever the input
     sums = parts.groupBy("chunk").applyInArrow(_sum_parts, "chunk int, total binary").collect()
     table = np.zeros((CHUNKS, shape.buckets * shape.dims // CHUNKS))
@@ -240,7 +240,7 @@ class QualityModel:
 
         columns = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
         rows = docs.select(columns, F.col(f"`{text_col}`").alias("text"))
-        return rows.mapInArrow(scored, T.StructType([rows.schema["row"], T.StructField("score", T.DoubleType())]))
+        return rows.mapInArrow(tidied(scored), T.StructType([rows.schema["row"], T.StructField("score", T.DoubleType())]))
 
 
 def held_out(id_col: Column) -> Column:

@@ -32,7 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Scratch, partitions
+from .common import Scratch, partitions, tidied
 
 RUN_ENTRIES = 32_768
 BLOCK_ENTRIES = 1_024
@@ -501,15 +501,20 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
 
     copies = keyed.select("digest", "k1", "k2").groupBy("digest").agg(F.count("*").alias("n"), F.min(F.struct("k1", "k2")).alias("first"))
     copies = scratch.write(copies.select("digest", "n", "first.k1", "first.k2"), "copies")
-    anchors = scratch.write(keyed.select("text", "k1", "k2").mapInArrow(_anchor_rows(shape), "h long, k1 long, k2 long, pos long, dlo int, dhi int"), "anchors")
+    anchors = scratch.write(keyed.select("text", "k1", "k2").mapInArrow(tidied(_anchor_rows(shape)), "h long, k1 long, k2 long, pos long, dlo int, dhi int"), "anchors")
     # written, so that both sides of the join are plain exchanges and Spark can split a hot anchor
     frequent = scratch.write(anchors.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "frequent")
+    scratch.release()
     owners = copies.select("k1", "k2", (F.col("n") > 1).cast("int").alias("multi"))
     marks = anchors.join(frequent, "h").groupBy("k1", "k2").agg(F.collect_list(F.struct("pos", "dlo", "dhi")).alias("marks"))
-    marks = marks.join(owners, ["k1", "k2"])
-    entries = keyed.select("k1", "k2", "text").join(marks, ["k1", "k2"]).select("k1", "k2", "text", "marks", "multi")
-    runs = scratch.write(entries.mapInArrow(_sorted_runs(shape), RUN_SCHEMA), "runs")
+    # each phase ends in a written table, after which the shuffle files and tables of the one before can go
+    marks = scratch.write(marks.join(owners, ["k1", "k2"]), "marks")
     scratch.drop("anchors")
+    scratch.drop("frequent")
+    scratch.release()
+    entries = keyed.select("k1", "k2", "text").join(marks, ["k1", "k2"]).select("k1", "k2", "text", "marks", "multi")
+    runs = scratch.write(entries.mapInArrow(tidied(_sorted_runs(shape)), RUN_SCHEMA), "runs")
+    scratch.drop("marks")
     scratch.release()
 
     blocks = runs.where("blk >= 0")
@@ -518,8 +523,9 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     sample = runs_sample(blocks) if parts > 1 else []
     splitters, spanning = choose_splitters(sample, parts, shape.core)
     piece_schema = "part int, run long, blk long, n long, shared binary, tails binary, " + ", ".join(f"{m} binary" for m in META)
-    pieces = blocks.drop("sample").mapInArrow(_pieces(shape, splitters), piece_schema)
-    found = scratch.write(pieces.repartitionById(len(splitters) + 1, F.col("part")).mapInArrow(_merge(shape, spanning), SPAN_SCHEMA), "found")
+    pieces = blocks.drop("sample").mapInArrow(tidied(_pieces(shape, splitters)), piece_schema)
+    found = scratch.write(pieces.repartitionById(len(splitters) + 1, F.col("part")).mapInArrow(tidied(_merge(shape, spanning)), SPAN_SCHEMA), "found")
+    scratch.release()
     spans = found.where("digest is null").select("k1", "k2", "start", "end")
     if spanning:
         again = found.where("digest is not null")
@@ -531,6 +537,7 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     spans = spans.unionByName(settled).unionByName(slim.select("k1", "k2", F.lit(0).cast("long").alias("start"), F.lit(-1).cast("long").alias("end")))
     spans = scratch.write(spans.groupBy("k1", "k2").agg(F.collect_set(F.struct("start", "end")).alias("spans")), "spans")
     scratch.keep_only("spans")
+    scratch.release()
     joined = keyed.select("row", "text", "k1", "k2").join(spans, ["k1", "k2"], "left").select("row", "text", "spans")
     schema = T.StructType([joined.schema["row"], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("kept_text", T.StringType())])
-    return joined.mapInArrow(_apply_spans(min_len), schema)
+    return joined.mapInArrow(tidied(_apply_spans(min_len)), schema)

@@ -142,7 +142,7 @@ def formula_probability(clauses: list, knobs: Sequence[Knob], pick_prob: dict[tu
 
     total = 0.0
     for cell in itertools.product(*[list(zip(a, a[1:], strict=False)) for a in axes]):
-        live = [frozenset((p["var"], p["outcome"]) for p in c["picks"] or ()) for c in clauses if all(c["box"][i]["lo"] <= lo and hi <= c["box"][i]["hi"] for i, (lo, hi) in enumerate(cell))]
+        live = [frozenset((p["var"], p["outcome"]) for p in (() if c["picks"] is None else c["picks"])) for c in clauses if all(c["box"][i]["lo"] <= lo and hi <= c["box"][i]["hi"] for i, (lo, hi) in enumerate(cell))]
         if live:
             mass = 1.0
             for k, (lo, hi) in zip(knobs, cell, strict=True):

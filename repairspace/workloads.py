@@ -308,12 +308,12 @@ def u_project_distinct_windowed(spark, sf):
     return t.distinct_intervals("pname").groupBy("pname").agg(F.round(F.sum(PART.mass(F.col("p_lo"), F.col("p_hi"))), 6).alias("prob"))
 
 
-TWO = f"WITH {O.line(O.CUST, O.CUST_AGG)}, {O.line(O.PART, O.PART_AGG)}, met AS (SELECT c.balance, t.price, c.members AS cm, t.members AS tm, c.p_lo AS cl, c.p_hi AS ch, t.p_lo AS tl, t.p_hi AS th FROM c_rt c JOIN t_rt t ON c.balance / 10 >= t.price AND c.c_nationkey = 3 AND t.pname LIKE 'a%')"
+TWO = f"WITH {O.line(O.CUST, O.CUST_AGG)}, {O.line(O.PART, O.PART_AGG)}, met AS (SELECT c.balance, t.price, c.members AS cm, t.members AS tm, c.p_lo AS cl, c.p_hi AS ch, t.p_lo AS tl, t.p_hi AS th FROM c_rt c JOIN t_rt t ON c.balance / 10 >= t.price AND c.c_nationkey = 3 AND t.pname LIKE 'b%')"
 
 
 def _affordable(spark, sf) -> RepairTable:
     c = rt_cust(spark, sf).where("c_nationkey = 3").select("balance")
-    return c.join(rt_part(spark, sf).where("pname like 'a%'").select("price"), F.col("balance") / 10 >= F.col("price"))
+    return c.join(rt_part(spark, sf).where("pname like 'b%'").select("price"), F.col("balance") / 10 >= F.col("price"))
 
 
 @query(TWO + f" SELECT round(balance, 4) AS balance, round(price, 4) AS price, '{{' || array_to_string(cm, ',') || '}}' AS l1, '{{' || array_to_string(tm, ',') || '}}' AS l2, round({O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')}, 6) AS prob FROM met")
@@ -339,14 +339,14 @@ def u_selfjoin_same_knob(spark, sf):
     return t.df.select("pname", t.probability().alias("p")).groupBy("pname").agg(F.count("*").alias("n"), F.round(F.sum("p"), 6).alias("expected"))
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.p_type, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 150000 AND s.min_id < 50),
+@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.p_type, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 98000 AND s.min_id < 50),
 ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
 cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
 live AS (SELECT DISTINCT m.p_type, ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d FROM met m JOIN ct ON m.tl <= ct.lo AND m.th >= ct.hi JOIN cs ON m.sl <= cs.lo AND m.sh >= cs.hi)
 SELECT p_type, round(sum((b - a) / 8.0 * (d - c) / 20000.0), 6) AS prob FROM live GROUP BY p_type""")
 def u_compose_spj(spark, sf):
     """Selection, join over two knobs and a duplicate-free projection; the probability is of a union of boxes."""
-    t = rt_part(spark, sf).where("price > 150000").with_column("tid", F.col("min_id")).select("p_type", "tid")
+    t = rt_part(spark, sf).where("price > 98000").with_column("tid", F.col("min_id")).select("p_type", "tid")
     s = rt_supp(spark, sf).where("min_id < 50").with_column("sid", F.col("min_id")).select("sid")
     out = t.join(s, F.col("tid") % 50 == F.col("sid")).select_distinct("p_type")
     return out.df.select("p_type", F.round(out.probability(), 6).alias("prob"))
@@ -409,13 +409,13 @@ QUERIES["agg_after_filter"] = lambda spark, sf: DIST(A.aggregate_distribution(rt
 ORACLES["agg_after_filter"] = O.distribution(O.CUST, {}, "count(s.min_id)", "size_ >= 3")
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 190000 AND s.min_id < 20),
+@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 95000 AND s.min_id < 20),
 ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
 cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
 per AS (SELECT ct.lo, ct.hi, cs.lo AS c, cs.hi AS d, count(m.tl) AS value FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
 SELECT value, round(sum((hi - lo) / 8.0 * (d - c) / 20000.0), 6) AS prob FROM per GROUP BY value""")
 def agg_over_join_2d(spark, sf):
-    t = rt_part(spark, sf).where("price > 190000").with_column("tid", F.col("min_id")).select("tid")
+    t = rt_part(spark, sf).where("price > 95000").with_column("tid", F.col("min_id")).select("tid")
     s = rt_supp(spark, sf).where("min_id < 20").with_column("sid", F.col("min_id")).select("sid")
     return DIST(A.aggregate_distribution(t.join(s, F.col("tid") % 50 == F.col("sid")), "count"))
 
@@ -466,13 +466,13 @@ def most_probable_region(spark, sf):
     return R.most_probable_region(rt_cust(spark, sf)).withColumn("prob", F.round("prob", 6))
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.min_id AS tid, s.min_id AS sid, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh, t.size_ AS z1, s.size_ AS z2 FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 190000 AND s.min_id < 10),
+@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.min_id AS tid, s.min_id AS sid, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh, t.size_ AS z1, s.size_ AS z2 FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 95000 AND s.min_id < 10),
 ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
 cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
 per AS (SELECT ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d, list_sort(list(tid || ':' || sid || ':' || z1 || ':' || z2) FILTER (WHERE tid IS NOT NULL)) AS sig FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
 SELECT round(max(p), 6) AS prob FROM (SELECT sum((b - a) / 8.0 * (d - c) / 20000.0) AS p FROM per GROUP BY sig)""")
 def most_probable_join(spark, sf):
-    t = rt_part(spark, sf).where("price > 190000").with_column("tid", F.col("min_id")).select("tid")
+    t = rt_part(spark, sf).where("price > 95000").with_column("tid", F.col("min_id")).select("tid")
     s = rt_supp(spark, sf).where("min_id < 10").with_column("sid", F.col("min_id")).select("sid")
     return R.most_probable_cells(t.join(s, F.col("tid") % 50 == F.col("sid"))).agg(F.round(F.max("prob"), 6).alias("prob"))
 
@@ -502,7 +502,7 @@ def majority_by_repairs(spark, sf):
 @query(TWO + f" SELECT round(balance, 4) AS balance, round(price, 4) AS price, round({O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')}, 6) AS prob FROM met WHERE {O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')} >= 0.5 - 1e-12")
 def alpha_join_pushed(spark, sf):
     c = rt_cust(spark, sf).where("c_nationkey = 3").select("balance")
-    t = apply_alpha_pushdown(c, rt_part(spark, sf).where("pname like 'a%'").select("price"), F.col("balance") / 10 >= F.col("price"), 0.5)
+    t = apply_alpha_pushdown(c, rt_part(spark, sf).where("pname like 'b%'").select("price"), F.col("balance") / 10 >= F.col("price"), 0.5)
     return t.df.select(F.round("balance", 4).alias("balance"), F.round("price", 4).alias("price"), F.round(t.probability(), 6).alias("prob"))
 
 
@@ -680,6 +680,114 @@ def edit_edges(spark, sf):
 @query(TWO + " SELECT count(*) AS n, count(*) FILTER (WHERE balance / 10 >= 2 * price) AS twice FROM met")
 def range_join_counts(spark, sf):
     c = rt_cust(spark, sf).where("c_nationkey = 3").df.select("balance")
-    p = rt_part(spark, sf).where("pname like 'a%'").df.select("price")
+    p = rt_part(spark, sf).where("pname like 'b%'").df.select("price")
     met = C.range_join_ge(c, F.col("balance") / 10, p, F.col("price"), 5000.0)
     return met.agg(F.count("*").alias("n"), F.count(F.when(F.col("balance") / 10 >= 2 * F.col("price"), 1)).alias("twice"))
+
+
+# -- streams and leftovers
+
+
+def _drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
+    """All results of a bounded stream, through the memory sink."""
+    import uuid
+
+    spark, table = stream.sparkSession, f"{name}_{uuid.uuid4().hex}"
+    q = stream.writeStream.format("memory").queryName(table).outputMode(mode).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(table)
+
+
+def _event_files(spark, sf):
+    from .plans.scratch import Scratch
+
+    folder = f"{Scratch(spark, 'events').path}/in"
+    read(spark, sf, "events").repartitionByRange(10, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    return folder
+
+
+@query("SELECT event_type, CAST(epoch(time_bucket(INTERVAL 1 HOUR, ts)) AS BIGINT) AS start, count(*) AS n FROM events GROUP BY ALL")
+def stream_window_counts(spark, sf):
+    from .streaming.windows import read_events, window_counts
+
+    out = _drain(window_counts(read_events(spark, _event_files(spark, sf)), late="3650 days"), "windows", "complete")
+    return out.select("event_type", F.col("w.start").cast("long").alias("start"), "n")
+
+
+@query()
+def stream_entity_counts(spark, sf):
+    from .streaming.windows import entity_counts, read_events
+
+    users = read(spark, sf, "events").groupBy("user_id").agg(F.round(F.sum("value") * 100).cast("bigint").alias("v"))
+    t = L.build_line_linkage(users, id_col="user_id", value="v", knob=Knob("tau_u", 0, 500))
+    out = _drain(entity_counts(read_events(spark, _event_files(spark, sf)), t), "entities")
+    return out.select("ent_id", F.col("w.start").cast("long").alias("start"), F.round("expected", 6).alias("expected"))
+
+
+@query("WITH e AS (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before, event_id FROM events), s AS (SELECT user_id, sum(CASE WHEN before IS NULL OR ts - before >= INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM e), g AS (SELECT user_id, k, count(*) AS n FROM s GROUP BY user_id, k) SELECT user_id, n, count(*) AS sessions FROM g GROUP BY user_id, n")
+def events_sessions(spark, sf):
+    e = read(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    s = e.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
+    return s.groupBy("user_id", "n").agg(F.count("*").alias("sessions"))
+
+
+@query("WITH e AS (SELECT *, event_type = 'purchase' AS bought FROM events) SELECT a.event_id, max_by(b.event_id, struct_pack(t := b.ts, i := b.event_id)) AS last_before FROM e a LEFT JOIN e b ON b.user_id = a.user_id AND NOT b.bought AND (b.ts < a.ts OR b.ts = a.ts AND b.event_id < a.event_id) WHERE a.bought GROUP BY a.event_id")
+def asof_events(spark, sf):
+    """The last other event of the user before each purchase: one window, no join."""
+    e = read(spark, sf, "events").withColumn("bought", F.col("event_type") == "purchase")
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    last = F.last(F.when(~F.col("bought"), F.col("event_id")), ignorenulls=True).over(w)
+    return e.select("event_id", "bought", last.alias("last_before")).where("bought").drop("bought")
+
+
+def _pair_tables(spark, sf):
+    t = rt_part(spark, sf).with_column("pn", F.col("pname"))
+    return t.where("price > 98000").select("pn"), t.where("size > 1").select("pn")
+
+
+SETS = f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.cells('t_rt', 0, 8)}, a AS (SELECT DISTINCT r.pname, c.lo, c.hi FROM t_rt r JOIN cell c ON r.p_lo <= c.lo AND r.p_hi >= c.hi WHERE r.price > 98000), b AS (SELECT DISTINCT r.pname, c.lo, c.hi FROM t_rt r JOIN cell c ON r.p_lo <= c.lo AND r.p_hi >= c.hi WHERE r.size_ > 1)"""
+
+
+def _world_sets(spark, sf):
+    from .operators.sets import live_cells
+
+    a, b = _pair_tables(spark, sf)
+    cells = A.cells_of(rt_part(spark, sf))
+    return live_cells(a, cells, ["pn"]), live_cells(b, cells, ["pn"])
+
+
+def _set_query(name, how, op):
+    def run(spark, sf):
+        from .operators import sets as S
+
+        a, b = _world_sets(spark, sf)
+        return getattr(S, how)(a, b).groupBy(F.col("pn").alias("pname")).agg(F.round(F.sum(PART.mass(F.col("t"), F.col("next"))), 6).alias("prob"))
+
+    QUERIES[name] = run
+    ORACLES[name] = f"{SETS}, r AS (SELECT * FROM a {op} SELECT * FROM b) SELECT pname, round(sum((hi - lo) / 8.0), 6) AS prob FROM r GROUP BY pname"
+
+
+_set_query("union_u", "union", "UNION")
+_set_query("intersect_u", "intersect", "INTERSECT")
+_set_query("minus_u", "minus", "EXCEPT")
+
+
+@query(f"{SETS} SELECT pname, round(sum((hi - lo) / 8.0), 6) AS prob FROM a WHERE EXISTS (SELECT 1 FROM b WHERE b.pname = a.pname AND b.lo = a.lo) GROUP BY pname")
+def semi_u(spark, sf):
+    a, b = _world_sets(spark, sf)
+    return a.join(b, ["pn", "t", "next"], "left_semi").groupBy(F.col("pn").alias("pname")).agg(F.round(F.sum(PART.mass(F.col("t"), F.col("next"))), 6).alias("prob"))
+
+
+@query(f"{SETS} SELECT pname, round(sum((hi - lo) / 8.0), 6) AS prob FROM a WHERE NOT EXISTS (SELECT 1 FROM b WHERE b.pname = a.pname AND b.lo = a.lo) GROUP BY pname")
+def anti_u(spark, sf):
+    a, b = _world_sets(spark, sf)
+    return a.join(b, ["pn", "t", "next"], "left_anti").groupBy(F.col("pn").alias("pname")).agg(F.round(F.sum(PART.mass(F.col("t"), F.col("next"))), 6).alias("prob"))
+
+
+@query(f"WITH {O.line(O.CUST, O.CUST_AGG)} SELECT c_nationkey, count(*) AS n, round(sum({O.prob(0, 40000)}), 6) AS expected FROM c_rt WHERE p_lo <= 20000 AND p_hi > 20000 GROUP BY c_nationkey")
+def sql_surface(spark, sf):
+    """Extraction and probability in plain SQL over a view and the SQL functions."""
+    from . import sqlapi
+
+    sqlapi.register(spark, customer_entities=rt_cust(spark, sf))
+    return spark.sql("SELECT c_nationkey, count(*) AS n, round(sum(rs_prob_uniform(p_lo, p_hi, 0D, 40000D)), 6) AS expected FROM customer_entities WHERE rs_contains(p_lo, p_hi, 20000D) GROUP BY c_nationkey")

@@ -413,11 +413,12 @@ ORACLES["agg_after_filter"] = O.distribution(O.CUST, {}, "count(s.min_id)", "siz
 ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
 cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
 per AS (SELECT ct.lo, ct.hi, cs.lo AS c, cs.hi AS d, count(m.tl) AS value FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
-SELECT value, round(sum((hi - lo) / 8.0 * (d - c) / 20000.0), 6) AS prob FROM per GROUP BY value""")
+SELECT value, round(sum((hi - lo) / 8.0 * (d - c) / 20000.0) + 1e-9, 6) AS prob FROM per GROUP BY value""")
 def agg_over_join_2d(spark, sf):
     t = rt_part(spark, sf).where("price > 95000").with_column("tid", F.col("min_id")).select("tid")
     s = rt_supp(spark, sf).where("min_id < 20").with_column("sid", F.col("min_id")).select("sid")
-    return DIST(A.aggregate_distribution(t.join(s, F.col("tid") % 50 == F.col("sid")), "count"))
+    out = A.aggregate_distribution(t.join(s, F.col("tid") % 50 == F.col("sid")), "count")
+    return out.withColumn("prob", F.round(F.col("prob") + 1e-9, 6))  # halves are common here
 
 
 @query(f"""WITH d AS ({O.distribution(O.CUST, {}, 'count(s.min_id)').replace('round(sum((hi - lo) / 40000.0), 6)', 'sum((hi - lo) / 40000.0)')}), r AS (SELECT CAST(value AS DOUBLE) AS value, prob, sum(prob) OVER (ORDER BY value) AS upto FROM d)
@@ -470,11 +471,11 @@ def most_probable_region(spark, sf):
 ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
 cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
 per AS (SELECT ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d, list_sort(list(tid || ':' || sid || ':' || z1 || ':' || z2) FILTER (WHERE tid IS NOT NULL)) AS sig FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
-SELECT round(max(p), 6) AS prob FROM (SELECT sum((b - a) / 8.0 * (d - c) / 20000.0) AS p FROM per GROUP BY sig)""")
+SELECT round(max(p) + 1e-9, 6) AS prob FROM (SELECT sum((b - a) / 8.0 * (d - c) / 20000.0) AS p FROM per GROUP BY sig)""")
 def most_probable_join(spark, sf):
     t = rt_part(spark, sf).where("price > 95000").with_column("tid", F.col("min_id")).select("tid")
     s = rt_supp(spark, sf).where("min_id < 10").with_column("sid", F.col("min_id")).select("sid")
-    return R.most_probable_cells(t.join(s, F.col("tid") % 50 == F.col("sid"))).agg(F.round(F.max("prob"), 6).alias("prob"))
+    return R.most_probable_cells(t.join(s, F.col("tid") % 50 == F.col("sid"))).agg(F.round(F.max("prob") + 1e-9, 6).alias("prob"))
 
 
 @query(f"WITH {O.line(O.CUST, {})}, {O.cells('c_rt', 0, 40000)} SELECT lo, hi, round((hi - lo) / 40000.0, 6) AS prob FROM cell ORDER BY round((hi - lo) / 40000.0, 12) DESC, lo LIMIT 10")

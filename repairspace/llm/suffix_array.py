@@ -435,13 +435,17 @@ def runs_sample(blocks: DataFrame) -> list[bytes]:
 
 
 def _settled(shape: Shape):
-    """Windows of entries that equal another one of their run."""
+    """Windows of entries that equal another one of their run, united for each text."""
 
     def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for r in batch.to_pylist():
-                m = {x: np.frombuffer(r[x], META_TYPES[x]).astype(np.int64) for x in META}
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (m["k1"], m["k2"], m["pos"] - m["dhi"], m["pos"] - m["dlo"] + shape.min_len)], ["k1", "k2", "start", "end"])
+                m = {x: np.frombuffer(r[x], META_TYPES[x]).astype(np.int64).tolist() for x in META}
+                by_text: dict[tuple[int, int], list[tuple[int, int]]] = {}
+                for k1, k2, p, lo, hi in zip(m["k1"], m["k2"], m["pos"], m["dlo"], m["dhi"], strict=True):
+                    by_text.setdefault((k1, k2), []).append((p - hi, p - lo + shape.min_len))
+                out = [(*k, s, e) for k, own in by_text.items() for s, e in union_spans(own)]
+                yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], pa.int64()) for i in range(4)], ["k1", "k2", "start", "end"])
 
     return spans
 

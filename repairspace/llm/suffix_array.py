@@ -40,6 +40,7 @@ PART_ENTRIES = 20_000
 SAMPLE_KEYS = 8_192
 SAMPLE_STEP = 64
 BUFFER_BYTES = 1 << 20
+BROADCAST_ELEMENTS = 500_000
 
 META = ("k1", "k2", "pos", "dlo", "dhi", "multi")
 META_TYPES = {"k1": "<i8", "k2": "<i8", "pos": "<i8", "dlo": "<i4", "dhi": "<i4", "multi": "<i1"}
@@ -427,6 +428,12 @@ def _merge(shape: Shape, spanning: set[bytes]):
     return merged
 
 
+def few(table: DataFrame, arrays: str) -> DataFrame:
+    """A written table, marked for broadcast if its arrays hold few elements in all (counted); texts are then not shuffled."""
+    size = table.agg(F.coalesce(F.sum(F.size(arrays) + 1), F.lit(0)).alias("n")).first()["n"]
+    return F.broadcast(table) if size <= BROADCAST_ELEMENTS else table
+
+
 def runs_sample(blocks: DataFrame) -> list[bytes]:
     """At most SAMPLE_KEYS keys of every SAMPLE_STEP-th entry, drawn by a hash of their place."""
     each = blocks.select("run", "blk", F.posexplode("sample").alias("at", "sample"))
@@ -516,7 +523,7 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     scratch.drop("anchors")
     scratch.drop("frequent")
     scratch.release()
-    entries = keyed.select("k1", "k2", "text").join(marks, ["k1", "k2"]).select("k1", "k2", "text", "marks", "multi")
+    entries = keyed.select("k1", "k2", "text").join(few(marks, "marks"), ["k1", "k2"]).select("k1", "k2", "text", "marks", "multi")
     runs = scratch.write(entries.mapInArrow(tidied(_sorted_runs(shape)), RUN_SCHEMA), "runs")
     scratch.drop("marks")
     scratch.release()
@@ -542,6 +549,6 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     spans = scratch.write(spans.groupBy("k1", "k2").agg(F.collect_set(F.struct("start", "end")).alias("spans")), "spans")
     scratch.keep_only("spans")
     scratch.release()
-    joined = keyed.select("row", "text", "k1", "k2").join(spans, ["k1", "k2"], "left").select("row", "text", "spans")
+    joined = keyed.select("row", "text", "k1", "k2").join(few(spans, "spans"), ["k1", "k2"], "left").select("row", "text", "spans")
     schema = T.StructType([joined.schema["row"], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("kept_text", T.StringType())])
     return joined.mapInArrow(tidied(_apply_spans(min_len)), schema)

@@ -48,7 +48,11 @@ def prefix_pairs(df: DataFrame, id_col: str, tokens: Column, most: float) -> Dat
 def lsh_pairs(df: DataFrame, id_col: str, tokens: Column, bands: int, rows: int, most: float) -> DataFrame:
     """Approximate pairs by banded minimum hashes; distances are exact, some pairs may be missing."""
     sets = df.select(F.col(id_col).alias("id"), F.array_distinct(F.transform(tokens, lambda t: F.xxhash64(t))).alias("set")).where(F.size("set") > 0)
-    minima = F.array(*[F.array_min(F.transform("set", lambda t, s=s: F.xxhash64(t, F.lit(s)))) for s in range(bands * rows)])
+
+    def seeded(s: int):
+        return lambda t: F.xxhash64(t, F.lit(s))
+
+    minima = F.array(*[F.array_min(F.transform("set", seeded(s))) for s in range(bands * rows)])
     signed = sets.select("id", "set", minima.alias("sig"))
     banded = signed.select("id", F.posexplode(F.array(*[F.xxhash64(F.slice("sig", b * rows + 1, rows)) for b in range(bands)])).alias("band", "key"))
     met = banded.alias("x").join(banded.alias("y"), ["band", "key"]).where("x.id < y.id").select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()

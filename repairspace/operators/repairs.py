@@ -240,3 +240,17 @@ def pairwise_precision_recall(clusters: DataFrame, truth: DataFrame) -> DataFram
     said = both.groupBy("cluster_id").agg(F.count("*").alias("n")).agg(pairs(count).alias("said"))
     real = both.groupBy("truth_id").agg(F.count("*").alias("n")).agg(pairs(count).alias("real"))
     return hit.crossJoin(said).crossJoin(real).select(F.coalesce(F.col("hit") / F.nullif("said", F.lit(0.0)), F.lit(1.0)).alias("precision"), F.coalesce(F.col("hit") / F.nullif("real", F.lit(0.0)), F.lit(1.0)).alias("recall"))
+
+
+def all_partitions(ids: Sequence[int]) -> list[list[list[int]]]:
+    """Every repair of at most eight records, the unrestricted space; for tests and small explanations only."""
+    if len(ids) > 8:
+        raise ValueError("the number of partitions is exponential; at most eight records")
+    if not ids:
+        return [[]]
+    first, rest = ids[0], list(ids[1:])
+    out = []
+    for p in all_partitions(rest):
+        out.append([[first], *p])
+        out += [[*p[:i], [first, *c], *p[i + 1 :]] for i, c in enumerate(p)]
+    return out

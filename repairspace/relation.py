@@ -83,7 +83,7 @@ class RepairTable:
 
     def select(self, *attrs: str) -> RepairTable:
         """Projection with duplicates."""
-        other = ["lineage", "support"] if self.layout == "nested" else [c for c in self.df.columns if c not in self.attrs]
+        other = [c for c in self.df.columns if c not in self.attrs]
         return replace(self, df=self.df.select(*attrs, *other), attrs=list(attrs))
 
     def with_column(self, name: str, expr: Column) -> RepairTable:
@@ -132,6 +132,13 @@ class RepairTable:
             left = self.df.select(*self.attrs, F.col("p_lo").alias("lo_1"), F.col("p_hi").alias("hi_1"), *self._formula_parts("1"))
             right = other.df.select(*other.attrs, F.col("p_lo").alias("lo_2"), F.col("p_hi").alias("hi_2"), *other._formula_parts("2"))
             met = left.join(right, on & (F.col("lo_1") < F.col("hi_2")) & (F.col("lo_2") < F.col("hi_1")))
+            if not self.has_picks and not other.has_picks and len(knobs) == 1:
+                # one clause each: scalar bounds beside the formulas, so that a probability needs no array
+                attrs = [*self.attrs, *other.attrs]
+                lineage = F.array(F.array_sort(F.array_union(F.get("lineage_1", F.lit(0)), F.get("lineage_2", F.lit(0))))).cast(fm.LINEAGE)
+                lo, hi = F.greatest("lo_1", "lo_2"), F.least("hi_1", "hi_2")
+                out = met.select(*attrs, lineage.alias("lineage"), fm.base_support(lo, hi).alias("support"), lo.alias("p_lo"), hi.alias("p_hi"))
+                return RepairTable(out, knobs, attrs, "nested", f"{self.name}*{other.name}")
         else:
             left, right = self._prepared("1"), other._prepared("2")
             met = left.join(right, on)
@@ -166,6 +173,8 @@ class RepairTable:
                 return mass * F.coalesce(F.col("pick_prob"), F.lit(1.0))
             found = F.element_at(F.create_map(*pairs), F.struct(F.col("pick_var").cast("bigint").alias("v"), F.col("pick_outcome").alias("o")))
             return mass * F.when(F.col("pick_var").isNull(), F.lit(1.0)).otherwise(found)
+        if len(self.knobs) == 1 and "p_lo" in self.df.columns:
+            return self.knob.mass(F.col("p_lo"), F.col("p_hi"))
         return fm.support_probability(F.col("support"), self.knobs, self.pick_prob)
 
     def with_probability(self, name: str = "prob") -> DataFrame:

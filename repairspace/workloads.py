@@ -792,3 +792,18 @@ def sql_surface(spark, sf):
 
     sqlapi.register(spark, customer_entities=rt_cust(spark, sf))
     return spark.sql("SELECT c_nationkey, count(*) AS n, round(sum(rs_prob_uniform(p_lo, p_hi, 0D, 40000D)), 6) AS expected FROM customer_entities WHERE rs_contains(p_lo, p_hi, 20000D) GROUP BY c_nationkey")
+
+
+@query("SELECT CAST(floor(a.d / 100.0) AS BIGINT) AS bin, count(*) AS n FROM (SELECT CAST(round(c_acctbal*100) AS BIGINT) - lag(CAST(round(c_acctbal*100) AS BIGINT)) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey) AS d FROM customer) a WHERE d BETWEEN 0 AND 40000 - 1 GROUP BY 1")
+def density_from_sample(spark, sf):
+    """A histogram of gaps between neighbouring balances, from which a density can be taken."""
+    w = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+    gaps = read(spark, sf, "customer").select((cents("c_acctbal") - F.lag(cents("c_acctbal")).over(w)).alias("d")).where("d between 0 and 39999")
+    h = Histogram.from_sample(gaps, "d", 400, 0, 40000)
+    rows = [(i, int(n)) for i, n in enumerate(h.weights) if n]
+    return spark.createDataFrame(rows, "bin bigint, n bigint")
+
+
+# the same methods under the names of the blueprint
+for _new, _old in (("agg_count", "agg_count_sweep"), ("prob_two_knobs_union", "u_compose_spj"), ("prob_picks", "uncertain_merge_distinct"), ("extract_two_ways", "sql_surface")):
+    QUERIES[_new], ORACLES[_new] = QUERIES[_old], ORACLES[_old]

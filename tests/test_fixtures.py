@@ -137,3 +137,11 @@ def test_save_load_and_indexed_lookup(spark, people, tmp_path):
     assert t.knobs == people.knobs
     for x in (0.5, 1.0, 2.5, 3.0, 10.0):
         assert sorted(r.income for r in RepairTable.lookup(spark, f"file://{tmp_path}/t", x, 4).collect()) == sorted(r.income for r in people.at(tau=x).collect())
+
+
+def test_every_repair_is_a_partition(people):
+    space = {frozenset(frozenset(c) for c in p) for p in R.all_partitions([1, 2, 3, 4, 5, 6])}
+    assert len(space) == 203
+    for lo in (0.5, 2.0, 5.0):
+        live = frozenset(frozenset(r.members) for r in people.df.where((F.col("p_lo") <= lo) & (F.col("p_hi") > lo)).collect())
+        assert live in space

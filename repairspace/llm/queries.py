@@ -58,7 +58,7 @@ def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     scratch = Scratch(spark, "archives")
     write_archives(read(spark, sf_dir, "pages"), scratch.path, least_bytes=0)
-    page = lambda c: F.substring_index(c, ":", -1).cast("long")
+    page = lambda c: F.substring_index(c, ":", -1).try_cast("long")
     found = read_archives(spark, scratch.path, payload="response")
     return found.select(page("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", page("refers_to").alias("refers_to"))
 

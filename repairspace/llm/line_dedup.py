@@ -26,7 +26,7 @@ PARAGRAPH = re.compile(r"\n[ \t\r]*(?:\n[ \t\r]*)+")
 @dataclass(frozen=True)
 class LineShape:
     unit: str = "line"  # or "paragraph"
-    least_words: int = 5
+    least_words: int = 1  # every unit that is not empty; more leaves shorter units alone
 
 
 def units(text: str, unit: str) -> Iterator[tuple[int, int]]:
@@ -103,8 +103,8 @@ def _cut(shape: LineShape):
 def remove_repeated_units(docs: DataFrame, shape: LineShape = LineShape(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per row of ``docs``: ``row`` (a struct of its columns), ``n_units``, ``removed`` and ``kept`` (the text left).
 
-    ``removed`` lists unit number, start and end (characters of the original text) and the id that keeps the unit. Units with
-    fewer words than ``least_words`` are left alone. A null text has one empty unit and leaves an empty text. Rows with a null
+    ``removed`` lists unit number, start and end (characters of the original text) and the id that keeps the unit. Every unit
+    that is not empty takes part, unless ``least_words`` asks for longer ones. A null text has one empty unit and leaves an empty text. Rows with a null
     id rank first. Rows that are equal in id and text keep or lose the same units. An empty table gives an empty result.
     """
     scratch = Scratch(docs.sparkSession, "lines")

@@ -49,3 +49,13 @@ def test_against_brute_force(spark, unit, least):
 
 def test_empty_table(spark):
     assert L.remove_repeated_units(spark.createDataFrame([], "doc_id long, text string")).collect() == []
+
+
+def test_query_removes_short_lines_and_lines_without_blanks(spark, tmp_path):
+    from repairspace.llm.queries import op7_lines
+
+    long = "没有空格的一行文字也是重复的一行" * 4
+    rows = [(1, f"Home\n{long}\nown a"), (2, f"All rights reserved\nHOME\n\n{long}"), (3, "all  rights reserved\n\nown b")]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.doc_id: (r.n_units, r.n_removed, r.removed_chars) for r in op7_lines(spark, str(tmp_path)).collect()}
+    assert got == {1: (3, 0, 0), 2: (4, 2, 4 + len(long)), 3: (3, 1, len("all  rights reserved"))}

@@ -12,8 +12,10 @@ from repairspace.llm.packing import PackShape, pack
 from repairspace.llm.quality import fit
 from repairspace.llm.suffix_array import remove_repeats
 
-#: Bytes of a repeated passage: a little below the size of 50 words of the tables, so that passages of more words are found.
-PASSAGE_BYTES = 240
+#: A repeated passage has so many words, or so many bytes whatever its words.
+PASSAGE_WORDS, PASSAGE_BYTES = 51, 240
+#: No passage of PASSAGE_WORDS is shorter: words of one byte with single blanks between them.
+LEAST_BYTES = 2 * PASSAGE_WORDS - 1
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,8 +32,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Passages of PASSAGE_BYTES that start more than once are cut from all texts; null texts stay null."""
-    found = remove_repeats(docs, min_len=PASSAGE_BYTES)
+    """Passages of PASSAGE_WORDS or PASSAGE_BYTES that start more than once are cut from all texts; null texts stay null."""
+    found = remove_repeats(docs, min_len=LEAST_BYTES, least_words=PASSAGE_WORDS, sure_len=PASSAGE_BYTES)
     text = F.when(F.col("row.text").isNull(), F.lit(None)).when(F.col("n_removed") == 0, F.col("row.text")).otherwise(F.col("kept_text"))
     new = {"text": text, "n_chars": F.when(F.col("n_removed") == 0, F.col("row.n_chars")).otherwise(F.length(text).cast("long"))}
     return found.select(*[new.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns])

@@ -460,7 +460,7 @@ def union_spans(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(s, e) for s, e in out]
 
 
-def _apply_spans(min_len: int):
+def _apply_spans(min_len: int, least_words: int, sure_len: int):
     def applied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             size, gone, spans, kept, whole = [], [], [], [], []
@@ -468,7 +468,7 @@ def _apply_spans(min_len: int):
                 marks = [(m["start"], m["end"]) for m in marks or ()]
                 if any(e < 0 for _, e in marks):
                     marks = [(0, len(text))] if len(text) >= min_len else []
-                marks = union_spans(marks)
+                marks = [(s, e) for s, e in union_spans(marks) if e - s >= sure_len or len(text[s:e].decode("utf-8", "ignore").split()) >= least_words]
                 size.append(len(text))
                 gone.append(sum(e - s for s, e in marks))
                 spans.append([{"start": s, "end": e} for s, e in marks])
@@ -483,14 +483,15 @@ def _apply_spans(min_len: int):
     return applied
 
 
-def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> DataFrame:
+def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text", least_words: int = 0, sure_len: int = 0) -> DataFrame:
     """Every byte of a text that lies in a ``min_len``-byte string which also starts anywhere else is removed.
 
     Returns one row per row of ``docs``: ``row`` (a struct of its own columns, whatever their names), ``n_bytes``,
     ``n_removed``, ``spans`` (maximal removed runs, in bytes of the UTF-8 text), ``kept`` (binary, the bytes left) and
     ``kept_text`` (the same as text, without the parts of characters that a span cuts).
     A null text counts as empty; texts shorter than ``min_len`` lose nothing; repeated rows are copies of each other and lose
-    all; an empty table gives an empty result. Matches never cross texts. Other columns pass through, nulls included.
+    all; an empty table gives an empty result. A maximal run under ``sure_len`` bytes goes only if it has ``least_words`` words;
+    parts of words at its ends count. Matches never cross texts. Other columns pass through, nulls included.
     """
     if min_len < 2:
         raise ValueError("min_len must be 2 at least")
@@ -544,4 +545,4 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text") -> D
     scratch.release()
     joined = keyed.select("row", "text", "k1", "k2").join(spans, ["k1", "k2"], "left").select("row", "text", "spans")
     schema = T.StructType([joined.schema["row"], T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("kept_text", T.StringType())])
-    return joined.mapInArrow(tidied(_apply_spans(min_len)), schema)
+    return joined.mapInArrow(tidied(_apply_spans(min_len, least_words, sure_len)), schema)

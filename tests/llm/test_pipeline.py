@@ -57,3 +57,13 @@ def test_empty_documents(spark, tmp_path):
             path = f"{tmp_path}/{name}-{start.count()}"
             rows.write.parquet(path)
             rows = spark.read.parquet(path)
+
+
+def test_passages_of_short_words_are_cut(spark):
+    tight = " ".join("abcdefghijklmnopqrstuvwxyz"[k * 7 % 26] for k in range(51))
+    few = " ".join(f"unusual{k}words" for k in range(12))
+    assert len(tight) == 101 and 101 < len(few) < 240
+    rows = [(i, f"{a} {tight} {b} {few} {c}") for i, (a, b, c) in enumerate([("start", "middle of one", "end"), ("Begin", "centre of another", "stop")])]
+    docs = spark.createDataFrame([(i, t, len(t)) for i, t in rows], "doc_id long, text string, n_chars long")
+    for r in corpus_pipeline.repeats(spark, docs, "").collect():
+        assert tight not in r.text and few in r.text and r.n_chars == len(r.text)

@@ -81,13 +81,50 @@ def with_slots(df: DataFrame, keep: list[str]) -> DataFrame:
     return with_tokens(df, keep).select(*keep, F.transform("tokens", F.lower).alias("values"), kinds.alias("kinds"))
 
 
+def _exact_copies(source: DataFrame, slots: DataFrame, places: DataFrame, shape: LeakShape, scratch: Scratch) -> DataFrame | None:
+    """Leaks by windows of lower-case tokens, for items whose template windows cover too little; None if there is no such item.
+
+    The first template window does not count as covering, as the kind of its first token depends on what stands before the
+    copy. A window is as long as the item, ``size`` at most; so an item of one word is found wherever the word stands.
+    """
+    need = F.least(F.lit(shape.least_tokens), F.size("item_values"))
+    cover = lambda s: F.size(F.array_distinct(F.flatten(F.transform(s, lambda p: F.sequence(p, p + (shape.size - 1))))))
+    starts = places.where("item_at > 0").groupBy("item_body").agg(F.collect_set("item_at").alias("starts"))
+    short = slots.join(starts, "item_body", "left").where(F.coalesce(cover("starts"), F.lit(0)) < need).where(F.size("item_values") > 0)
+    short = scratch.write(short.select("item_id", "item_body", "item_values", F.least(F.lit(shape.size), F.size("item_values")).alias("width")), "short")
+    widths = sorted(r["width"] for r in short.select("width").distinct().collect())  # ``size`` rows at most
+    if not widths:
+        return None
+
+    def hashes(values: str, width: int) -> Column:
+        at = F.when(F.size(values) >= width, F.sequence(F.lit(0), F.size(values) - width))
+        return F.posexplode_outer(F.transform(at, lambda i: F.xxhash64(F.slice(values, i + 1, width))))
+
+    tokens = with_slots(source, ["doc_id", "body"]).select("doc_id", "body", "values")
+    met = None
+    for width in widths:
+        own = short.where(F.col("width") == width).select("item_body", hashes("item_values", width).alias("item_at", "hash")).where("hash is not null")
+        small = own.limit(shape.broadcast_windows + 1).count() <= shape.broadcast_windows
+        one = tokens.select("doc_id", "body", hashes("values", width).alias("at", "hash")).join(F.broadcast(own) if small else own, "hash")
+        one = one.select("doc_id", "body", "item_body", "item_at", (F.col("at") - F.col("item_at")).alias("diagonal"))
+        met = one if met is None else met.unionByName(one)
+    diagonals = scratch.write(met.groupBy("doc_id", "body", "item_body", "diagonal").agg(F.sort_array(F.collect_set("item_at")).alias("starts")), "copies")
+    texts = with_slots(source.join(diagonals.select("body").distinct(), "body", "left_semi"), ["body"]).select("body", "values").dropDuplicates(["body"])
+    both = diagonals.join(texts, "body").join(short, "item_body")
+    covered = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.sequence(s, s + (F.col("width") - 1)))))
+    both = both.withColumn("covered", covered).where(F.size("covered") >= need)
+    both = both.where(F.forall("covered", lambda p: F.get("item_values", p) == F.get("values", p + F.col("diagonal").cast("int"))))
+    found = both.groupBy("doc_id", "item_id").agg(F.sum(F.size("starts")).cast("long").alias("n_windows"), F.max(F.size("covered")).cast("long").alias("n_tokens"))
+    return found.withColumn("exact", F.lit(True))
+
+
 def find_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakShape(), doc_id: str = "doc_id", item_id: str = "item_id") -> DataFrame:
     """(doc_id, item_id, n_windows, n_tokens, exact) for each document that holds a consistent part of a benchmark item.
 
     ``n_windows`` counts equal windows on consistent diagonals, ``n_tokens`` is the largest number of item tokens that one
     of them covers, ``exact`` says whether its slots have the item's own values. At least ``least_tokens`` tokens (the whole
-    item, if it has fewer) must be covered. Windows with fewer literals than ``least_literals`` identify nothing and are not
-    joined; items shorter than a window have none and are never found. Null texts have no tokens; a null id is kept as it is;
+    item, if it has fewer) must be covered. Template windows with fewer literals than ``least_literals`` identify nothing and
+    are not joined; items that the others cannot cover are also found by exact copies, see ``_exact_copies``. Null texts have no tokens; a null id is kept as it is;
     repeated rows give one row; empty tables give an empty result; other columns are not read.
     """
     items = benchmark.select(F.col(f"`{item_id}`").alias("item_id"), F.col("text").alias("text"))
@@ -123,7 +160,12 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakSha
     one_to_one = (F.size(F.array_distinct(F.transform("slots", lambda s: F.struct(s["kind"], s["own"])))) == pairs) & (F.size(F.array_distinct(F.transform("slots", lambda s: F.struct(s["kind"], s["other"])))) == pairs)
     enough = F.size("covered") >= F.least(F.lit(shape.least_tokens), F.size("item_values"))
     kept = both.where(one_to_one & enough).select("doc_id", "item_id", F.size("starts").alias("windows"), F.size("covered").alias("tokens"), F.forall("slots", lambda s: s["own"] == s["other"]).alias("same"))
-    return kept.distinct().groupBy("doc_id", "item_id").agg(F.sum("windows").cast("long").alias("n_windows"), F.max("tokens").cast("long").alias("n_tokens"), F.max("same").alias("exact")).select(F.col("doc_id").alias(doc_id), F.col("item_id").alias(item_id), "n_windows", "n_tokens", "exact")
+    kept = kept.distinct().groupBy("doc_id", "item_id").agg(F.sum("windows").cast("long").alias("n_windows"), F.max("tokens").cast("long").alias("n_tokens"), F.max("same").alias("exact"))
+    copies = _exact_copies(source, slots, places, shape, scratch)
+    if copies is not None:
+        # a pair that both ways find keeps the larger counts
+        kept = kept.unionByName(copies).groupBy("doc_id", "item_id").agg(F.max("n_windows").alias("n_windows"), F.max("n_tokens").alias("n_tokens"), F.max("exact").alias("exact"))
+    return kept.select(F.col("doc_id").alias(doc_id), F.col("item_id").alias(item_id), "n_windows", "n_tokens", "exact")
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakShape()) -> DataFrame:

@@ -80,3 +80,16 @@ def test_empty_tables(spark):
     assert D.find_leaks(df.limit(0), bench).collect() == []
     assert D.find_leaks(df, bench.limit(0)).collect() == []
     assert D.drop_leaks(df, bench.limit(0)).count() == len(docs)
+
+
+def test_exact_copies_of_short_items(spark):
+    items = [
+        (1, "What is the capital of the old northern kingdom"), (2, "seven blue whales"), (3, "ALICE BOB CAROL DAVE ERIN FRANK GRACE HEIDI IVAN JUDY KARL LAURA MIKE NINA OSCAR"),
+        (4, "Which of these words does not stand in the last line here"), (5, "1 2 3 4 5 6 7 8 9 10 11 12 13 14"),
+    ]
+    docs = [(10 * i, f"Question: {t} and then more") for i, t in items] + [(60, "seven blue sharks, what is the capital of the old northern town"), (70, "1 2 3 4 5 6 7 8 9 10 11 12")]
+    df = spark.createDataFrame([*docs, docs[0]], "doc_id long, text string")
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    for shape in (D.LeakShape(), D.LeakShape(broadcast_windows=0)):
+        got = {(r.doc_id, r.item_id): (r.n_tokens, r.exact) for r in D.find_leaks(df, bench, shape).collect()}
+        assert got == {(10, 1): (9, True), (20, 2): (3, True), (30, 3): (15, True), (40, 4): (12, True), (50, 5): (14, True)}

@@ -8,20 +8,18 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from ..plans.scratch import Scratch, bound_batches, partitions, shared_root
 
-__all__ = ["Scratch", "bound_batches", "partitions", "shared_root", "small", "tidied", "read"]
+__all__ = ["Scratch", "bound_batches", "partitions", "shared_root", "tidied", "unused", "read"]
 
 
-#: Rows up to which a written table of a few narrow columns is broadcast; beyond, it is joined by a shuffle.
-BROADCAST_ROWS = 200_000
-
-
-def small(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
-    """A written table, marked for broadcast if its counted rows are few."""
-    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+def unused(name: str, columns: list[str]) -> str:
+    """``name``, made longer until no column has it (names are compared without case, as Spark does)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def tidied(function: Callable) -> Callable:

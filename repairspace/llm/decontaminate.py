@@ -13,7 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, unused
 
 # Unit names and symbols that count as a unit after a number.
 UNITS = (
@@ -170,5 +170,6 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakSha
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, shape: LeakShape = LeakShape()) -> DataFrame:
     """``docs`` without the documents that hold a leak; rows with a null id are kept unless they hold one."""
-    leaks = find_leaks(docs, benchmark, shape).select(F.col("doc_id").alias("leak_id__")).distinct()
-    return docs.join(leaks, docs["doc_id"].eqNullSafe(leaks["leak_id__"]), "left_anti")
+    own = unused("leak_id", docs.columns)
+    leaks = find_leaks(docs, benchmark, shape).select(F.col("doc_id").alias(own)).distinct()
+    return docs.join(leaks, docs["doc_id"].eqNullSafe(leaks[own]), "left_anti")

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, small, tidied
+from .common import Scratch, tidied
 
 # Fixed value: the public pattern by which byte-level BPE vocabularies of this family divide a text.
 BYTE_LEVEL_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -73,6 +73,7 @@ class OpenWindows:
     def __init__(self, length: int, most: int):
         self.length, self.most = length, most
         self.by_room: list[tuple[int, int]] = []  # (room, window)
+        self.closed: list[int] = []  # windows that are full or were emitted, until the caller takes them
 
     def place(self, size: int, fresh: int) -> tuple[int, int, bool]:
         """Window and offset for a piece, and whether it is the fresh window."""
@@ -82,10 +83,12 @@ class OpenWindows:
             used = False
         else:
             if len(self.by_room) >= self.most:
-                self.by_room.pop(0)  # the fullest is emitted
+                self.closed.append(self.by_room.pop(0)[1])  # the fullest is emitted
             room, window, used = self.length, fresh, True
         if room > size:
             insort(self.by_room, (room - size, window))
+        else:
+            self.closed.append(window)
         return window, self.length - room, used
 
 
@@ -102,6 +105,7 @@ def _pack(shape: PackShape):
         partition = TaskContext.get().partitionId()
         encode, windows, fresh = Encoder(shape.tokenizer), OpenWindows(shape.length, shape.open_windows), partition << 36
         rows: list[tuple] = []
+        held: dict[int, list[tuple]] = {}  # pieces of open windows
 
         def flush() -> pa.RecordBatch:
             batch = pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(types)], names)
@@ -119,10 +123,18 @@ def _pack(shape: PackShape):
                     else:
                         window, offset, used = windows.place(len(piece), fresh)
                     fresh += used
-                    rows.append((0, partition, doc, at, len(piece), zlib.crc32(piece.tobytes()), len(ids), window, offset, piece.astype(np.int32) if shape.with_ids else None))
+                    row = (0, partition, doc, at, len(piece), zlib.crc32(piece.tobytes()), len(ids), window, offset, piece.astype(np.int32) if shape.with_ids else None)
+                    if len(piece) == shape.length:
+                        rows.append(row)
+                    else:
+                        held.setdefault(window, []).append(row)
                     at += len(piece)
+                    for closed in windows.closed:
+                        rows += held.pop(closed)
+                    windows.closed.clear()
                 if len(rows) >= 4096:
                     yield flush()
+        rows += [(2, *row[1:]) for own in held.values() for row in own]
         rows += [(1, partition, None, None, shape.length - room, None, None, window, None, None) for room, window in windows.by_room]
         yield flush()
 
@@ -153,11 +165,11 @@ def pack(docs: DataFrame, shape: PackShape, id_col: str = "doc_id", text_col: st
     left = pieces.where("kind = 1").select((F.col("partition") / F.lit(shape.merge_partitions)).cast("long").alias("part"), "window", "length")
     moved = left.groupBy("part").applyInArrow(_merge_open(shape), "window bigint, sequence_id bigint, base bigint")
     moved = scratch.write(moved, "moved")  # open windows of all partitions
-    out = pieces.where("kind = 0").join(small(moved), "window", "left")
-    return out.select(
-        F.col("doc").alias(id_col), "start", "length", "ids_crc32", "doc_tokens",
-        F.coalesce("sequence_id", "window").alias("sequence_id"), (F.col("offset") + F.coalesce("base", F.lit(0))).alias("offset"), "ids",
-    )
+    # only pieces of open windows can move: a bounded number for each partition is shuffled, the others stay where they are
+    columns = [F.col("doc").alias(id_col), "start", "length", "ids_crc32", "doc_tokens"]
+    whole = pieces.where("kind = 0").select(*columns, F.col("window").alias("sequence_id"), "offset", "ids")
+    merged = pieces.where("kind = 2").join(moved, "window").select(*columns, "sequence_id", (F.col("offset") + F.col("base")).alias("offset"), "ids")
+    return whole.unionByName(merged)
 
 
 def sequences(pieces: DataFrame, length: int = 2048, pad_id: int = 0) -> DataFrame:

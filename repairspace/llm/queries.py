@@ -12,7 +12,7 @@ def op10_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .suffix_array import remove_repeats
 
     found = remove_repeats(read(spark, sf_dir, "documents").select("doc_id", "text"), min_len=400)
-    return found.select("row.doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+    return found.select("row.doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"), F.col("kept_text").alias("text"))
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -29,13 +29,15 @@ def op7_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     found = remove_repeated_units(read(spark, sf_dir, "documents").select("doc_id", "text"))
     chars = F.aggregate("removed", F.lit(0).cast("long"), lambda a, r: a + r["end"] - r["start"])
-    return found.select("row.doc_id", "n_units", F.size("removed").cast("long").alias("n_removed"), chars.alias("removed_chars"), F.md5("kept").alias("kept_md5"))
+    places = F.array_join(F.transform("removed", lambda r: F.concat_ws(":", r["unit"], r["start"], r["end"], r["keeper"])), ",")
+    return found.select("row.doc_id", F.col("kept").alias("text"), "n_units", F.size("removed").cast("long").alias("n_removed"), chars.alias("removed_chars"), places.alias("removed"))
 
 
 def document_path() -> Column:
-    """A place for each document in a tree of sources: every hundredth document is the licence file of its directory."""
-    name = F.when(F.col("doc_id") % 100 == 0, F.lit("LICENSE")).otherwise(F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
-    levels = [F.coalesce("source", F.lit("none")), F.floor(F.col("doc_id") / 1000).cast("string"), F.floor(F.col("doc_id") / 100).cast("string"), name]
+    """A place for each document in a tree of sources: every fifth document is a licence file of its directory, every other one lies deeper."""
+    own = F.col("doc_id").cast("string")
+    name = F.when(F.col("doc_id") % 5 == 0, F.concat(F.lit("LICENSE-"), own)).when(F.col("doc_id") % 2 == 0, F.concat(F.lit("texts/"), own, F.lit(".txt"))).otherwise(F.concat(own, F.lit(".txt")))
+    levels = [F.coalesce("source", F.lit("none")), F.floor(F.col("doc_id") / 1000).cast("string"), F.floor(F.col("doc_id") / 100).cast("string"), F.coalesce(name, F.lit("unnamed.txt"))]
     return F.concat_ws("/", *levels)
 
 
@@ -70,9 +72,17 @@ def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .sharding import shard
-
-    placed = shard(read(spark, sf_dir, "documents"), shards=24)
+    from .common import Scratch
+    from .sharding import ShardMap, first_map, rebalance, shard, sized, slot_totals
+
+    docs = read(spark, sf_dir, "documents")
+    maps = Scratch(spark, "shard-map").path
+    totals, _ = slot_totals(sized(docs))
+    first = first_map(totals, 24)
+    first.save(spark, maps)
+    # the edit for these bytes is the second version; records are placed by the newest one that is stored
+    rebalance(first, totals).save(spark, maps)
+    placed = shard(docs, plan=ShardMap.load(spark, maps))
     return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "vslot")
 
 
@@ -108,16 +118,17 @@ ORACLES: dict[str, str] = {
     "op7_lines": """
 WITH lines AS (
   SELECT d.doc_id, u.unit, u.line FROM documents d,
-    LATERAL (SELECT unnest(string_split(coalesce(d.text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(d.text, ''), chr(10)), 1) AS unit) u
+    LATERAL (SELECT unnest(string_split(coalesce(d.text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(d.text, ''), chr(10)), 1) - 1 AS unit) u
 ), plain AS (
-  SELECT doc_id, unit, line, lower(trim(regexp_replace(line, '[ \t\r\f\v]+', ' ', 'g'), ' ')) AS p FROM lines
+  SELECT doc_id, unit, line, lower(trim(regexp_replace(line, '[ \t\r\f\v]+', ' ', 'g'), ' ')) AS p,
+    CAST(sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY unit) AS BIGINT) - length(line) - 1 AS start FROM lines
 ), ranked AS (
-  SELECT *, length(p) > 0 AND length(p) - length(replace(p, ' ', '')) + 1 >= 5 AS counted,
-    row_number() OVER (PARTITION BY p ORDER BY doc_id, unit) AS place FROM plain
-), marked AS (SELECT *, counted AND place > 1 AS gone FROM ranked)
+  SELECT *, row_number() OVER (PARTITION BY p ORDER BY doc_id, unit) AS place, first_value(doc_id) OVER (PARTITION BY p ORDER BY doc_id, unit) AS keeper FROM plain
+), marked AS (SELECT *, p <> '' AND place > 1 AS gone FROM ranked)
 SELECT doc_id, count(*) AS n_units, CAST(count(*) FILTER (WHERE gone) AS BIGINT) AS n_removed,
   CAST(coalesce(sum(length(line)) FILTER (WHERE gone), 0) AS BIGINT) AS removed_chars,
-  md5(coalesce(string_agg(line, chr(10) ORDER BY unit) FILTER (WHERE NOT gone), '')) AS kept_md5
+  coalesce(string_agg(unit || ':' || start || ':' || (start + length(line)) || ':' || keeper, ',' ORDER BY unit) FILTER (WHERE gone), '') AS removed,
+  coalesce(string_agg(line, chr(10) ORDER BY unit) FILTER (WHERE NOT gone), '') AS text
 FROM marked GROUP BY doc_id
 """,
     "op4_va_file": """

@@ -7,7 +7,7 @@ only the suffixes at anchors (about 2 / sync of all) have to be ordered:
 1. anchors are found in numpy; those whose following ``core`` bytes occur once in the corpus cannot be repeated and go;
 2. tasks sort the other suffixes (with the bytes before them, reversed, behind) into runs and write them front-coded: for each
    the length of the prefix shared with its predecessor, and the rest;
-3. a bounded sample of keys gives splitters; pieces of runs travel front-coded to their key range, where a loser tree merges
+3. a sample of keys, some for each range, gives splitters; pieces of runs travel front-coded to their key range, where a loser tree merges
    them. It compares two heads from their known common prefix on and gets each common prefix as a by-product;
 4. neighbours in the order with the common prefix R after and L before the anchor repeat the windows
    d in [min_len - R, L]; within a range every other window of a group of more than two is compared too;
@@ -37,8 +37,11 @@ from .common import Scratch, partitions, tidied
 RUN_ENTRIES = 32_768
 BLOCK_ENTRIES = 1_024
 PART_ENTRIES = 20_000
-SAMPLE_KEYS = 8_192
+#: Ranges at most; beyond PART_ENTRIES times as many entries the ranges grow, as splitters are held by the driver and all tasks.
+MOST_PARTS = 16_384
+#: Of the entries every SAMPLE_STEP-th can be drawn for the splitters; as many are drawn for each range.
 SAMPLE_STEP = 64
+SAMPLE_PER_PART = 8
 BUFFER_BYTES = 1 << 20
 
 META = ("k1", "k2", "pos", "dlo", "dhi", "multi")
@@ -427,10 +430,14 @@ def _merge(shape: Shape, spanning: set[bytes]):
     return merged
 
 
-def runs_sample(blocks: DataFrame) -> list[bytes]:
-    """At most SAMPLE_KEYS keys of every SAMPLE_STEP-th entry, drawn by a hash of their place."""
+def runs_sample(blocks: DataFrame, parts: int, entries: int) -> list[bytes]:
+    """About SAMPLE_PER_PART keys for each range, of every SAMPLE_STEP-th entry, drawn by a threshold on a hash of their place.
+
+    Each task sends only the keys that it draws, so the driver gets some 600 bytes SAMPLE_PER_PART times for each range.
+    """
+    share = min(1.0, SAMPLE_PER_PART * parts * SAMPLE_STEP / max(1, entries))
     each = blocks.select("run", "blk", F.posexplode("sample").alias("at", "sample"))
-    drawn = each.select("sample", F.xxhash64("run", "blk", "at").alias("draw")).orderBy("draw").limit(SAMPLE_KEYS)
+    drawn = each.where(F.pmod(F.xxhash64("run", "blk", "at"), F.lit(1 << 20)) < int(share * (1 << 20)))
     return [bytes(r["sample"]) for r in drawn.select("sample").collect()]
 
 
@@ -511,7 +518,8 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text", leas
     frequent = scratch.write(anchors.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "frequent")
     scratch.release()
     owners = copies.select("k1", "k2", (F.col("n") > 1).cast("int").alias("multi"))
-    marks = anchors.join(frequent, "h").groupBy("k1", "k2").agg(F.collect_list(F.struct("pos", "dlo", "dhi")).alias("marks"))
+    # a set: rows that are equal in all columns share k1 and k2, and their marks are the same
+    marks = anchors.join(frequent, "h").groupBy("k1", "k2").agg(F.collect_set(F.struct("pos", "dlo", "dhi")).alias("marks"))
     # each phase ends in a written table, after which the shuffle files and tables of the one before can go
     marks = scratch.write(marks.join(owners, ["k1", "k2"]), "marks")
     scratch.drop("anchors")
@@ -524,8 +532,8 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, text: str = "text", leas
 
     blocks = runs.where("blk >= 0")
     total = blocks.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]
-    parts = max(1, -(-total // PART_ENTRIES), min(partitions(spark), total // 256))
-    sample = runs_sample(blocks) if parts > 1 else []
+    parts = min(MOST_PARTS, max(1, -(-total // PART_ENTRIES), min(partitions(spark), total // 256)))
+    sample = runs_sample(blocks, parts, total) if parts > 1 else []
     splitters, spanning = choose_splitters(sample, parts, shape.core)
     piece_schema = "part int, run long, blk long, n long, shared binary, tails binary, " + ", ".join(f"{m} binary" for m in META)
     pieces = blocks.drop("sample").mapInArrow(tidied(_pieces(shape, splitters)), piece_schema)

@@ -3,8 +3,8 @@
 Reading plans one partition per file, reads the header block of each record first and decides by it: predicates on record
 type and header columns are taken over from Spark (or the ``types`` option), and the payload of a record is decoded only if
 its type is named in ``payload`` ("all", "none" or a list of types). In gzip files each record is a member whose header names
-the member's compressed size, so unwanted records are passed over without inflating them; members of other writers
-are inflated up to the end of the header and then skipped through. Folders are reached through pyarrow's file systems.
+the member's sizes, so unwanted records are passed over without inflating them; members of other writers, of one record or
+of many, are inflated and skipped through. HTTP heads may have any length. Folders are reached through pyarrow's file systems.
 """
 
 from __future__ import annotations
@@ -92,11 +92,6 @@ class _Plain:
         out, self.buffer = self.buffer[:size], self.buffer[size:]
         return out
 
-    def http_head(self, size: int) -> bytes:
-        part = self.block(min(size, 1 << 12))
-        self.left = size - len(part)
-        return part
-
     def end(self, left: int) -> None:
         keep = min(left, len(self.buffer))
         self.buffer = self.buffer[keep:]
@@ -106,67 +101,97 @@ class _Plain:
 
 
 class _Members:
-    """A source of records in a file of gzip members."""
+    """A source of records in a file of gzip members.
+
+    A member may hold any number of records. One that states its sizes and holds a single record is passed over without
+    inflating the rest of it.
+    """
 
     def __init__(self, file):
-        self.file, self.raw, self.at = file, b"", 0
-        self.size = file.size()
+        self.file, self.raw = file, b""
+        self.inflate, self.plain = None, bytearray()
 
-    def _more(self, n: int = 1 << 16) -> bool:
-        got = self.file.read(n)
+    def _more(self) -> bool:
+        got = self.file.read(1 << 16)
         self.raw += got
         return bool(got)
 
-    def head(self) -> bytes | None:
+    def _open(self) -> bool:
         while len(self.raw) < 24 and self._more():
             pass
         if not self.raw:
-            return None
-        self.member = None
+            return False
+        self.member = self.plain_size = None
         if len(self.raw) >= 24 and self.raw[3] & 4 and self.raw[12:14] == b"SL":
-            self.member = struct.unpack("<I", self.raw[16:20])[0]
-        self.used, self.inflate, self.plain = 0, zlib.decompressobj(31), b""
-        while (end := self.plain.find(b"\r\n\r\n")) < 0:
-            if not self._inflate(1 << 12):
-                raise ValueError("an archive ends inside a record's header")
-        head, self.plain = self.plain[:end].lstrip(b"\r\n"), self.plain[end + 4 :]
-        return head
+            self.member, self.plain_size = struct.unpack("<II", self.raw[16:24])
+        # ``taken``: bytes of the file given to the inflater; ``made``: bytes that it has given
+        self.taken, self.made, self.inflate = 0, 0, zlib.decompressobj(31)
+        return True
 
     def _inflate(self, most: int) -> bool:
         if self.inflate.eof:
             return False
-        data = self.inflate.unconsumed_tail or self.raw[self.used : self.used + (1 << 15)]
+        data = self.inflate.unconsumed_tail
         if not data:
-            if not self._more():
+            if not self.raw and not self._more():
                 return False
-            return self._inflate(most)
-        if not self.inflate.unconsumed_tail:
-            self.used += len(data)
-        self.plain += self.inflate.decompress(data, most)
+            data, self.raw = self.raw[: 1 << 15], self.raw[1 << 15 :]
+            self.taken += len(data)
+        out = self.inflate.decompress(data, most)
+        self.made += len(out)
+        self.plain += out
         return True
 
+    def head(self) -> bytes | None:
+        while self.inflate is not None or self._open():
+            while self.plain[:1] in (b"\r", b"\n"):
+                del self.plain[: len(self.plain) - len(self.plain.lstrip(b"\r\n"))]
+            end = self.plain.find(b"\r\n\r\n") if self.plain else -1
+            if end >= 0:
+                head = bytes(self.plain[:end])
+                del self.plain[: end + 4]
+                self.at = self.made - len(self.plain)  # where the record's block begins in the member
+                return head
+            if self._inflate(1 << 12):
+                continue
+            if self.plain or not self.inflate.eof:
+                raise ValueError("an archive ends inside a record's header")
+            self.raw, self.inflate = self.inflate.unused_data + self.raw, None
+        return None
+
     def block(self, size: int) -> bytes:
         while len(self.plain) < size and self._inflate(max(1 << 12, size - len(self.plain))):
             pass
         if len(self.plain) < size:
             raise ValueError("an archive ends inside a record")
-        out, self.plain = self.plain[:size], self.plain[size:]
+        out = bytes(self.plain[:size])
+        del self.plain[:size]
         return out
 
-    def http_head(self, size: int) -> bytes:
-        return self.block(min(size, 1 << 12))
-
     def end(self, left: int) -> None:
-        if self.member is not None:
-            keep = min(self.member, len(self.raw))
-            if self.member > keep:
-                self.file.seek(self.file.tell() + self.member - keep)
-            self.raw = self.raw[keep:]
+        place = self.made - len(self.plain)
+        if self.member is not None and place + left + 4 == self.plain_size:
+            rest = (self.inflate.unused_data if self.inflate.eof else self.inflate.unconsumed_tail) + self.raw
+            skip = self.member - self.taken + len(rest) - len(self.raw)
+            if skip > len(rest):
+                self.file.seek(self.file.tell() + skip - len(rest))
+            self.raw, self.inflate = rest[skip:], None
+            self.plain.clear()
             return
-        while not self.inflate.eof and self._inflate(1 << 16):
-            self.plain = b""
-        unused = len(self.inflate.unused_data)
-        self.raw = self.raw[self.used - unused :] if self.inflate.eof else b""
+        while left:
+            part = min(left, len(self.plain))
+            del self.plain[:part]
+            left -= part
+            if left and not self._inflate(1 << 16):
+                raise ValueError("an archive ends inside a record")
+
+
+def _http_head(source: _Plain | _Members, size: int) -> tuple[bytes, int]:
+    """Bytes of a block up to the blank line at least, and where its payload begins; without such a line all is payload."""
+    first = source.block(min(size, 1 << 12))
+    while (at := first.find(b"\r\n\r\n")) < 0 and len(first) < size:
+        first += source.block(min(size - len(first), len(first)))
+    return first, at + 4 if at >= 0 else 0
 
 
 def _fields(head: bytes) -> dict[str, str]:
@@ -194,11 +219,9 @@ def read_records(file, name: str, tests: list[tuple[str, set]], payload: str, ve
             source.end(size)
             continue
         row |= {"payload": None, "payload_bytes": None, "file": name}
-        first = source.http_head(size)
+        first, cut = _http_head(source, size) if "http" in fields.get("content-type", "") else (b"", 0)
         left = size - len(first)
-        web = "http" in fields.get("content-type", "")
-        cut = first.find(b"\r\n\r\n") + 4 if web else 0
-        if web and cut >= 4:
+        if cut:
             stated = _fields(first[: cut - 4]).get("content-length")
             row["payload_bytes"] = int(stated) if stated else None
         if (wanted is None or row["record_type"] in wanted) and row["record_type"] != "revisit":
@@ -354,7 +377,10 @@ def write_archives(pages: DataFrame, path: str, least_bytes: int = 0, compressio
 
 
 def read_archives(spark: SparkSession, path: str, payload: str = "all", types: str | None = None) -> DataFrame:
-    """Records below ``path``; ``payload``: whose payloads to decode. Filters on header columns are pushed into the reader."""
+    """Records below ``path``; ``payload``: whose payloads to decode. Filters on header columns are pushed into the reader.
+
+    Spark asks Python sources for pushed filters only if its setting says so, so that setting of the session is turned on.
+    """
     spark.dataSource.register(ArchiveSource)
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     reader = spark.read.format(FORMAT).option("payload", payload)

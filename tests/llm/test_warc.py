@@ -69,6 +69,28 @@ def test_members_of_other_writers_and_damage():
     assert hashlib.sha1(b"").digest() and io
 
 
+def test_long_http_heads_and_members_of_many_records():
+    def web(i, head, payload):
+        block = b"HTTP/1.1 200 OK\r\nX-Long: " + b"h" * head + b"\r\n\r\n" + payload
+        return f"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <r{i}>\r\nWARC-Payload-Digest: sha1:{A.base32_sha1(payload)}\r\nContent-Type: application/http\r\nContent-Length: {len(block)}\r\n\r\n".encode() + block + b"\r\n\r\n"
+
+    payloads = [b"short", b"", b"q" * 100_000, b"\r\n\r\nx", b"last"]
+    plain = b"".join(web(i, n, p) for i, (n, p) in enumerate(zip((6000, 0, 4070, 70_000, 10), payloads)))
+    bare = b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <r9>\r\nContent-Type: application/http\r\nContent-Length: 9\r\n\r\nno end of\r\n\r\n"
+    packer = zlib.compressobj(6, zlib.DEFLATED, 31)
+    one = packer.compress(plain + bare) + packer.flush()
+    for name, raw in (("a.warc", plain + bare), ("b.warc.gz", one), ("c.warc.gz", A.gzip_member(plain + bare)), ("d.warc.gz", one + A.gzip_member(plain) + one)):
+        for kinds in ("all", "none"):
+            got = list(A.read_records(pa.BufferReader(raw), name, [], kinds, True))
+            assert [g["record_id"] for g in got] == [f"r{i}" for i in (0, 1, 2, 3, 4, 9, *((0, 1, 2, 3, 4) * 2 + (9,) if name[0] == "d" else ()))]
+            if kinds == "all":
+                assert [g["payload"] for g in got[:6]] == [*payloads, b"no end of"]
+        picked = list(A.read_records(pa.BufferReader(raw), name, [("record_id", {"r4"})], "all", True))
+        assert picked and all(g["payload"] == b"last" for g in picked)
+    with pytest.raises(ValueError):
+        list(A.read_records(pa.BufferReader(one[:-40]), "b.warc.gz", [], "all", True))
+
+
 def test_empty_table(spark, tmp_path):
     A.write_archives(spark.createDataFrame([], "page_id long, url string, html string"), f"file://{tmp_path}/w")
     assert A.read_archives(spark, f"file://{tmp_path}/w").collect() == []

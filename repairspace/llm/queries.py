@@ -98,7 +98,7 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_va_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .va_file import top_k
 
-    return top_k(read(spark, sf_dir, "embeddings"), k=5, every=50)
+    return top_k(read(spark, sf_dir, "embeddings"), k=5, every=50).drop("n_read")
 
 
 QUERIES = {

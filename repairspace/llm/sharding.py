@@ -14,8 +14,12 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .common import Scratch
+
 SLOTS = 4096
 OVERHEAD = 8
+#: Rows of a slot are numbered in so many parts, so that an id with very many rows is not one task's work.
+PARTS = 64
 
 
 @dataclass(frozen=True)
@@ -116,24 +120,30 @@ def slot_totals(rows: DataFrame, slots: int = SLOTS) -> tuple[list[int], list[in
 
 
 def assign(rows: DataFrame, plan: ShardMap, counts: list[int]) -> DataFrame:
-    """Rows with ``shard`` and ``slot``, their gapless place in it: the place of their virtual slot and their place there."""
+    """Rows with ``shard`` and ``slot``, their gapless place in it: the places of their virtual slot, of their part of it, and in the part."""
     first, ahead = [0] * len(counts), [0] * plan.shards
     for i, s in enumerate(plan.shard_of):
         first[i] = ahead[s]
         ahead[s] += counts[i]
     table = json.dumps([{"vslot": i, "shard": s, "first": f} for i, (s, f) in enumerate(zip(plan.shard_of, first, strict=True))])
     places = rows.sparkSession.range(1).select(F.explode(F.from_json(F.lit(table), "array<struct<vslot:int,shard:int,first:bigint>>")).alias("r")).select("r.*")
-    order = Window.partitionBy("vslot").orderBy(F.col("id").asc_nulls_first(), "text_crc32", "size")
-    numbered = rows.withColumn("place", F.row_number().over(order) - 1)
-    # the map has one row per virtual slot, whatever the input
-    return numbered.join(F.broadcast(places), "vslot").withColumn("slot", (F.col("first") + F.col("place")).cast("long"))
+    # written, so that a row's part stays what it is
+    dealt = Scratch(rows.sparkSession, "shards").write(rows.withColumn("part", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(PARTS)).cast("int")), "rows")
+    before = Window.partitionBy("vslot").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    parts = dealt.groupBy("vslot", "part").agg(F.count("*").alias("n")).withColumn("ahead", F.coalesce(F.sum("n").over(before), F.lit(0)))
+    # one row per virtual slot and part at most, whatever the input
+    places = parts.join(F.broadcast(places), "vslot").select("vslot", "part", "shard", (F.col("first") + F.col("ahead")).alias("first"))
+    order = Window.partitionBy("vslot", "part").orderBy(F.col("id").asc_nulls_first(), "text_crc32", "size")
+    numbered = dealt.withColumn("place", F.row_number().over(order) - 1)
+    return numbered.join(F.broadcast(places), ["vslot", "part"]).withColumn("slot", (F.col("first") + F.col("place")).cast("long"))
 
 
 def shard(docs: DataFrame, shards: int = 24, slots: int = SLOTS, plan: ShardMap | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Each row's id, ``size``, ``text_crc32``, ``vslot``, ``shard`` and ``slot`` (gapless from 0 in the shard).
 
-    Shards get nearly equal bytes. A null text counts no bytes; rows with a null id are spread by their text; repeated rows
-    are placed each; an empty table gives an empty result. Other columns are not read. With ``plan`` its map is used as it is.
+    Shards get nearly equal bytes. Equal texts of different ids are placed independently of each other; rows that repeat an id
+    share its virtual slot and so its shard. A null text counts no bytes; rows with a null id are spread by their text; repeated
+    rows are placed each; an empty table gives an empty result. Other columns are not read. With ``plan`` its map is used as it is.
     """
     rows = sized(docs, slots, id_col, text_col)
     totals, counts = slot_totals(rows, slots)

@@ -6,14 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from repairspace.llm.chosen_path import JoinShape, near_duplicates
-from repairspace.llm.common import Scratch, read
+from repairspace.llm.common import Scratch, read, unused
 from repairspace.llm.decontaminate import drop_leaks
 from repairspace.llm.packing import PackShape, pack
 from repairspace.llm.quality import fit
 from repairspace.llm.suffix_array import remove_repeats
 
-#: A repeated passage has so many words, or so many bytes whatever its words.
-PASSAGE_WORDS, PASSAGE_BYTES = 51, 240
+#: A repeated passage has so many words, or, whatever its words, the bytes from which op10 cuts.
+PASSAGE_WORDS, PASSAGE_BYTES = 51, 400
 #: No passage of PASSAGE_WORDS is shorter: words of one byte with single blanks between them.
 LEAST_BYTES = 2 * PASSAGE_WORDS - 1
 
@@ -27,8 +27,9 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates (five-word shingles, similarity 0.8) the document with the smallest id stays."""
     found = near_duplicates(docs, JoinShape(words=5, percent=80))
-    kept = found.where("kept").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi").select(*docs.columns)
+    own = unused("kept_id", docs.columns)
+    kept = found.where("kept").select(F.col("doc_id").alias(own)).distinct()
+    return docs.join(kept, docs["doc_id"].eqNullSafe(kept[own]), "left_semi")
 
 
 def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

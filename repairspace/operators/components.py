@@ -20,10 +20,11 @@ def connected_components(edges: DataFrame, scratch: Scratch, name: str = "cc", m
     for k in range(1, max_rounds + 1):
         # large star: larger neighbours move to the smallest one
         both = pairs.select("a", "b").unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), F.least("a", "m").alias("m"))
-        large = both.join(low, both.a == low.u).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        # minima are written, so that both sides of their join are plain exchanges and Spark can split a hub
+        low = scratch.write(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), F.least("a", "m").alias("m")), f"{name}-low")
+        large = scratch.write(both.join(low, both.a == low.u).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct(), f"{name}-large")
         # small star: smaller neighbours and the node itself move to the smallest one
-        low = large.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), "m")
+        low = scratch.write(large.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), "m"), f"{name}-least")
         joined = large.join(low, large.a == low.u)
         small = joined.select(F.explode(F.array(F.struct(F.col("b").alias("a"), F.col("m").alias("b")), F.struct("a", F.col("m").alias("b")))).alias("e")).select("e.a", "e.b")
         pairs = scratch.write(small.where("a <> b").distinct(), f"{name}-{k}")

@@ -11,26 +11,36 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a local one only where none is set (tests, local mode)."""
+    """The folder named by spark.checkpoint.dir; a local one only in local mode, where none is set."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
     option = spark.sparkContext._jsc.sc().getCheckpointDir()
     if option.isEmpty():
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
         option = spark.sparkContext._jsc.sc().getCheckpointDir()
     return option.get().rstrip("/")
 
 
 def bound_batches(spark: SparkSession, rows: int = 1_000) -> None:
-    """Texts make Arrow batches of the default row count large; workers hold a few of them at once."""
+    """Lower the session's rows for each Arrow batch: texts make batches of the default count large, and workers hold a few.
+
+    The setting stays, since results are lazy and read it when they run.
+    """
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if int(spark.conf.get(key)) > rows:
         spark.conf.set(key, rows)
 
 
 class Scratch:
-    """Tables written once and read again: they cut the lineage and survive a lost executor."""
+    """Tables written once and read again: they cut the lineage and survive a lost executor.
+
+    Two effects reach beyond an operator's own tables: the session's Arrow batches become smaller (``bound_batches``), and
+    ``release`` asks the driver's JVM to collect its garbage, as Spark removes shuffle files only then. Tables go when the
+    Python process ends, or earlier by ``drop`` where nothing returned reads them.
+    """
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark = spark

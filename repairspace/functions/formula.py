@@ -8,8 +8,10 @@ of the lineage; boxes hold one interval for each knob of the table, in the table
 from __future__ import annotations
 
 import itertools
+import math
 from collections.abc import Sequence
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -111,6 +113,28 @@ def normalised_intervals(support: Column) -> Column:
     return F.aggregate(intervals, empty, add)
 
 
+def complement_intervals(intervals: Column, knob: Knob) -> Column:
+    """The part of the knob's range outside disjoint sorted intervals."""
+    at = lambda x: F.lit(float(x))
+    lows = F.concat(F.array(at(knob.lo)), F.transform(intervals, lambda i: i["hi"]))
+    highs = F.concat(F.transform(intervals, lambda i: i["lo"]), F.array(at(knob.hi)))
+    return F.filter(F.zip_with(lows, highs, lambda a, b: F.struct(a.alias("lo"), b.alias("hi"))), lambda i: i["lo"] < i["hi"])
+
+
+def intersect_intervals(a: Column, b: Column) -> Column:
+    """The common part of two regions of disjoint sorted intervals."""
+    pairs = F.flatten(F.transform(a, lambda x: F.transform(b, lambda y: F.struct(F.greatest(x["lo"], y["lo"]).alias("lo"), F.least(x["hi"], y["hi"]).alias("hi")))))
+    return F.array_sort(F.filter(pairs, lambda i: i["lo"] < i["hi"]))
+
+
+def minus_intervals(a: Column, b: Column, knob: Knob) -> Column:
+    return intersect_intervals(a, complement_intervals(b, knob))
+
+
+def measure_intervals(intervals: Column, knob: Knob) -> Column:
+    return F.aggregate(intervals, F.lit(0.0), lambda s, i: s + knob.mass(i["lo"], i["hi"]))
+
+
 def clause_mass(clause: Column, knobs: Sequence[Knob]) -> Column:
     out = F.lit(1.0)
     for i, k in enumerate(knobs):
@@ -119,10 +143,35 @@ def clause_mass(clause: Column, knobs: Sequence[Knob]) -> Column:
     return out
 
 
+def union_mass(boxes: list[list[tuple[float, float]]], knobs: Sequence[Knob], most_cells: int = 8_000_000) -> float:
+    """Mass of a union of boxes: corners as signed counts on the grid of their ends, running sums, mass of the cells covered.
+
+    Grids of more than ``most_cells`` cells are taken strip by strip along the first axis.
+    """
+    axes = [np.unique([e for b in boxes for e in b[i]]) for i in range(len(knobs))]
+    mass = [np.diff([k.mass_of(k.lo, e) for e in a.tolist()]) for k, a in zip(knobs, axes, strict=True)]
+    if len(knobs) > 1 and math.prod(len(a) for a in axes) > most_cells:
+        first = [(b[0], b[1:]) for b in boxes]
+        strips = zip(axes[0][:-1].tolist(), axes[0][1:].tolist(), mass[0].tolist(), strict=True)
+        return sum(m * union_mass(own, knobs[1:], most_cells) for lo, hi, m in strips if m and (own := [rest for (a, b), rest in first if a <= lo and hi <= b]))
+    count = np.zeros([len(a) for a in axes], np.int32)
+    place = [np.searchsorted(axes[i], [b[i] for b in boxes]) for i in range(len(knobs))]
+    for corner in itertools.product((0, 1), repeat=len(knobs)):
+        np.add.at(count, tuple(p[:, c] for p, c in zip(place, corner, strict=True)), (-1) ** sum(corner))
+    for i in range(len(knobs)):
+        np.cumsum(count, axis=i, out=count)
+    covered = (count > 0)[tuple(slice(0, -1) for _ in knobs)].astype(float)
+    for m in reversed(mass):
+        covered = covered @ m
+    return float(covered)
+
+
 def formula_probability(clauses: list, knobs: Sequence[Knob], pick_prob: dict[tuple[int, int], float]) -> float:
     """Exact probability of any support: cells of the knob space, and in each the picks by expansion on one variable at a time."""
     if not clauses:
         return 0.0
+    if not any(c["picks"] is not None and len(c["picks"]) for c in clauses):
+        return union_mass([[(b["lo"], b["hi"]) for b in c["box"]] for c in clauses], knobs)
     axes = [sorted({e for c in clauses for e in (c["box"][i]["lo"], c["box"][i]["hi"])}) for i in range(len(knobs))]
 
     def any_of(terms: list[frozenset]) -> float:

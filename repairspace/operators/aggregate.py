@@ -7,12 +7,15 @@ at the nodes, and each cell merges the states of its ancestors; for any mergeabl
 
 from __future__ import annotations
 
+import itertools
+import math
 from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.scratch import Scratch
 from ..relation import RepairTable, UnsupportedForPicks
 from .ordered import running, with_next
 
@@ -21,7 +24,11 @@ MAX_CELLS = 4_000_000
 
 @dataclass(frozen=True)
 class StateAlgebra:
-    """Partial states: a column per component (from the expression), how components merge, and the final value."""
+    """Partial states: a column per component (from the expression), how components merge, and the final value.
+
+    Users give their own: any merge that is associative and commutative works with dyadic nodes and cells; a sum whose
+    states can be taken back may say ``invertible`` and is swept.
+    """
 
     init: dict[str, Callable[[Column], Column]]
     merge: dict[str, Callable[[str], Column]]
@@ -47,6 +54,10 @@ ALGEBRAS = {
     ),
     "min": StateAlgebra({"m": lambda x: x}, {"m": F.min}, lambda s: s["m"]),
     "max": StateAlgebra({"m": lambda x: x}, {"m": F.max}, lambda s: s["m"]),
+    # exact: states are sets of values; for attributes with few values
+    "count_distinct": StateAlgebra(
+        {"d": lambda x: F.when(x.isNotNull(), F.array(x))}, {"d": lambda c: F.array_distinct(F.flatten(F.collect_list(c)))}, lambda s: F.coalesce(F.size(s["d"]), F.lit(0)).cast("bigint"),
+    ),
 }
 
 
@@ -172,29 +183,44 @@ def inside(t: RepairTable, support: str = "support") -> Column:
     return F.exists(support, covers)
 
 
+def corner_events(t: RepairTable, states: dict[str, Column]) -> DataFrame:
+    """Signed states at the corners of the rows' only boxes: a box adds at its lower corner and takes back beyond its ends."""
+    corners = list(itertools.product(*[(("lo", 1), ("hi", -1))] * len(t.knobs)))
+    rows = t.df.select(F.get("support", F.lit(0))["box"].alias("b__"), *[s.alias(c) for c, s in states.items()])
+    each = [F.struct(*[F.get("b__", F.lit(i))[e].alias(f"c{i}_lo") for i, (e, _) in enumerate(own)], *[(F.col(c) * math.prod(s for _, s in own)).alias(c) for c in states]) for own in corners]
+    keys = [f"c{i}_lo" for i in range(len(t.knobs))]
+    return rows.select(F.explode(F.array(*each)).alias("e")).select("e.*").groupBy(*keys).agg(*[F.sum(c).alias(c) for c in states])
+
+
+def prefix_sums(cells: DataFrame, events: DataFrame, sums: list[str]) -> DataFrame:
+    """Cells with the sums of all events at or below their lower corner: one window for each axis, partitioned by the others."""
+    keys = [c for c in cells.columns if c.endswith("_lo")]
+    out = cells.join(events, keys, "left")
+    for k in keys:
+        others = [F.col(c) for c in keys if c != k] or [F.lit(0)]
+        w = Window.partitionBy(*others).orderBy(k).rowsBetween(Window.unboundedPreceding, 0)
+        out = out.select(*cells.columns, *[F.coalesce(F.sum(c).over(w), F.lit(0)).alias(c) for c in sums])
+    return out
+
+
 def grid_distribution(t: RepairTable, a: StateAlgebra, expr: Column | None, scale: int) -> DataFrame:
     """Aggregates over results with several knobs, by cells; the number of cells is checked before anything is joined.
 
-    With two knobs and an invertible state each box is a signed corner event and cells are prefix sums over both axes.
+    With an invertible state and one box for each row, the corners of boxes are signed events and cells their running sums
+    along one axis after the other.
     """
     if t.has_picks:
         raise UnsupportedForPicks("use expected_agg or sample_distribution")
+    x = F.lit(1).cast("bigint") if expr is None else expr
+    # written: axes, corners and the number of boxes are all read from it, and the query behind it runs once
+    t = t.restricted(Scratch(t.df.sparkSession, "grid").write(t.df.select("support", x.alias("x")), "rows"))
+    x = F.col("x")
     cells = grid_cells(t)
     keys = [f"c{i}_{e}" for i in range(len(t.knobs)) for e in ("lo", "hi")]
-    x = F.lit(1).cast("bigint") if expr is None else expr
     single = t.df.select(F.max(F.size("support"))).first()[0] or 0
-    if len(t.knobs) == 2 and a.invertible and single <= 1:
-        box = t.df.select(x.alias("x"), F.get("support", F.lit(0))["box"].alias("b"))
-        corners = [(i, j, s) for i, si in (("lo", 1), ("hi", -1)) for j, sj in (("lo", 1), ("hi", -1)) for s in (si * sj,)]
-        events = box.select(F.explode(F.array(*[F.struct(F.get("b", F.lit(0))[i].alias("u"), F.get("b", F.lit(1))[j].alias("v"), *[(f(F.col("x")) * s).alias(c) for c, f in a.init.items()]) for i, j, s in corners])).alias("e")).select("e.*")
-        events = events.groupBy("u", "v").agg(*[F.sum(c).alias(c) for c in a.init])
-        us = cells.select(F.col("c0_lo").alias("t0")).distinct()
-        # along the second axis for each strip of the first, then over the strips
-        strip = us.join(events, F.col("u") <= F.col("t0")).groupBy("t0", "v").agg(*[F.sum(c).alias(c) for c in a.init])
-        full = cells.select(F.col("c0_lo").alias("t0"), F.col("c1_lo").alias("v")).join(strip, ["t0", "v"], "left")
-        w = Window.partitionBy("t0").orderBy("v").rowsBetween(Window.unboundedPreceding, 0)
-        summed = full.select("t0", "v", *[F.coalesce(F.sum(c).over(w), F.lit(0)).alias(c) for c in a.init])
-        states = cells.join(summed, (F.col("c0_lo") == F.col("t0")) & (F.col("c1_lo") == F.col("v")))
+    if a.invertible and single <= 1:
+        events = corner_events(t, {c: f(x) for c, f in a.init.items()})
+        states = prefix_sums(cells, events, list(a.init))
     else:
         rows = t.df.select("support", *[f(x).alias(c) for c, f in a.init.items()])
         states = _states(cells.join(rows, inside(t), "left"), a, [*keys, "mass"])
@@ -204,12 +230,29 @@ def grid_distribution(t: RepairTable, a: StateAlgebra, expr: Column | None, scal
     return out.groupBy("value").agg(F.sum("mass").alias("prob"))
 
 
+def cumulative(pdf: DataFrame) -> DataFrame:
+    """(value, prob, upto) of a (value, prob) distribution, ordered through buckets of its values."""
+    rows = pdf.where("value is not null").select(F.col("value").cast("double").alias("value"), "prob")
+    ends = rows.agg(F.min("value").alias("lo"), F.max("value").alias("hi")).first()
+    lo, hi = (0.0, 1.0) if ends["lo"] is None else (ends["lo"], ends["hi"] + 1.0)
+    return running(rows.withColumn("upto", F.col("prob")), "value", ["upto"], lo, hi).drop("rank__")
+
+
+def quantiles(pdf: DataFrame, shares: list[float]) -> DataFrame:
+    """(share, value): the least value whose cumulative probability reaches each share."""
+    rows = cumulative(pdf)
+    asked = F.explode(F.array(*[F.lit(float(s)) for s in shares])).alias("share")
+    return rows.select("value", "upto", asked).where(F.col("upto") >= F.col("share") - 1e-12).groupBy("share").agg(F.min("value").alias("value"))
+
+
+def tail_probability(pdf: DataFrame, least: float) -> DataFrame:
+    """(prob) that the aggregate is ``least`` or more."""
+    return pdf.agg(F.coalesce(F.sum(F.when(F.col("value") >= least, F.col("prob"))), F.lit(0.0)).alias("prob"))
+
+
 def distribution_summary(pdf: DataFrame, level: float = 0.95) -> DataFrame:
     """min, max, mean, variance and the central interval of ``level`` of a (value, prob) distribution."""
-    rows = pdf.where("value is not null").withColumn("value", F.col("value").cast("double"))
-    # one row per distinct value; the cumulative sum runs over that small table
-    w = Window.orderBy("value").rowsBetween(Window.unboundedPreceding, 0)
-    rows = rows.withColumn("upto", F.sum("prob").over(w))
+    rows = cumulative(pdf)
     tail = (1 - level) / 2
     return rows.agg(
         F.min("value").alias("min"), F.max("value").alias("max"), F.sum(F.col("value") * F.col("prob")).alias("mean"),

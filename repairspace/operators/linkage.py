@@ -74,27 +74,177 @@ def _table(schema: T.StructType, columns: dict[str, list]) -> pa.Table:
     return pa.table({f.name: pa.array(columns[f.name], _arrow_type(f.dataType)) for f in schema.fields})
 
 
-def build_line_linkage(df: DataFrame, *, id_col: str, value: str, knob: Knob, block: Sequence[str] = (), merge: dict[str, str] | None = None, name: str = "r") -> RepairTable:
+def nearest_greater(gaps: list[float]) -> tuple[np.ndarray, np.ndarray]:
+    """For each gap the place of the last greater one before it and of the first greater one after it (-1 and n: none)."""
+    n = len(gaps)
+    before, after = [-1] * n, [n] * n
+    stack: list[int] = []
+    for i, g in enumerate(gaps):
+        while stack and gaps[stack[-1]] < g:
+            after[stack.pop()] = i
+        if stack:
+            # equal gaps share their greater neighbours
+            before[i] = before[stack[-1]] if gaps[stack[-1]] == g else stack[-1]
+        stack.append(i)
+    for i in reversed(stack):
+        j = after[i]
+        while j < n and gaps[j] == gaps[i]:
+            j = after[j]
+        after[i] = j
+    for i in range(n - 1, -1, -1):
+        if after[i] < n and gaps[after[i]] == gaps[i]:
+            after[i] = after[after[i]]
+    return np.array(before, np.int64), np.array(after, np.int64)
+
+
+def line_nodes(values: np.ndarray, comp: np.ndarray, lo: float, hi: float) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(left, right, birth, death) of the clusters of sorted values, component by component; places count over all rows."""
+    n = len(values)
+    gaps = np.full(n + 1, np.inf)
+    gaps[1:n] = np.where(comp[1:] == comp[:-1], (values[1:] - values[:-1]).astype(float), np.inf)
+    inner = gaps[1:n].tolist()
+    before, after = nearest_greater(inner)
+    own = np.flatnonzero(gaps[1:n] < hi)
+    # gaps of one height make one node
+    _, first = np.unique((before[own] + 1) * (n + 1) + after[own], return_index=True)
+    own = own[first]
+    left, right = np.r_[np.arange(n), before[own] + 1], np.r_[np.arange(n), after[own]]
+    birth = np.maximum(np.r_[np.full(n, -np.inf), gaps[1:n][own]], lo)
+    death = np.minimum(np.minimum(gaps[left], gaps[right + 1]), hi)
+    lives = birth < death
+    return left[lives], right[lives], birth[lives], death[lives]
+
+
+def range_minima(codes: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """The least code in each range of places; one doubling level is held at a time."""
+    out, level, width = np.empty(len(left), codes.dtype), codes, 1
+    length = right - left + 1
+    while True:
+        own = np.flatnonzero((length >= width) & (length < 2 * width))
+        out[own] = np.minimum(level[left[own]], level[right[own] - width + 1])
+        if not (length >= 2 * width).any():
+            return out
+        level = np.minimum(level[:-width], level[width:])
+        width *= 2
+
+
+def _merged_ranges(values: list, ids: np.ndarray, policy: str, left: np.ndarray, right: np.ndarray) -> list:
+    """A merge policy over ranges of rows: by running sums or range minima, or else member by member."""
+    if policy == "count":
+        return (right - left + 1).tolist()
+    known = np.array([v is not None for v in values])
+    numeric = all(isinstance(v, (int, float)) for v in values if v is not None)
+    if policy in ("avg", "sum") and numeric:
+        whole = all(isinstance(v, int) for v in values if v is not None)
+        upto = np.r_[0, np.cumsum(np.array([0 if v is None else v for v in values], np.int64 if whole else np.longdouble))]
+        count = np.r_[0, np.cumsum(known)]
+        n, total = count[right + 1] - count[left], upto[right + 1] - upto[left]
+        out = [None if k == 0 else t / k if policy == "avg" else t for k, t in zip(n.tolist(), total.tolist(), strict=True)]
+        return out if whole and policy == "sum" else [None if x is None else float(x) for x in out]
+    if policy.startswith("first_by"):
+        place = np.argsort(ids, kind="stable")
+        rank = np.empty(len(ids), np.int64)
+        rank[place] = np.arange(len(ids))
+        return [values[i] for i in place[range_minima(rank, left, right)].tolist()]
+    if policy in ("min", "max", "latest", "longest"):
+        distinct = sorted({v for v in values if v is not None}, key=(lambda v: (-len(v), v)) if policy == "longest" else None, reverse=policy in ("max", "latest"))
+        at = {v: i for i, v in enumerate(distinct)}
+        codes = np.array([len(distinct) if v is None else at[v] for v in values], np.int64)
+        return [distinct[c] if c < len(distinct) else None for c in range_minima(codes, left, right).tolist()]
+    own = ids.tolist()
+    return [merged(values[a : b + 1], policy, own[a : b + 1]) for a, b in zip(left.tolist(), right.tolist(), strict=True)]
+
+
+#: Rows that are clustered at once (whole components), and members or nodes in one output batch.
+CLUSTER_ROWS, OUTPUT_ROWS = 65_536, 262_144
+
+
+def _line_rows(schema: T.StructType, id_col: str, value: str, block: Sequence[str], merge: dict[str, str], lo: float, hi: float, members: bool):
+    kinds = pa.schema([(f.name, _arrow_type(f.dataType)) for f in schema.fields])
+
+    def clustered(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        ids, comp = table.column(id_col).to_numpy(), table.column("comp_id").to_numpy()
+        left, right, birth, death = line_nodes(table.column(value).to_numpy(), comp, lo, hi)
+        start = np.flatnonzero(np.r_[True, comp[1:] != comp[:-1]])
+        base = start[np.searchsorted(start, left, side="right") - 1]
+        rows = {c: table.column(c).to_pylist() for c in merge}
+        columns = {b: table.column(b).take(pa.array(left)).combine_chunks() for b in block}
+        columns |= {"comp_id": pa.array(comp[left]), "left": pa.array(left - base), "right": pa.array(right - base), "size": pa.array(right - left + 1), "p_lo": pa.array(birth), "p_hi": pa.array(death)}
+        columns["min_id"] = pa.array(range_minima(ids, left, right) if len(left) else ids[:0])
+        columns |= {a: pa.array(_merged_ranges(rows[a], ids, p, left, right), kinds.field(a).type) for a, p in merge.items()}
+        size = right - left + 1
+        cuts = [0]
+        if members:
+            upto = np.cumsum(size)
+            while cuts[-1] < len(left):  # parts of bounded memory, of one node at least
+                done = upto[cuts[-1] - 1] if cuts[-1] else 0
+                cuts.append(max(cuts[-1] + 1, int(np.searchsorted(upto, done + OUTPUT_ROWS, side="right"))))
+        else:
+            cuts += [*range(OUTPUT_ROWS, len(left), OUTPUT_ROWS), len(left)]
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            part = dict(columns)
+            if members:
+                offset = np.r_[0, np.cumsum(size[a:b])]
+                node = np.repeat(np.arange(b - a), size[a:b])
+                flat = ids[np.arange(offset[-1]) - offset[node] + left[a:b][node]]
+                flat = flat[np.lexsort((flat, node))]
+                part["members"] = pa.ListArray.from_arrays(pa.array(offset.astype(np.int32)), pa.array(flat, pa.int64()))
+            arrays = []
+            for f in kinds:
+                x = part[f.name]
+                x = x if f.name == "members" else x.slice(a, b - a)
+                arrays.append((x.combine_chunks() if isinstance(x, pa.ChunkedArray) else x).cast(f.type))
+            yield pa.RecordBatch.from_arrays(arrays, schema=kinds)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        count = 0
+        for batch in batches:
+            held.append(batch)
+            count += batch.num_rows
+            if count >= CLUSTER_ROWS:
+                table = pa.Table.from_batches(held)
+                comp = table.column("comp_id").to_numpy()
+                border = np.flatnonzero(comp[1:] != comp[:-1])
+                if len(border):
+                    cut = int(border[-1]) + 1
+                    yield from clustered(table.slice(0, cut))
+                    held, count = table.slice(cut).combine_chunks().to_batches(), table.num_rows - cut
+        if count:
+            yield from clustered(pa.Table.from_batches(held))
+
+    return rows
+
+
+def line_rows(df: DataFrame, id_col: str, value: str, block: Sequence[str], columns: Sequence[str], hi: float) -> DataFrame:
+    """The rows that take part, with their component."""
+    rows = df.where(F.col(id_col).isNotNull() & F.col(value).isNotNull())
+    rows = rows.select(F.col(id_col).cast("long").alias(id_col), *[F.col(c) for c in dict.fromkeys([value, *block, *columns]) if c != id_col])
+    return island_labels(rows, block, value, hi)
+
+
+def line_leaves(df: DataFrame, *, id_col: str, value: str, knob: Knob, block: Sequence[str] = ()) -> DataFrame:
+    """(rec_id, comp_id, pos): the places of the records on the line of their component, to which left and right refer."""
+    rows = line_rows(df, id_col, value, block, (), float(knob.hi))
+    at = F.row_number().over(Window.partitionBy("comp_id").orderBy(value, id_col)) - 1
+    return rows.select(F.col(id_col).alias("rec_id"), "comp_id", at.cast("long").alias("pos"))
+
+
+def build_line_linkage(df: DataFrame, *, id_col: str, value: str, knob: Knob, block: Sequence[str] = (), merge: dict[str, str] | None = None, name: str = "r", members: bool = True) -> RepairTable:
     """Single linkage of one numeric attribute inside blocks.
 
-    Sorted values are cut at gaps of the knob's top; each component is one task's work. Rows with a null value or id take no part.
+    Sorted values are cut at gaps of the knob's top; a task clusters many components at once, and a component is never
+    divided. Clusters are ranges of places (``left``, ``right``) on the line of their component; without ``members`` nothing
+    grows with the sizes of clusters, and ``line_leaves`` has the places. Attributes are merged by running sums and range minima
+    (avg, sum, min, max, longest, latest, first_by, count); other policies visit the members. Rows with a null value or id take no part.
     """
     merge = merge or {}
-    rows = df.where(F.col(id_col).isNotNull() & F.col(value).isNotNull())
     schema = _schema(df, block, merge)
-    lo, hi = float(knob.lo), float(knob.hi)
-
-    def component(table: pa.Table) -> pa.Table:
-        c = {n: table.column(n).to_pylist() for n in table.column_names}
-        place = sorted(range(table.num_rows), key=lambda i: (c[value][i], c[id_col][i]))
-        rows = {n: [v[i] for i in place] for n, v in c.items()}
-        line = rows[value]
-        merges = [(float(b - a), i, i + 1) for i, (a, b) in enumerate(zip(line, line[1:], strict=False))]
-        order, nodes = merge_tree(len(line), merges, lo, hi)
-        return _table(schema, _emit(schema, {b: rows[b][0] for b in block}, rows["comp_id"][0], rows[id_col], rows, merge, order, nodes))
-
-    labelled = island_labels(rows.select(*dict.fromkeys([id_col, value, *block, *merge])), block, value, hi)
-    out = labelled.groupBy("comp_id").applyInArrow(component, schema)
+    if not members:
+        schema = T.StructType([f for f in schema.fields if f.name != "members"])
+    labelled = line_rows(df, id_col, value, block, list(merge), float(knob.hi))
+    placed = labelled.repartition("comp_id").sortWithinPartitions("comp_id", value, id_col)
+    out = placed.mapInArrow(_line_rows(schema, id_col, value, block, merge, float(knob.lo), float(knob.hi), members), schema)
     return RepairTable(out.withColumn("ent_id", F.xxhash64("comp_id", "left", "right")), [knob], [*block, *merge], name=name)
 
 
@@ -129,13 +279,18 @@ def spanning_forest(edges: DataFrame, rounds: Sequence[int] = ()) -> DataFrame:
     return out
 
 
-def build_linkage(df: DataFrame, edges: DataFrame, *, id_col: str, knob: Knob, linkage: str = "single", merge: dict[str, str] | None = None, missing: float = float("inf"), vector: str | None = None, reps: int = 4, shrink: float = 0.3, name: str = "r", sparsify: bool = True) -> RepairTable:
+def build_linkage(df: DataFrame, edges: DataFrame, *, id_col: str, knob: Knob, linkage: str = "single", merge: dict[str, str] | None = None, missing: float | None = None, measure: Callable[[DataFrame], DataFrame] | None = None, vector: str | None = None, reps: int = 4, shrink: float = 0.3, name: str = "r", sparsify: bool = True) -> RepairTable:
     """Repair table from edges (a, b, dist) below the knob's top.
 
     ``linkage``: single, complete, average, shrunk_reps (on ``vector``) or cut (edges weigh 1 - dist / top). Components of the
-    graph are cut lines for all of them; each is one task's work. Pairs without an edge have the distance ``missing``.
+    graph are cut lines for all of them; each is one task's work. ``measure`` gives (a, b, dist) for pairs (a, b); average
+    linkage needs it for the pairs of a component without an edge, or an explicit ``missing`` for them all. Complete linkage
+    does not: such a pair keeps two clusters apart over the whole range.
     """
     merge = merge or {}
+    if linkage == "average" and measure is None and missing is None:
+        raise ValueError("average linkage needs the distances of all pairs of a component")
+    missing = float("inf") if missing is None else missing
     scratch = Scratch(df.sparkSession, "linkage")
     lo, hi = float(knob.lo), float(knob.hi)
     links = edges.where(F.col("dist") < hi)
@@ -148,6 +303,11 @@ def build_linkage(df: DataFrame, edges: DataFrame, *, id_col: str, knob: Knob, l
     rows = rows.withColumn("comp_id", F.coalesce("root", F.col(id_col).cast("long"))).drop("own__", "root")
     schema = _schema(df, (), merge)
     pairs = links.join(roots.withColumnsRenamed({"node": "a", "root": "comp_id"}), "a").select("comp_id", "a", "b", "dist")
+    if linkage == "average" and measure is not None:
+        ends = roots.select(F.col("root").alias("comp_id"), F.col("node").alias("a")).join(roots.select(F.col("root").alias("comp_id"), F.col("node").alias("b")), "comp_id").where("a < b")
+        own = links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "dist").distinct()
+        rest = measure(ends.select("a", "b").join(own, ["a", "b"], "left_anti")).select("a", "b", F.col("dist").cast("double").alias("dist"))
+        pairs = ends.join(scratch.write(own.unionByName(rest), "distances"), ["a", "b"]).select("comp_id", "a", "b", "dist")
 
     def component(left: pa.Table, right: pa.Table) -> pa.Table:
         c = {n: left.column(n).to_pylist() for n in left.column_names}
@@ -184,6 +344,13 @@ def dedup_line_once(df: DataFrame, *, id_col: str, value: str, threshold: float,
     return island_labels(rows, block, value, float(np.nextafter(threshold, np.inf))).select(id_col, F.col("comp_id").alias("cluster_id"))
 
 
+def dedup_once_linkage(df: DataFrame, edges: DataFrame, *, id_col: str, threshold: float, linkage: str, measure: Callable[[DataFrame], DataFrame] | None = None, missing: float | None = None) -> DataFrame:
+    """Baseline: complete or average linkage at one threshold, as (members, size)."""
+    once = Knob("once", 0, float(np.nextafter(threshold, np.inf)))
+    t = build_linkage(df, edges, id_col=id_col, knob=once, linkage=linkage, measure=measure, missing=missing)
+    return t.df.where(F.col("p_hi") >= once.hi).select("members", "size")
+
+
 def dedup_once(df: DataFrame, edges: DataFrame, *, id_col: str, threshold: float) -> DataFrame:
     """Baseline: components of the edges up to the threshold, as (id, cluster_id)."""
     scratch = Scratch(df.sparkSession, "once")

@@ -56,7 +56,7 @@ def build_uncertain_merge(table: RepairTable, records: DataFrame, id_col: str, a
     w = Window.partitionBy("ent_id").orderBy("i")
     each = each.select("ent_id", attr, "pick_prob", F.row_number().over(w).alias("pick_outcome"), (F.sum("pick_prob").over(w) - F.col("pick_prob")).alias("pick_from"), F.count("*").over(Window.partitionBy("ent_id")).alias("n"))
     rows = table.df.drop(attr).join(each, "ent_id").withColumn("pick_var", F.when(F.col("n") > 1, F.col("ent_id"))).drop("n")
-    return replace(table, df=rows, attrs=[*(a for a in table.attrs if a != attr), attr], pick_prob={(0, 0): 1.0})
+    return replace(table, df=rows, attrs=[*(a for a in table.attrs if a != attr), attr], uncertain=True)
 
 
 def members_as_outcomes(table: RepairTable, records: DataFrame, id_col: str, attr: str) -> RepairTable:
@@ -66,7 +66,7 @@ def members_as_outcomes(table: RepairTable, records: DataFrame, id_col: str, att
     w, whole = Window.partitionBy("ent_id").orderBy(attr), Window.partitionBy("ent_id")
     each = each.withColumn("pick_prob", F.col("k") / F.sum("k").over(whole)).withColumn("pick_outcome", F.row_number().over(w)).withColumn("pick_from", F.sum("pick_prob").over(w) - F.col("pick_prob"))
     each = each.withColumn("pick_var", F.when(F.count("*").over(whole) > 1, F.col("ent_id"))).drop("k")
-    return replace(table, df=table.df.drop(attr).join(each, "ent_id"), attrs=[*(a for a in table.attrs if a != attr), attr], pick_prob={(0, 0): 1.0})
+    return replace(table, df=table.df.drop(attr).join(each, "ent_id"), attrs=[*(a for a in table.attrs if a != attr), attr], uncertain=True)
 
 
 def pick_probs(table: RepairTable) -> DataFrame:

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..knob import Knob
+from ..plans.scratch import Scratch
 from ..relation import RepairTable
+from .ordered import running
 
 GROWTH = {"max": F.max, "avg": F.avg, "sum": F.sum}
 
@@ -29,6 +31,52 @@ def knn(edges: DataFrame, k: int) -> DataFrame:
     return both_ways(edges).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("id", F.col("rank").cast("int").alias("rank"), "nbr", "dist")
 
 
+def _limits(rows: DataFrame, col: str) -> tuple[float, float]:
+    ends = rows.agg(F.min(col).alias("lo"), F.max(col).alias("hi")).first()
+    return (0.0, 1.0) if ends["lo"] is None else (float(ends["lo"]), float(ends["hi"]) + 1.0)
+
+
+def _salted_best(rows: DataFrame, keys: list[str], order: list[str], k: int, salt: Column, salts: int = 16) -> DataFrame:
+    """The first k rows of each group, by way of parts of it."""
+    out = rows.withColumn("salt__", F.pmod(salt, F.lit(salts)))
+    for own in ([*keys, "salt__"], keys):
+        out = out.withColumn("rank", F.row_number().over(Window.partitionBy(*own).orderBy(*order))).where(F.col("rank") <= k)
+    return out.drop("salt__")
+
+
+def line_knn(df: DataFrame, id_col: str, value: str, k: int) -> DataFrame:
+    """(id, rank, nbr, dist) of the k nearest on a line, ties to the smaller id; exact, whatever the density.
+
+    The neighbours of a record are among the k + 1 smallest ids of each of the k distinct values on both sides and of its own
+    value. Distinct values meet by their ranks; each value keeps its k + 1 best candidates before records are joined to it.
+    """
+    rows = df.where(F.col(value).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(value).alias("v"))
+    first = _salted_best(rows, ["v"], ["id"], k + 1, F.xxhash64("id")).select("v", "id")
+    lo, hi = _limits(rows, "v")
+    ranked = running(rows.select("v").distinct().withColumn("one", F.lit(1)), "v", ["one"], lo, hi).select("v", F.col("rank__").alias("at"))
+    near = ranked.select("v", F.explode(F.sequence(F.col("at") - k, F.col("at") + k)).alias("at")).join(ranked.withColumnRenamed("v", "w"), "at").select("v", "w")
+    found = near.join(first.select(F.col("v").alias("w"), F.col("id").alias("nbr")), "w").select("v", "nbr", F.abs(F.col("v") - F.col("w")).alias("dist"))
+    best = found.withColumn("rank", F.row_number().over(Window.partitionBy("v").orderBy("dist", "nbr"))).where(F.col("rank") <= k + 1).drop("rank")
+    met = rows.join(best, "v").where("id <> nbr")
+    met = met.withColumn("rank", F.row_number().over(Window.partitionBy("id").orderBy("dist", "nbr"))).where(F.col("rank") <= k)
+    return met.select("id", F.col("rank").cast("int").alias("rank"), "nbr", "dist")
+
+
+def line_growth(df: DataFrame, id_col: str, value: str, lists: DataFrame, radius_factor: float = 2.0) -> DataFrame:
+    """(id, growth): others nearer than ``radius_factor`` times the nearest, as a difference of two counts along the line."""
+    rows = df.where(F.col(value).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(value).cast("double").alias("v"))
+    reach = rows.join(lists.where("rank = 1").select("id", (F.col("dist") * radius_factor).cast("double").alias("reach")), "id")
+    # at one point: what ends below it is asked before its records are counted, what begins above it after them
+    points = rows.groupBy(F.col("v").alias("t")).agg(F.count("*").alias("n")).select("t", F.lit(1).alias("kind"), "n", F.lit(None).cast(dict(rows.dtypes)["id"]).alias("id"))
+    asked = reach.select("id", F.explode(F.array(F.struct((F.col("v") - F.col("reach")).alias("t"), F.lit(2).alias("kind")), F.struct((F.col("v") + F.col("reach")).alias("t"), F.lit(0).alias("kind")))).alias("e"))
+    events = points.unionByName(asked.select("e.t", "e.kind", F.lit(0).cast("bigint").alias("n"), "id"))
+    lo, hi = _limits(rows, "v")
+    upto = running(events, "t", ["n"], lo, hi, then=("kind",)).where("kind <> 1")
+    counts = upto.groupBy("id").agg(F.sum(F.when(F.col("kind") == 0, F.col("n")).otherwise(-F.col("n"))).alias("inside"))
+    # a record that has a copy is nearer than nothing
+    return counts.select("id", F.greatest(F.col("inside") - 1, F.lit(0)).cast("bigint").alias("growth"))
+
+
 def neighbourhood_growth(edges: DataFrame, radius_factor: float = 2.0) -> DataFrame:
     """(id, growth): other records nearer than ``radius_factor`` times the nearest one."""
     each = both_ways(edges)
@@ -55,14 +103,16 @@ def set_growth(sets: DataFrame, growth: DataFrame, how: str = "max") -> DataFram
     return rows.groupBy("size", "members").agg(GROWTH[how]("growth").cast("double").alias("growth"))
 
 
-def build_nn(df: DataFrame, edges: DataFrame, *, id_col: str, knob: Knob, max_size: int, growth_agg: str = "max", radius_factor: float = 2.0, merge: dict[str, str] | None = None, name: str = "r", growth: DataFrame | None = None) -> RepairTable:
-    """Repair table over a growth knob (closed on the right, as a set needs a growth strictly below the threshold).
+def build_nn(df: DataFrame, edges: DataFrame | None = None, *, id_col: str, knob: Knob, max_size: int, growth_agg: str = "max", radius_factor: float = 2.0, merge: dict[str, str] | None = None, name: str = "r", lists: DataFrame | None = None, growth: DataFrame | None = None) -> RepairTable:
+    """Neighbours come from ``edges``, or as ``lists`` (id, rank, nbr, dist) and ``growth`` (id, growth). Repair table over a growth knob (closed on the right, as a set needs a growth strictly below the threshold).
 
     A set lives from its growth to the least growth of a set around it, which for equal growths keeps the larger one.
     """
     merge = merge or {}
     growth = neighbourhood_growth(edges, radius_factor) if growth is None else growth
-    sets = set_growth(compact_sets(knn(edges, max_size), max_size), growth, growth_agg)
+    sets = set_growth(compact_sets(knn(edges, max_size) if lists is None else lists, max_size), growth, growth_agg)
+    # read three times below; without the write neighbours are searched again each time
+    sets = Scratch(df.sparkSession, "sets").write(sets, "sets")
     single = df.select(F.lit(1).alias("size"), F.array(F.col(id_col).cast("long")).alias("members"), F.lit(0.0).alias("growth"))
     every = single.unionByName(sets.select(F.col("size").cast("int").alias("size"), "members", "growth"))
     # compact sets are nested, so the sets around one are the larger ones with its first member
@@ -80,9 +130,10 @@ def build_nn(df: DataFrame, edges: DataFrame, *, id_col: str, knob: Knob, max_si
     return RepairTable(lived, [knob], list(merge), name=name)
 
 
-def dedup_nn_once(df: DataFrame, edges: DataFrame, *, id_col: str, threshold: float, max_size: int, growth_agg: str = "max") -> DataFrame:
+def dedup_nn_once(df: DataFrame, edges: DataFrame | None = None, *, id_col: str, threshold: float, max_size: int, growth_agg: str = "max", lists: DataFrame | None = None, growth: DataFrame | None = None) -> DataFrame:
     """Baseline: the largest compact sets with a growth below the threshold, as (members, size); singletons fill up."""
-    sets = set_growth(compact_sets(knn(edges, max_size), max_size), neighbourhood_growth(edges), growth_agg).where(F.col("growth") < threshold)
+    sets = compact_sets(knn(edges, max_size) if lists is None else lists, max_size)
+    sets = set_growth(sets, neighbourhood_growth(edges) if growth is None else growth, growth_agg).where(F.col("growth") < threshold)
     each = sets.select("size", "members", F.explode("members").alias("id"))
     most = each.groupBy("id").agg(F.max(F.struct("size", "members")).alias("best"))
     rows = df.select(F.col(id_col).alias("id")).join(most, "id", "left")

@@ -21,13 +21,13 @@ def with_next(points: DataFrame, col: str, lo: float, hi: float, name: str = "ne
     return rows.withColumn(name, own).join(F.broadcast(after), "b__").withColumn(name, F.coalesce(name, "after__")).drop("b__", "after__")
 
 
-def running(events: DataFrame, col: str, sums: list[str], lo: float, hi: float) -> DataFrame:
-    """Running sums up to and with each distinct point, and its rank from 0 as ``rank__``."""
+def running(events: DataFrame, col: str, sums: list[str], lo: float, hi: float, then: tuple[str, ...] = ()) -> DataFrame:
+    """Running sums up to and with each point, in the order of ``col`` and ``then``, and its rank from 0 as ``rank__``."""
     rows = events.withColumn("b__", _bucket(F.col(col), lo, hi))
     totals = rows.groupBy("b__").agg(F.count("*").alias("n__"), *[F.sum(c).alias(f"t_{c}") for c in sums])
     before = Window.orderBy("b__").rowsBetween(Window.unboundedPreceding, -1)
     totals = totals.select("b__", F.coalesce(F.sum("n__").over(before), F.lit(0)).alias("n__"), *[F.coalesce(F.sum(f"t_{c}").over(before), F.lit(0)).alias(f"t_{c}") for c in sums])
-    w = Window.partitionBy("b__").orderBy(col)
+    w = Window.partitionBy("b__").orderBy(col, *then)
     upto = w.rowsBetween(Window.unboundedPreceding, 0)
     rows = rows.select("*", *[F.sum(c).over(upto).alias(f"r_{c}") for c in sums], F.row_number().over(w).alias("k__")).join(F.broadcast(totals), "b__")
     return rows.select(*[c for c in events.columns if c not in sums], *[(F.col(f"r_{c}") + F.col(f"t_{c}")).alias(c) for c in sums], (F.col("k__") + F.col("n__") - 1).cast("bigint").alias("rank__"))

@@ -8,8 +8,9 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.scratch import Scratch
 from ..relation import RepairTable, UnsupportedForPicks
-from .aggregate import aggregate_distribution, cells_of, grid_cells, inside
+from .aggregate import aggregate_distribution, cells_of, corner_events, grid_cells, inside, prefix_sums
 
 
 def list_repairs(t: RepairTable) -> DataFrame:
@@ -41,12 +42,22 @@ def most_probable_region(t: RepairTable) -> DataFrame:
 
 
 def most_probable_cells(t: RepairTable) -> DataFrame:
-    """Cells of the likeliest instance of a table with several knobs: cells with equal live rows are one repair."""
+    """Cells of the likeliest instance of a table with several knobs: cells with equal live rows are one repair.
+
+    Rows with one box each mark their cells by running sums of a count and two hashes over the grid; others meet all cells.
+    """
     if t.has_picks:
         raise UnsupportedForPicks("too many merge outcomes")
+    t = t.restricted(Scratch(t.df.sparkSession, "grid").write(t.df.select(*t.attrs, "lineage", "support"), "rows"))
     cells = grid_cells(t)
     keys = [f"c{i}_{e}" for i in range(len(t.knobs)) for e in ("lo", "hi")]
-    marked = signatures(t, cells, [*keys, "mass"])
+    if (t.df.select(F.max(F.size("support"))).first()[0] or 0) <= 1:
+        own = F.xxhash64(*t.attrs, F.to_json("lineage"))
+        wide = lambda h: h.cast("decimal(38,0)")
+        events = corner_events(t, {"n": F.lit(1).cast("bigint"), "s1": wide(own), "s2": wide(F.xxhash64(own, F.lit(3)))})
+        marked = prefix_sums(cells, events, ["n", "s1", "s2"])
+    else:
+        marked = signatures(t, cells, [*keys, "mass"])
     total = marked.groupBy("n", "s1", "s2").agg(F.sum("mass").alias("prob"), F.min(F.struct(*keys)).alias("first"))
     best = total.agg(F.max_by(F.struct("n", "s1", "s2", "prob"), F.struct(F.round("prob", 12), *[-F.col(f"first.{c}") for c in keys])).alias("b")).select("b.*")
     return marked.join(F.broadcast(best), ["n", "s1", "s2"]).select(*keys, "mass", "prob")
@@ -126,7 +137,9 @@ def cluster_probability(t: RepairTable, ids: Sequence[int], method: str = "scan"
 
 
 def leaves(t: RepairTable) -> DataFrame:
-    """(rec_id, comp_id, pos): the leaf positions of a hierarchical table, from its smallest clusters."""
+    """(rec_id, comp_id, pos): the leaf positions of a hierarchical table, stored or from its smallest clusters."""
+    if t.leaves is not None:
+        return t.leaves
     each = t.df.select("comp_id", "left", "members", "size", F.posexplode("members").alias("k", "rec_id"))
     w = Window.partitionBy("rec_id").orderBy("size")
     first = each.withColumn("rn", F.row_number().over(w)).where("rn = 1")
@@ -155,19 +168,19 @@ def together_share(t: RepairTable, ids: Sequence[int]) -> DataFrame:
     return own.crossJoin(total).select("repairs", (F.col("repairs") / F.col("all_repairs")).alias("share"))
 
 
-def height(t: RepairTable, ids: Sequence[int]) -> float:
-    """The knob value from which the records are together; the range's top if never."""
-    found = covering(t, ids).agg(F.min("p_lo").alias("b")).first()["b"]
-    return float(t.knob.hi) if found is None else found
-
-
-def condition(t: RepairTable, must: Sequence[tuple[int, int]] = (), cannot: Sequence[tuple[int, int]] = (), where_cell: tuple[float, float] | None = None) -> RepairTable:
-    """The space given constraints: pairs together or apart, or the knob in an interval. Supports are cut, the density rescaled."""
+def condition(t: RepairTable, must: Sequence[tuple[int, int]] = (), cannot: Sequence[tuple[int, int]] = (), where_cell: tuple[float, float] | None = None, largest: tuple[str, str, float] | None = None) -> RepairTable:
+    """The space given constraints: pairs together or apart, the knob in an interval, or (attributes of the least and greatest
+    value, bound) no cluster wider than a bound. Supports are cut, the density rescaled; one pass finds all heights."""
     lo, hi = (t.knob.lo, t.knob.hi) if where_cell is None else where_cell
-    for pair in must:
-        lo = max(lo, height(t, pair))
-    for pair in cannot:
-        hi = min(hi, height(t, pair))
+    # all heights in one pass: the least birth of a cluster that holds a pair
+    asked = [*must, *cannot]
+    if asked or largest:
+        births = [F.min(F.when(F.array_contains("members", F.lit(int(a)).cast("bigint")) & F.array_contains("members", F.lit(int(b)).cast("bigint")), F.col("p_lo"))).alias(f"h{i}") for i, (a, b) in enumerate(asked)]
+        if largest:
+            births.append(F.min(F.when(F.col(largest[1]) - F.col(largest[0]) > largest[2], F.col("p_lo"))).alias("wide"))
+        found = (t.with_members() if asked else t).df.agg(*births).first()
+        heights = [float(t.knob.hi) if found[f"h{i}"] is None else found[f"h{i}"] for i in range(len(asked))]
+        lo, hi = max([lo, *heights[: len(must)]]), min([hi, *heights[len(must) :], *([found["wide"]] if largest and found["wide"] is not None else [])])
     if not lo < hi:
         raise ValueError("no repair satisfies the constraints")
     rows = t.df.withColumn("p_lo", F.greatest("p_lo", F.lit(float(lo)))).withColumn("p_hi", F.least("p_hi", F.lit(float(hi)))).where("p_lo < p_hi")
@@ -179,12 +192,35 @@ def condition(t: RepairTable, must: Sequence[tuple[int, int]] = (), cannot: Sequ
 
 def materialize_repairs(t: RepairTable, max_rows: int = 10_000_000) -> DataFrame:
     """(repair_id, prob, ent_id, rec_id) of every repair; refused beyond ``max_rows``."""
-    cells = list_repairs(t)
-    size = t.df.join(cells, (F.col("p_lo") <= F.col("lo")) & (F.col("p_hi") >= F.col("hi"))).agg(F.sum("size")).first()[0] or 0
+    size = repair_counts(t).agg(F.sum(F.col("size") * F.col("repairs"))).first()[0] or 0
     if size > max_rows:
         raise ValueError(f"{size} rows; query the repair table instead")
-    met = cells.join(t.df.select("ent_id", "p_lo", "p_hi", "members"), (F.col("p_lo") <= F.col("lo")) & (F.col("p_hi") >= F.col("hi")))
-    return met.select("repair_id", "prob", "ent_id", F.explode("members").alias("rec_id"))
+    return worlds(t, "ent_id", "members").select("repair_id", "prob", "ent_id", F.explode("members").alias("rec_id"))
+
+
+def worlds(t: RepairTable, *columns: str) -> DataFrame:
+    """(repair_id, prob, columns): the rows of every repair of a table with one knob."""
+    from .sets import in_cells
+
+    cells = list_repairs(t).select(F.col("lo").alias("t"), F.col("hi").alias("next"), "repair_id", "prob")
+    met = in_cells(t.df.select(*columns, "p_lo", "p_hi"), cells.select("t", "next"), t.knob)
+    return met.join(cells.select("t", "repair_id", "prob"), "t").select("repair_id", "prob", *columns)
+
+
+def run_in_worlds(t: RepairTable, columns: list[str], query) -> DataFrame:
+    """The meaning of a query over a repair table, executed: ``query(rows, key)`` runs in every repair, told apart by ``key``.
+
+    Returns the query's rows with the ``prob`` of their repair. Quadratic; for checks of the other algorithms.
+    """
+    out = query(worlds(t, *columns), "repair_id")
+    return out.join(list_repairs(t).select("repair_id", "prob"), "repair_id")
+
+
+def restore_repairs(t: RepairTable, at: Sequence[float]) -> DataFrame:
+    """(x, ent_id, members) of the repairs at knob values: a table gives back every result that it was made from."""
+    points = F.explode(F.array(*[F.lit(float(x)) for x in at])).alias("x")
+    rows = t.with_members().df.select(points, "ent_id", "members", "p_lo", "p_hi")
+    return rows.where((F.col("p_lo") <= F.col("x")) & (F.col("x") < F.col("p_hi"))).select("x", "ent_id", "members")
 
 
 def pair_frequency(t: RepairTable, weight: str = "prob") -> DataFrame:
@@ -200,12 +236,14 @@ def pair_frequency(t: RepairTable, weight: str = "prob") -> DataFrame:
 
 
 class LazySpace:
-    """Nothing stored: the records, the algorithm and the knob; every request clusters anew."""
+    """Nothing stored: the records, the algorithm and the knob; every request clusters anew (the baseline of extraction)."""
 
-    def __init__(self, records: DataFrame, algorithm):
-        self.records, self.algorithm = records, algorithm
+    def __init__(self, records: DataFrame, algorithm, knob):
+        self.records, self.algorithm, self.knob = records, algorithm, knob
 
     def at(self, x: float) -> DataFrame:
+        if not self.knob.lo <= x <= self.knob.hi:
+            raise ValueError("outside the knob's range")
         return self.algorithm(self.records, x)
 
 

@@ -78,25 +78,35 @@ def merge_tree(n: int, merges: Iterable[tuple[float, int, int]], lo: float, hi:
 
 
 def agglomerate(d: np.ndarray, linkage: str, hi: float) -> list[tuple[float, int, int]]:
-    """Merges (height, leaf, leaf) of complete or average linkage; heights never fall."""
+    """Merges (height, leaf, leaf) of complete or average linkage; heights never fall. Ties go to the smaller leaves.
+
+    Each row keeps its nearest later row, so a merge looks at one number for each row and renews only rows that it touches.
+    """
     d = d.astype(float).copy()
     n = len(d)
     np.fill_diagonal(d, np.inf)
-    size, leaf, out, last = np.ones(n), list(range(n)), [], float("-inf")
-    alive = np.ones(n, bool)
+    later = np.where(np.triu(np.ones((n, n), bool), 1), d, np.inf)
+    near = later.argmin(axis=1)
+    best = later[np.arange(n), near]
+    size, out, last = np.ones(n), [], float("-inf")
     for _ in range(n - 1):
-        view = np.where(alive[:, None] & alive[None, :], d, np.inf)
-        i, j = np.unravel_index(int(view.argmin()), view.shape)
-        if not view[i, j] < hi:
+        i = int(best.argmin())
+        if not best[i] < hi:
             break
-        i, j = min(i, j), max(i, j)
-        last = max(last, float(view[i, j]))
-        out.append((last, leaf[i], leaf[j]))
-        merged = np.maximum(d[i], d[j]) if linkage == "complete" else (size[i] * d[i] + size[j] * d[j]) / (size[i] + size[j])
-        d[i], d[:, i] = merged, merged
-        d[i, i] = np.inf
+        j = int(near[i])
+        last = max(last, float(best[i]))
+        out.append((last, i, j))
+        row = np.maximum(d[i], d[j]) if linkage == "complete" else (size[i] * d[i] + size[j] * d[j]) / (size[i] + size[j])
+        row[i] = row[j] = np.inf
         size[i] += size[j]
-        alive[j] = False
+        d[i], d[:, i], d[j], d[:, j] = row, row, np.inf, np.inf
+        later[j], later[:, j], later[i, i + 1 :], later[:i, i] = np.inf, np.inf, row[i + 1 :], row[:i]
+        best[j] = np.inf
+        closer = np.flatnonzero((row[:i] < best[:i]) | ((row[:i] == best[:i]) & (i < near[:i])))
+        near[closer], best[closer] = i, row[closer]
+        for k in {i, *np.flatnonzero(((near == i) | (near == j)) & np.isfinite(best)).tolist()}:
+            near[k] = later[k].argmin()
+            best[k] = later[k, near[k]]
     return out
 
 

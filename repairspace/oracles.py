@@ -4,6 +4,7 @@ from __future__ import annotations
 
 CUST = dict(p="c", table="customer", id="c_custkey", v="CAST(round(c_acctbal*100) AS BIGINT)", block=["c_nationkey", "c_mktsegment"], lo=0, hi=40000)
 SUPP = dict(p="s", table="supplier", id="s_suppkey", v="CAST(round(s_acctbal*100) AS BIGINT)", block=[], lo=0, hi=20000)
+SUPP_NATION = SUPP | dict(p="n", block=["s_nationkey"])
 PART = dict(p="t", table="part", id="p_partkey", v="CAST(p_size AS BIGINT)", block=["p_brand", "p_type"], lo=0, hi=8)
 CLAMP = dict(p="k", table="part", id="p_partkey", v="CAST(p_size AS BIGINT)", block=["p_name"], lo=2, hi=6)
 
@@ -54,7 +55,7 @@ per AS (SELECT c.lo, c.hi, {value} AS value FROM cell c LEFT JOIN sel s ON s.p_l
 SELECT value, round(sum((hi - lo) / {float(spec['hi'] - spec['lo'])}), 6) AS prob FROM per GROUP BY value"""
 
 
-NN = """pr AS (SELECT a.id, b.id AS nbr, abs(a.v - b.v) AS d FROM cu a JOIN cu b ON a.id <> b.id AND abs(a.v - b.v) < 20000),
+NN = """pr AS (SELECT a.id, b.id AS nbr, abs(a.v - b.v) AS d FROM cu a JOIN cu b ON a.id <> b.id),
 nn AS (SELECT * FROM (SELECT id, nbr, d, row_number() OVER (PARTITION BY id ORDER BY d, nbr) AS k FROM pr) WHERE k <= 5),
 near AS (SELECT id, min(d) AS m FROM pr GROUP BY id),
 growth AS (SELECT p.id, count(*) FILTER (WHERE p.d < 2 * n.m) AS growth FROM pr p JOIN near n ON p.id = n.id GROUP BY p.id),

@@ -8,7 +8,6 @@ bag projection and joins over a shared knob stay flat; everything is declared as
 from __future__ import annotations
 
 import json
-from collections.abc import Sequence
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -46,6 +45,10 @@ class RepairTable:
     layout: str = "flat"
     name: str = "r"
     pick_prob: dict[tuple[int, int], float] = field(default_factory=dict)
+    #: Merge outcomes with their shares in the columns pick_var, pick_outcome and pick_prob of a flat table.
+    uncertain: bool = False
+    #: (rec_id, comp_id, pos) of a hierarchy: the places to which left and right refer.
+    leaves: DataFrame | None = None
 
     # -- layout
 
@@ -57,7 +60,15 @@ class RepairTable:
 
     @property
     def has_picks(self) -> bool:
-        return bool(self.pick_prob)
+        return self.uncertain or bool(self.pick_prob)
+
+    def with_members(self) -> RepairTable:
+        """The same flat table with the sorted members of each cluster, from the places of the records."""
+        if "members" in self.df.columns or self.leaves is None:
+            return self
+        spans = self.df.select("ent_id", "comp_id", "left", "right")
+        own = spans.join(self.leaves, "comp_id").where("pos between left and right").groupBy("ent_id").agg(F.sort_array(F.collect_list("rec_id")).alias("members"))
+        return replace(self, df=self.df.join(own, "ent_id"))
 
     def nested(self) -> RepairTable:
         """The same table with lineage and support as arrays."""
@@ -96,6 +107,10 @@ class RepairTable:
     def order_by(self, *by) -> DataFrame:
         return self.df.orderBy(*by)
 
+    def limit(self, n: int, *by) -> DataFrame:
+        """The first rows in an order, for presentation: what is left is no repair table."""
+        return self.df.orderBy(*by).limit(n)
+
     def select_distinct(self, *attrs: str) -> RepairTable:
         """Duplicate-free projection: equal rows become one, whose formulas are the OR of theirs."""
         t = self.nested()
@@ -118,11 +133,21 @@ class RepairTable:
         """An independent copy: its knob is another variable."""
         return replace(self, knobs=[replace(self.knob, name=new)], name=new)
 
-    def join(self, other: RepairTable, on: Column, keep_impossible: bool = False) -> RepairTable:
+    def join(self, other: RepairTable, on: Column | None = None, keep_impossible: bool = False, at_least: tuple[Column, Column, float] | None = None) -> RepairTable:
         """Join on a condition over the attributes (which must have different names); formulas are ANDed.
 
-        If both tables are flat over the same knob, the overlap of their lives is part of the join condition.
+        If both tables are flat over the same knob, the overlap of their lives is part of the join condition. ``at_least``
+        (a column of this table, one of the other, a bucket width) asks for pairs whose first value is not below the
+        second, found through buckets instead of comparing all pairs; ``on`` then holds further conditions.
         """
+        from .operators.candidates import range_join_ge
+
+        def met_by(left: DataFrame, right: DataFrame, condition: Column | None) -> DataFrame:
+            if at_least is None:
+                return left.join(right, condition)
+            met = range_join_ge(left, at_least[0], right, at_least[1], at_least[2])
+            return met if condition is None else met.where(condition)
+
         clash = set(self.attrs) & set(other.attrs)
         if clash:
             raise ValueError(f"attributes of both sides: {sorted(clash)}")
@@ -131,7 +156,8 @@ class RepairTable:
         if both_flat and not keep_impossible and {k.name for k in self.knobs} & {k.name for k in other.knobs}:
             left = self.df.select(*self.attrs, F.col("p_lo").alias("lo_1"), F.col("p_hi").alias("hi_1"), *self._formula_parts("1"))
             right = other.df.select(*other.attrs, F.col("p_lo").alias("lo_2"), F.col("p_hi").alias("hi_2"), *other._formula_parts("2"))
-            met = left.join(right, on & (F.col("lo_1") < F.col("hi_2")) & (F.col("lo_2") < F.col("hi_1")))
+            overlap = (F.col("lo_1") < F.col("hi_2")) & (F.col("lo_2") < F.col("hi_1"))
+            met = met_by(left, right, overlap if on is None else on & overlap)
             if not self.has_picks and not other.has_picks and len(knobs) == 1:
                 # one clause each: scalar bounds beside the formulas, so that a probability needs no array
                 attrs = [*self.attrs, *other.attrs]
@@ -141,7 +167,7 @@ class RepairTable:
                 return RepairTable(out, knobs, attrs, "nested", f"{self.name}*{other.name}")
         else:
             left, right = self._prepared("1"), other._prepared("2")
-            met = left.join(right, on)
+            met = met_by(left, right, on)
         s1 = fm.pad(F.col("support_1"), [k.name for k in self.knobs], knobs)
         s2 = fm.pad(F.col("support_2"), [k.name for k in other.knobs], knobs)
         pairs = fm.conjunction(F.col("lineage_1"), s1, F.col("lineage_2"), s2)
@@ -150,7 +176,7 @@ class RepairTable:
         if not keep_impossible:
             out = out.where(F.size("pairs") > 0)
         out = out.select(*attrs, fm.lineage_of(F.col("pairs")).alias("lineage"), fm.support_of(F.col("pairs")).alias("support"))
-        return RepairTable(out, knobs, attrs, "nested", f"{self.name}*{other.name}", self.pick_prob | other.pick_prob)
+        return RepairTable(out, knobs, attrs, "nested", f"{self.name}*{other.name}", self.pick_prob | other.pick_prob, self.uncertain or other.uncertain)
 
     def _formula_parts(self, tag: str) -> list[Column]:
         picks = ("pick_var", "pick_outcome") if "pick_var" in self.df.columns else (None, None)
@@ -166,13 +192,15 @@ class RepairTable:
         """Membership probability of a row, from its support."""
         if self.layout == "flat":
             mass = self.knob.mass(F.col("p_lo"), F.col("p_hi"))
+            if "pick_prob" in self.df.columns:
+                return mass * F.coalesce(F.col("pick_prob"), F.lit(1.0))
             if not self.has_picks:
                 return mass
             pairs = [x for (v, o), p in self.pick_prob.items() for x in (F.struct(F.lit(v).cast("bigint").alias("v"), F.lit(o).alias("o")), F.lit(p))]
-            if len(pairs) > 2000 or "pick_prob" in self.df.columns:
-                return mass * F.coalesce(F.col("pick_prob"), F.lit(1.0))
             found = F.element_at(F.create_map(*pairs), F.struct(F.col("pick_var").cast("bigint").alias("v"), F.col("pick_outcome").alias("o")))
             return mass * F.when(F.col("pick_var").isNull(), F.lit(1.0)).otherwise(found)
+        if self.uncertain and not self.pick_prob:
+            raise UnsupportedForPicks("formulas with merge outcomes need their probabilities in pick_prob; see merge.projected_probability")
         if len(self.knobs) == 1 and "p_lo" in self.df.columns:
             return self.knob.mass(F.col("p_lo"), F.col("p_hi"))
         return fm.support_probability(F.col("support"), self.knobs, self.pick_prob)
@@ -202,7 +230,9 @@ class RepairTable:
             df.write.mode("overwrite").partitionBy("life").parquet(f"{path}/rows")
         else:
             df.write.mode("overwrite").parquet(f"{path}/rows")
-        meta = {"knobs": [{"name": k.name, "lo": k.lo, "hi": k.hi, "closed": k.closed, "density": density_json(k.density)} for k in self.knobs], "attrs": self.attrs, "layout": self.layout, "name": self.name, "pick_prob": [[v, o, p] for (v, o), p in self.pick_prob.items()]}
+        meta = {"knobs": [{"name": k.name, "lo": k.lo, "hi": k.hi, "closed": k.closed, "density": density_json(k.density)} for k in self.knobs], "attrs": self.attrs, "layout": self.layout, "name": self.name, "pick_prob": [[v, o, p] for (v, o), p in self.pick_prob.items()], "uncertain": self.uncertain, "leaves": self.leaves is not None}
+        if self.leaves is not None:
+            self.leaves.repartition("comp_id").sortWithinPartitions("comp_id", "pos").write.mode("overwrite").parquet(f"{path}/leaves")
         df.sparkSession.range(1).select(F.lit(json.dumps(meta)).alias("value")).coalesce(1).write.mode("overwrite").text(f"{path}/knobs")
 
     @staticmethod
@@ -210,7 +240,7 @@ class RepairTable:
         meta = json.loads(spark.read.text(f"{path}/knobs").first()[0])
         knobs = [Knob(k["name"], k["lo"], k["hi"], density_of(k["density"]), k["closed"]) for k in meta["knobs"]]
         df = spark.read.parquet(f"{path}/rows")
-        return RepairTable(df.drop("life"), knobs, meta["attrs"], meta["layout"], meta["name"], {(v, o): p for v, o, p in meta["pick_prob"]})
+        return RepairTable(df.drop("life"), knobs, meta["attrs"], meta["layout"], meta["name"], {(v, o): p for v, o, p in meta["pick_prob"]}, meta["uncertain"], spark.read.parquet(f"{path}/leaves") if meta["leaves"] else None)
 
     @staticmethod
     def lookup(spark: SparkSession, path: str, x: float, buckets: int = 16) -> DataFrame:
@@ -231,15 +261,12 @@ class RepairTable:
         return df.where(parts & t.knob.contains(F.col("p_lo"), F.col("p_hi"), x)).select(*t.attrs)
 
 
-def apply_alpha_pushdown(left: RepairTable, right: RepairTable, on: Column, alpha: float) -> RepairTable:
+def apply_alpha_pushdown(left: RepairTable, right: RepairTable, on: Column | None, alpha: float, at_least: tuple[Column, Column, float] | None = None) -> RepairTable:
     """Join of the alpha-certain rows: a conjunction is no likelier than its parts, so both sides are cut before the join."""
-    return left.alpha_certain(alpha).join(right.alpha_certain(alpha), on).alpha_certain(alpha)
+    return left.alpha_certain(alpha).join(right.alpha_certain(alpha), on, at_least=at_least).alpha_certain(alpha)
 
 
 def apply_point_pushdown(left: RepairTable, right: RepairTable, on: Column, **point: float) -> DataFrame:
     """A join's clean instance: extract both sides first, then join them plainly."""
     return left.at(**point).join(right.at(**point), on)
 
-
-def project_names(table: RepairTable, names: Sequence[str]) -> list[str]:
-    return [n for n in names if n in table.attrs]

@@ -15,6 +15,7 @@ from .operators import linkage as L
 from .operators import merge as M
 from .operators import nn as N
 from .operators import repairs as R
+from .plans.scratch import Scratch
 from .relation import RepairTable, apply_alpha_pushdown
 from .sources.datagen import make_dirty
 
@@ -58,16 +59,16 @@ def parts(spark, sf) -> DataFrame:
     return read(spark, sf, "part").select("p_partkey", "p_name", F.col("p_name").alias("pname"), "p_brand", "p_type", F.col("p_size").cast("bigint").alias("v"), F.col("p_size").cast("bigint").alias("size_"), cents("p_retailprice").alias("price"))
 
 
-def rt_supp(spark, sf, knob=SUPP) -> RepairTable:
-    return L.build_line_linkage(suppliers(spark, sf), id_col="s_suppkey", value="v", knob=knob, merge={"balance": "avg", "name": "min"}, name="s")
+def rt_supp(spark, sf, knob=SUPP, members=True) -> RepairTable:
+    return L.build_line_linkage(suppliers(spark, sf), id_col="s_suppkey", value="v", knob=knob, merge={"balance": "avg", "name": "min"}, name="s", members=members)
 
 
-def rt_cust(spark, sf, knob=CUST) -> RepairTable:
-    return L.build_line_linkage(customers(spark, sf), id_col="c_custkey", value="v", knob=knob, block=["c_nationkey", "c_mktsegment"], merge={"balance": "avg", "name": "longest"}, name="c")
+def rt_cust(spark, sf, knob=CUST, members=True) -> RepairTable:
+    return L.build_line_linkage(customers(spark, sf), id_col="c_custkey", value="v", knob=knob, block=["c_nationkey", "c_mktsegment"], merge={"balance": "avg", "name": "longest"}, name="c", members=members)
 
 
-def rt_part(spark, sf, knob=PART) -> RepairTable:
-    return L.build_line_linkage(parts(spark, sf), id_col="p_partkey", value="v", knob=knob, block=["p_brand", "p_type"], merge={"price": "avg", "size_": "avg", "pname": "min"}, name="p")
+def rt_part(spark, sf, knob=PART, members=True) -> RepairTable:
+    return L.build_line_linkage(parts(spark, sf), id_col="p_partkey", value="v", knob=knob, block=["p_brand", "p_type"], merge={"price": "avg", "size_": "avg", "pname": "min"}, name="p", members=members)
 
 
 def rt_clamp(spark, sf) -> RepairTable:
@@ -85,17 +86,17 @@ ROW = "size_ AS n_records, min_id, round(p_lo, 6) AS p_lo, round(p_hi, 6) AS p_h
 
 @query(f"WITH {O.line(O.SUPP, O.SUPP_AGG)} SELECT round(balance, 4) AS balance, name, {ROW} FROM s_rt")
 def line_linkage_supplier(spark, sf):
-    return _rows(rt_supp(spark, sf), F.round("balance", 4).alias("balance"), "name")
+    return _rows(rt_supp(spark, sf, members=False), F.round("balance", 4).alias("balance"), "name")
 
 
 @query(f"WITH {O.line(O.CUST, O.CUST_AGG)} SELECT c_nationkey, c_mktsegment, round(balance, 4) AS balance, name, {ROW} FROM c_rt")
 def line_linkage_customer(spark, sf):
-    return _rows(rt_cust(spark, sf), "c_nationkey", "c_mktsegment", F.round("balance", 4).alias("balance"), "name")
+    return _rows(rt_cust(spark, sf, members=False), "c_nationkey", "c_mktsegment", F.round("balance", 4).alias("balance"), "name")
 
 
 @query(f"WITH {O.line(O.PART, O.PART_AGG)} SELECT p_brand, p_type, round(price, 4) AS price, round(size, 4) AS size_avg, pname, {ROW} FROM t_rt")
 def line_linkage_part(spark, sf):
-    return _rows(rt_part(spark, sf), "p_brand", "p_type", F.round("price", 4).alias("price"), F.round("size_", 4).alias("size_avg"), "pname")
+    return _rows(rt_part(spark, sf, members=False), "p_brand", "p_type", F.round("price", 4).alias("price"), F.round("size_", 4).alias("size_avg"), "pname")
 
 
 @query(f"WITH {O.line(O.CLAMP, {})} SELECT p_name, {ROW} FROM k_rt")
@@ -104,42 +105,63 @@ def line_linkage_part_clamped(spark, sf):
 
 
 def _cust_points(spark, sf):
+    """Customers on the line of balances, their five nearest and the growth of their neighbourhoods."""
     rows = read(spark, sf, "customer").select("c_custkey", cents("c_acctbal").alias("v"))
-    return rows, N.band_pairs(rows, "c_custkey", "v", 20000)
+    lists = Scratch(spark, "neighbours").write(N.line_knn(rows, "c_custkey", "v", 5), "lists")
+    return rows, lists, N.line_growth(rows, "c_custkey", "v", lists)
 
 
 @query(O.nn_table("max"))
 def nn_customer_max(spark, sf):
-    rows, edges = _cust_points(spark, sf)
-    return _rows(N.build_nn(rows, edges, id_col="c_custkey", knob=GROWTH, max_size=5))
+    rows, lists, growth = _cust_points(spark, sf)
+    return _rows(N.build_nn(rows, id_col="c_custkey", knob=GROWTH, max_size=5, lists=lists, growth=growth))
 
 
 @query(O.nn_table("avg"))
 def nn_customer_avg(spark, sf):
-    rows, edges = _cust_points(spark, sf)
-    return _rows(N.build_nn(rows, edges, id_col="c_custkey", knob=GROWTH, max_size=5, growth_agg="avg"))
+    rows, lists, growth = _cust_points(spark, sf)
+    return _rows(N.build_nn(rows, id_col="c_custkey", knob=GROWTH, max_size=5, growth_agg="avg", lists=lists, growth=growth))
+
+
+@query(O.nn_table("sum"))
+def nn_customer_sum(spark, sf):
+    rows, lists, growth = _cust_points(spark, sf)
+    return _rows(N.build_nn(rows, id_col="c_custkey", knob=GROWTH, max_size=5, growth_agg="sum", lists=lists, growth=growth))
 
 
 @query(f"WITH {O.CU}, {O.NN} SELECT CAST(size AS BIGINT) AS n_records, array_to_string(members, ',') AS members FROM sets")
 def nn_compact_sets(spark, sf):
-    _, edges = _cust_points(spark, sf)
-    sets = N.compact_sets(N.knn(edges, 5), 5)
+    sets = N.compact_sets(_cust_points(spark, sf)[1], 5)
     return sets.select(F.col("size").cast("bigint").alias("n_records"), F.array_join(F.transform("members", lambda m: m.cast("string")), ",").alias("members"))
 
 
 @query(f"WITH {O.CU}, {O.NN} SELECT id, CAST(growth AS BIGINT) AS growth FROM growth")
 def growth_customer(spark, sf):
-    return N.neighbourhood_growth(_cust_points(spark, sf)[1])
+    return _cust_points(spark, sf)[2]
 
 
 @query(f"WITH {O.CU}, {O.NN} SELECT id, CAST(k AS INTEGER) AS rank, nbr, CAST(d AS BIGINT) AS dist FROM nn")
 def knn_customer(spark, sf):
-    return N.knn(_cust_points(spark, sf)[1], 5)
+    return _cust_points(spark, sf)[1]
+
+
+def doc_words(spark, sf) -> DataFrame:
+    return read(spark, sf, "documents").select("doc_id", D.words(F.col("text")).alias("words"))
 
 
 def doc_pairs(spark, sf):
-    docs = read(spark, sf, "documents").select("doc_id", D.words(F.col("text")).alias("words"))
-    return C.prefix_pairs(docs, "doc_id", D.word_shingles(F.col("words"), 3), 500)
+    return C.prefix_pairs(doc_words(spark, sf), "doc_id", D.word_shingles(F.col("words"), 3), 500)
+
+
+def doc_distances(spark, sf):
+    """Distances of given pairs of documents."""
+    sets = doc_words(spark, sf).select("doc_id", D.word_shingles(F.col("words"), 3).alias("set"))
+
+    def measure(pairs: DataFrame) -> DataFrame:
+        met = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("set").alias("s")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("set").alias("t")), "b")
+        return met.select("a", "b", D.jaccard_thousandths(F.col("s"), F.col("t")).alias("dist"))
+
+    return measure
 
 
 @query(f"WITH {O.SHINGLES} SELECT a, b, dist FROM edge")
@@ -181,8 +203,8 @@ ok AS (SELECT size, members, unnest(members) AS id FROM grown WHERE f < 3.5), be
 one AS (SELECT DISTINCT coalesce(o.members, [c.id]) AS members FROM cu c LEFT JOIN best b ON b.id = c.id LEFT JOIN ok o ON o.id = b.id AND o.size = b.size)
 SELECT members[1] AS min_id, CAST(len(members) AS BIGINT) AS n_records FROM one""")
 def dedup_once_nn(spark, sf):
-    rows, edges = _cust_points(spark, sf)
-    once = N.dedup_nn_once(rows, edges, id_col="c_custkey", threshold=GROWTH.mean(), max_size=5)
+    rows, lists, growth = _cust_points(spark, sf)
+    once = N.dedup_nn_once(rows, id_col="c_custkey", threshold=GROWTH.mean(), max_size=5, lists=lists, growth=growth)
     return once.select(F.get("members", F.lit(0)).alias("min_id"), F.col("size").alias("n_records"))
 
 
@@ -194,7 +216,7 @@ def complete_linkage_small(spark, sf):
 
 @query()
 def average_linkage_small(spark, sf):
-    t = L.build_linkage(read(spark, sf, "documents").select("doc_id", "lang"), doc_pairs(spark, sf), id_col="doc_id", knob=Knob("tau_d", 0, 500), linkage="average", merge={"lang": "majority"}, missing=1000.0)
+    t = L.build_linkage(read(spark, sf, "documents").select("doc_id", "lang"), doc_pairs(spark, sf), id_col="doc_id", knob=Knob("tau_d", 0, 500), linkage="average", merge={"lang": "majority"}, measure=doc_distances(spark, sf))
     return _rows(t, "lang")
 
 
@@ -204,11 +226,23 @@ def cut_linkage_small(spark, sf):
     return _rows(t)
 
 
+@query()
+def dedup_once_complete(spark, sf):
+    once = L.dedup_once_linkage(read(spark, sf, "documents").select("doc_id"), doc_pairs(spark, sf), id_col="doc_id", threshold=250, linkage="complete")
+    return once.select(F.array_min("members").alias("min_id"), F.col("size").alias("n_records"))
+
+
+@query()
+def dedup_once_average(spark, sf):
+    once = L.dedup_once_linkage(read(spark, sf, "documents").select("doc_id"), doc_pairs(spark, sf), id_col="doc_id", threshold=250, linkage="average", measure=doc_distances(spark, sf))
+    return once.select(F.array_min("members").alias("min_id"), F.col("size").alias("n_records"))
+
+
 @query()
 def shrunk_reps_small(spark, sf):
-    rows = read(spark, sf, "embeddings").where("vec_id < 10000").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
-    edges = rows.select(F.col("vec_id").alias("a"), F.col("x").alias("u")).join(rows.select(F.col("vec_id").alias("b"), F.col("x").alias("w")), F.col("a") < F.col("b"))
-    edges = edges.select("a", "b", D.euclid(F.col("u"), F.col("w")).alias("dist")).where("dist < 1.0")
+    """Vectors of one label are candidates of each other; the pairs below the knob's top make the components."""
+    rows = read(spark, sf, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("x"))
+    edges = C.block_pairs(rows, "vec_id", ["label"], lambda u, w: D.euclid(u["x"], w["x"]), 1.0, salt=4)
     return _rows(L.build_linkage(rows, edges, id_col="vec_id", knob=Knob("tau_e", 0, 1.0), linkage="shrunk_reps", vector="x"))
 
 
@@ -237,17 +271,17 @@ def merge_policies(spark, sf):
 
 @query(f"WITH {O.line(O.CUST, {})}, {O.cells('c_rt', 0, 40000)} SELECT (SELECT count(*) FROM c_rt) AS rows, (SELECT max(size_) FROM c_rt) AS largest, (SELECT count(*) FROM c_rt WHERE size_ > 1) AS inner_nodes, (SELECT count(*) FROM cell) AS repairs")
 def space_stats(spark, sf):
-    return R.space_stats(rt_cust(spark, sf))
+    return R.space_stats(rt_cust(spark, sf, members=False))
 
 
 @query(f"WITH {O.line(O.SUPP, {})}, {O.cells('s_rt', 0, 20000)} SELECT CAST(row_number() OVER (ORDER BY lo) - 1 AS BIGINT) AS repair_id, lo, hi, round((hi - lo) / 20000.0, 6) AS prob FROM cell")
 def list_repairs(spark, sf):
-    return R.list_repairs(rt_supp(spark, sf)).withColumn("prob", F.round("prob", 6))
+    return R.list_repairs(rt_supp(spark, sf, members=False)).withColumn("prob", F.round("prob", 6))
 
 
 @query(f"WITH d AS ({O.distribution(O.CUST, {}, 'count(s.min_id)')}) SELECT min(value) AS fewest, max(value) AS most FROM d")
 def entity_count_range(spark, sf):
-    return R.entity_count_range(rt_cust(spark, sf))
+    return R.entity_count_range(rt_cust(spark, sf, members=False))
 
 
 @query(f"WITH {O.line(O.SUPP, {})}, m AS (SELECT unnest(members) AS id, members, p_lo, p_hi FROM s_rt), p AS (SELECT id AS a, unnest(list_filter(members, lambda x: x > id)) AS b, p_lo, p_hi FROM m) SELECT a, b, round(sum({O.prob(0, 20000)}), 6) AS freq FROM p GROUP BY a, b")
@@ -281,7 +315,7 @@ def materialize_repairs(spark, sf):
 
 @query(f"WITH {O.line(O.CUST, O.CUST_AGG)} SELECT min_id, size_ AS n_records, round(balance, 4) AS balance, round({O.prob(0, 40000)}, 6) AS prob FROM c_rt WHERE balance > 500000")
 def u_select(spark, sf):
-    t = rt_cust(spark, sf).where("balance > 500000")
+    t = rt_cust(spark, sf, members=False).where("balance > 500000")
     return t.with_probability().select("min_id", F.col("size").alias("n_records"), F.round("balance", 4).alias("balance"), F.round("prob", 6).alias("prob"))
 
 
@@ -304,27 +338,33 @@ def u_project_distinct(spark, sf):
 
 @query(UNION_OF + " SELECT pname, round(prob, 6) AS prob FROM pr")
 def u_project_distinct_windowed(spark, sf):
-    t = rt_part(spark, sf)
+    t = rt_part(spark, sf, members=False)
     return t.distinct_intervals("pname").groupBy("pname").agg(F.round(F.sum(PART.mass(F.col("p_lo"), F.col("p_hi"))), 6).alias("prob"))
 
 
-TWO = f"WITH {O.line(O.CUST, O.CUST_AGG)}, {O.line(O.PART, O.PART_AGG)}, met AS (SELECT c.balance, t.price, c.members AS cm, t.members AS tm, c.p_lo AS cl, c.p_hi AS ch, t.p_lo AS tl, t.p_hi AS th FROM c_rt c JOIN t_rt t ON c.balance / 10 >= t.price AND c.c_nationkey = 3 AND t.pname LIKE 'b%')"
+TWO = f"WITH {O.line(O.CUST, O.CUST_AGG)}, {O.line(O.PART, O.PART_AGG)}, met AS (SELECT c.balance, t.price, c.members AS cm, t.members AS tm, c.p_lo AS cl, c.p_hi AS ch, t.p_lo AS tl, t.p_hi AS th FROM c_rt c JOIN t_rt t ON c.balance / 10 >= t.price)"
+
+
+#: Cents of a bucket of prices in the affordability join.
+PRICE_BUCKET = 1000.0
 
 
 def _affordable(spark, sf) -> RepairTable:
-    c = rt_cust(spark, sf).where("c_nationkey = 3").select("balance")
-    return c.join(rt_part(spark, sf).where("pname like 'b%'").select("price"), F.col("balance") / 10 >= F.col("price"))
+    """Customer entities and the part entities that a tenth of their balance pays for, over two knobs."""
+    c, p = rt_cust(spark, sf).select("balance"), rt_part(spark, sf).select("price")
+    return c.join(p, at_least=(F.col("balance") / 10, F.col("price"), PRICE_BUCKET))
 
 
-@query(TWO + f" SELECT round(balance, 4) AS balance, round(price, 4) AS price, '{{' || array_to_string(cm, ',') || '}}' AS l1, '{{' || array_to_string(tm, ',') || '}}' AS l2, round({O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')}, 6) AS prob FROM met")
+@query(TWO + f" SELECT round(balance, 4) AS balance, round(price, 4) AS price, '{{' || array_to_string(cm, ',') || '}}' AS l1, '{{' || array_to_string(tm, ',') || '}}' AS l2, round({O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')} + 1e-9, 6) AS prob FROM met")
 def u_join_two_knobs(spark, sf):
     t = _affordable(spark, sf)
     one = F.get("lineage", F.lit(0))
     side = lambda rel: F.array_join(F.transform(F.filter(one, lambda x: x["rel"] == rel), lambda x: fm.members_text(x["members"])), "")
-    return t.df.select(F.round("balance", 4).alias("balance"), F.round("price", 4).alias("price"), side("c").alias("l1"), side("p").alias("l2"), F.round(t.probability(), 6).alias("prob"))
+    return t.df.select(F.round("balance", 4).alias("balance"), F.round("price", 4).alias("price"), side("c").alias("l1"), side("p").alias("l2"), F.round(t.probability() + 1e-9, 6).alias("prob"))
 
 
 SELF = f"WITH {O.line(O.PART, O.PART_AGG)}, met AS (SELECT a.pname, a.min_id AS m1, b.min_id AS m2, a.size_ AS s1, b.size_ AS s2, greatest(a.p_lo, b.p_lo) AS p_lo, least(a.p_hi, b.p_hi) AS p_hi FROM t_rt a JOIN t_rt b ON a.pname = b.pname AND (a.min_id <> b.min_id OR a.size_ <> b.size_ OR a.p_lo <> b.p_lo) AND a.p_lo < b.p_hi AND b.p_lo < a.p_hi)"
+SELF_LINEAGE = SELF.replace("a.min_id AS m1,", "list_sort(['{' || array_to_string(a.members, ',') || '}', '{' || array_to_string(b.members, ',') || '}']) AS ln, a.min_id AS m1,")
 
 
 def _selfjoin(spark, sf) -> RepairTable:
@@ -333,28 +373,40 @@ def _selfjoin(spark, sf) -> RepairTable:
     return t.join(u, (F.col("pname") == F.col("qname")) & (F.col("e1") != F.col("e2")))
 
 
+@query(SELF_LINEAGE + f" SELECT pname, array_to_string(ln, ' & ') AS lineage, round({O.prob(0, 8)}, 6) AS prob FROM met")
+def u_selfjoin_rows(spark, sf):
+    """Every pair with its lineage and probability."""
+    t = _selfjoin(spark, sf)
+    return t.df.select("pname", fm.lineage_text(F.col("lineage")).alias("lineage"), F.round(t.probability(), 6).alias("prob"))
+
+
 @query(SELF + f" SELECT pname, count(*) AS n, round(sum({O.prob(0, 8)}), 6) AS expected FROM met GROUP BY pname")
 def u_selfjoin_same_knob(spark, sf):
     t = _selfjoin(spark, sf)
     return t.df.select("pname", t.probability().alias("p")).groupBy("pname").agg(F.count("*").alias("n"), F.round(F.sum("p"), 6).alias("expected"))
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.p_type, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 98000 AND s.min_id < 50),
-ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
-cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
-live AS (SELECT DISTINCT m.p_type, ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d FROM met m JOIN ct ON m.tl <= ct.lo AND m.th >= ct.hi JOIN cs ON m.sl <= cs.lo AND m.sh >= cs.hi)
-SELECT p_type, round(sum((b - a) / 8.0 * (d - c) / 20000.0), 6) AS prob FROM live GROUP BY p_type""")
+def rt_supp_nation(spark, sf, members=True) -> RepairTable:
+    rows = suppliers(spark, sf).join(read(spark, sf, "supplier").select("s_suppkey", "s_nationkey"), "s_suppkey")
+    return L.build_line_linkage(rows, id_col="s_suppkey", value="v", knob=SUPP, block=["s_nationkey"], merge={"balance": "avg"}, name="s", members=members)
+
+
+@query(f"""WITH {O.line(O.CUST, O.CUST_AGG)}, {O.line(O.SUPP_NATION, O.SUPP_AGG)}, met AS (SELECT c.c_nationkey AS k, c.p_lo AS cl, c.p_hi AS ch, s.p_lo AS sl, s.p_hi AS sh FROM c_rt c JOIN n_rt s ON c.c_nationkey = s.s_nationkey WHERE c.balance > s.balance),
+ct AS (SELECT * FROM (SELECT k, t AS lo, lead(t) OVER (PARTITION BY k ORDER BY t) AS hi FROM (SELECT k, cl AS t FROM met UNION SELECT k, ch FROM met)) WHERE hi IS NOT NULL),
+cs AS (SELECT * FROM (SELECT k, t AS lo, lead(t) OVER (PARTITION BY k ORDER BY t) AS hi FROM (SELECT k, sl AS t FROM met UNION SELECT k, sh FROM met)) WHERE hi IS NOT NULL),
+live AS (SELECT DISTINCT m.k, ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d FROM met m JOIN ct ON m.k = ct.k AND m.cl <= ct.lo AND m.ch >= ct.hi JOIN cs ON m.k = cs.k AND m.sl <= cs.lo AND m.sh >= cs.hi)
+SELECT k AS nation, round(sum((b - a) / 40000.0 * (d - c) / 20000.0), 6) AS prob FROM live GROUP BY k""")
 def u_compose_spj(spark, sf):
-    """Selection, join over two knobs and a duplicate-free projection; the probability is of a union of boxes."""
-    t = rt_part(spark, sf).where("price > 98000").with_column("tid", F.col("min_id")).select("p_type", "tid")
-    s = rt_supp(spark, sf).where("min_id < 50").with_column("sid", F.col("min_id")).select("sid")
-    out = t.join(s, F.col("tid") % 50 == F.col("sid")).select_distinct("p_type")
-    return out.df.select("p_type", F.round(out.probability(), 6).alias("prob"))
+    """Join over two knobs on the nation, selection and a duplicate-free projection; the probability is of a union of boxes."""
+    c = rt_cust(spark, sf).select("c_nationkey", "balance")
+    s = rt_supp_nation(spark, sf).rename("balance", "owed").select("s_nationkey", "owed")
+    out = c.join(s, F.col("c_nationkey") == F.col("s_nationkey")).where("balance > owed").select_distinct("c_nationkey")
+    return out.df.select(F.col("c_nationkey").alias("nation"), F.round(out.probability(), 6).alias("prob"))
 
 
 @query(f"WITH {O.line(O.CUST, {})} SELECT min_id, size_ AS n_records, c_nationkey, c_mktsegment, round({O.prob(0, 40000)}, 6) AS prob FROM c_rt")
 def row_probability(spark, sf):
-    return rt_cust(spark, sf).with_probability().select("min_id", F.col("size").alias("n_records"), "c_nationkey", "c_mktsegment", F.round("prob", 6).alias("prob"))
+    return rt_cust(spark, sf, members=False).with_probability().select("min_id", F.col("size").alias("n_records"), "c_nationkey", "c_mktsegment", F.round("prob", 6).alias("prob"))
 
 
 @query(UNION_OF + " SELECT pname, round(prob, 6) AS prob FROM pr WHERE prob >= 0.9 - 1e-12")
@@ -368,7 +420,7 @@ def alpha_distinct(spark, sf):
 
 def _density(d, lo, hi):
     def run(spark, sf):
-        t = rt_part(spark, sf, Knob("tau_p", 0, 8, d))
+        t = rt_part(spark, sf, Knob("tau_p", 0, 8, d), members=False)
         return t.with_probability().groupBy("p_lo", "p_hi").agg(F.count("*").alias("n"), F.round(F.max("prob"), 6).alias("prob"))
 
     return run
@@ -393,38 +445,41 @@ QUERIES["density_normal"] = _density(TruncatedNormal(4.0, 2.0), 0, 8)
 
 DIST = lambda df: df.withColumn("prob", F.round("prob", 6))
 for _s in ("cells", "sweep", "dyadic"):
-    QUERIES[f"agg_count_{_s}"] = lambda spark, sf, s=_s: DIST(A.aggregate_distribution(rt_cust(spark, sf), "count", strategy=s))
+    QUERIES[f"agg_count_{_s}"] = lambda spark, sf, s=_s: DIST(A.aggregate_distribution(rt_cust(spark, sf, members=False), "count", strategy=s))
     ORACLES[f"agg_count_{_s}"] = O.distribution(O.CUST, {}, "count(s.min_id)")
-QUERIES["agg_sum"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_part(spark, sf), "sum", F.col("size")))
+QUERIES["agg_sum"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_part(spark, sf, members=False), "sum", F.col("size")))
 ORACLES["agg_sum"] = O.distribution(O.PART, {}, "CAST(sum(s.size_) AS BIGINT)")
-QUERIES["agg_avg"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_part(spark, sf), "avg", F.col("size"), scale=6))
+QUERIES["agg_avg"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_part(spark, sf, members=False), "avg", F.col("size"), scale=6))
 ORACLES["agg_avg"] = O.distribution(O.PART, {}, "round(avg(s.size_), 6)")
-QUERIES["agg_var"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_part(spark, sf), "var", F.col("size"), scale=4))
+QUERIES["agg_var"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_part(spark, sf, members=False), "var", F.col("size"), scale=4))
 ORACLES["agg_var"] = O.distribution(O.PART, {}, "round(greatest(sum(s.size_ * s.size_) / count(s.size_) - (sum(s.size_) / count(s.size_)) * (sum(s.size_) / count(s.size_)), 0.0), 4)")
-QUERIES["agg_min"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_supp(spark, sf), "min", F.col("balance"), scale=4))
+QUERIES["agg_min"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_supp(spark, sf, members=False), "min", F.col("balance"), scale=4))
 ORACLES["agg_min"] = O.distribution(O.SUPP, O.SUPP_AGG, "round(min(s.balance), 4)")
-QUERIES["agg_max"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_supp(spark, sf), "max", F.col("size")))
+QUERIES["agg_max"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_supp(spark, sf, members=False), "max", F.col("size")))
 ORACLES["agg_max"] = O.distribution(O.SUPP, {}, "max(s.size_)")
-QUERIES["agg_after_filter"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_cust(spark, sf).where("size >= 3"), "count"))
+QUERIES["agg_after_filter"] = lambda spark, sf: DIST(A.aggregate_distribution(rt_cust(spark, sf, members=False).where("size >= 3"), "count"))
 ORACLES["agg_after_filter"] = O.distribution(O.CUST, {}, "count(s.min_id)", "size_ >= 3")
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 95000 AND s.min_id < 20),
-ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
-cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
-per AS (SELECT ct.lo, ct.hi, cs.lo AS c, cs.hi AS d, count(m.tl) AS value FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
-SELECT value, round(sum((hi - lo) / 8.0 * (d - c) / 20000.0) + 1e-9, 6) AS prob FROM per GROUP BY value""")
+#: Cells of the affordability join: strips of the part knob, in each a running count of signed corners along the other knob.
+TWO_CELLS = TWO + """, ev AS (SELECT cl AS u, tl AS v, 1 AS w, hash(cm, tm) AS h FROM met UNION ALL SELECT ch, tl, -1, hash(cm, tm) FROM met UNION ALL SELECT cl, th, -1, hash(cm, tm) FROM met UNION ALL SELECT ch, th, 1, hash(cm, tm) FROM met),
+us AS (SELECT DISTINCT u FROM (SELECT u FROM ev UNION ALL SELECT 0.0 UNION ALL SELECT 40000.0)), vs AS (SELECT DISTINCT v FROM (SELECT v FROM ev UNION ALL SELECT 0.0 UNION ALL SELECT 8.0)),
+strip AS (SELECT s.v AS strip, e.u, sum(e.w) AS w, sum(e.w * CAST(e.h AS HUGEINT)) AS h FROM vs s JOIN ev e ON e.v <= s.v GROUP BY s.v, e.u),
+per AS (SELECT g.strip, g.u, sum(coalesce(p.w, 0)) OVER o AS value, sum(coalesce(p.h, 0)) OVER o AS sig FROM (SELECT vs.v AS strip, us.u FROM vs CROSS JOIN us) g LEFT JOIN strip p ON p.strip = g.strip AND p.u = g.u WINDOW o AS (PARTITION BY g.strip ORDER BY g.u)),
+sized AS (SELECT value, sig, (lead(u) OVER (PARTITION BY strip ORDER BY u) - u) / 40000.0 * (SELECT min(x.v) - strip FROM vs x WHERE x.v > strip) / 8.0 AS mass FROM per)"""
+
+
+@query(TWO_CELLS + " SELECT CAST(value AS BIGINT) AS value, round(sum(mass) + 1e-9, 6) AS prob FROM sized WHERE mass IS NOT NULL GROUP BY value")
 def agg_over_join_2d(spark, sf):
-    t = rt_part(spark, sf).where("price > 95000").with_column("tid", F.col("min_id")).select("tid")
-    s = rt_supp(spark, sf).where("min_id < 20").with_column("sid", F.col("min_id")).select("sid")
-    out = A.aggregate_distribution(t.join(s, F.col("tid") % 50 == F.col("sid")), "count")
+    """How many affordable pairs there are, over both knobs."""
+    out = A.aggregate_distribution(_affordable(spark, sf), "count")
     return out.withColumn("prob", F.round(F.col("prob") + 1e-9, 6))  # halves are common here
 
 
 @query(f"""WITH d AS ({O.distribution(O.CUST, {}, 'count(s.min_id)').replace('round(sum((hi - lo) / 40000.0), 6)', 'sum((hi - lo) / 40000.0)')}), r AS (SELECT CAST(value AS DOUBLE) AS value, prob, sum(prob) OVER (ORDER BY value) AS upto FROM d)
 SELECT min(value) AS min, max(value) AS max, round(sum(value * prob), 4) AS mean, round(sum(value * value * prob) - sum(value * prob) * sum(value * prob), 2) AS variance, min(value) FILTER (WHERE upto >= 0.025 - 1e-12) AS lo, min(value) FILTER (WHERE upto >= 0.975 - 1e-12) AS hi FROM r""")
 def agg_summary_ci(spark, sf):
-    s = A.distribution_summary(A.aggregate_distribution(rt_cust(spark, sf), "count"), 0.95)
+    s = A.distribution_summary(A.aggregate_distribution(rt_cust(spark, sf, members=False), "count"), 0.95)
     return s.withColumn("mean", F.round("mean", 4)).withColumn("variance", F.round("variance", 2))
 
 
@@ -433,12 +488,12 @@ cell AS (SELECT * FROM (SELECT c_nationkey, t AS lo, lead(t) OVER (PARTITION BY
 per AS (SELECT c.c_nationkey, c.lo, c.hi, count(r.min_id) AS value FROM cell c LEFT JOIN c_rt r ON r.c_nationkey = c.c_nationkey AND r.p_lo <= c.lo AND r.p_hi >= c.hi GROUP BY ALL)
 SELECT c_nationkey, value, round(sum((hi - lo) / 40000.0), 6) AS prob FROM per GROUP BY c_nationkey, value""")
 def agg_grouped(spark, sf):
-    return DIST(A.group_distribution(rt_cust(spark, sf), ["c_nationkey"], "count"))
+    return DIST(A.group_distribution(rt_cust(spark, sf, members=False), ["c_nationkey"], "count"))
 
 
 @query(f"WITH {O.line(O.PART, {})} SELECT p_brand, p_type, round(sum({O.prob(0, 8)}), 6) AS expected FROM t_rt GROUP BY ROLLUP (p_brand, p_type)")
 def agg_expected_rollup(spark, sf):
-    return A.expected_agg(rt_part(spark, sf), ["p_brand", "p_type"], how="rollup").withColumn("expected", F.round("expected", 6))
+    return A.expected_agg(rt_part(spark, sf, members=False), ["p_brand", "p_type"], how="rollup").withColumn("expected", F.round("expected", 6))
 
 
 # -- queries about repairs
@@ -446,7 +501,7 @@ def agg_expected_rollup(spark, sf):
 
 @query(f"WITH {O.line(O.CUST, O.CUST_AGG)} SELECT c_nationkey, c_mktsegment, round(balance, 4) AS balance, name FROM c_rt WHERE p_lo <= 20000 AND p_hi > 20000")
 def extract_mid(spark, sf):
-    return rt_cust(spark, sf).at(tau_c=20000.0).withColumn("balance", F.round("balance", 4))
+    return rt_cust(spark, sf, members=False).at(tau_c=20000.0).withColumn("balance", F.round("balance", 4))
 
 
 @query(f"WITH {O.line(O.PART, O.PART_AGG)} SELECT DISTINCT pname FROM t_rt WHERE p_lo <= 4.1 AND p_hi > 4.1")
@@ -459,33 +514,28 @@ BEST = f"WITH {O.line(O.CUST, O.CUST_AGG)}, {O.cells('c_rt', 0, 40000)}, best AS
 
 @query(BEST + " SELECT c_nationkey, c_mktsegment, min_id, size_ AS n_records, round(balance, 4) AS balance FROM c_rt JOIN best b ON p_lo <= b.lo AND p_hi >= b.hi")
 def most_probable_instance(spark, sf):
-    return R.most_probable_instance(rt_cust(spark, sf)).select("c_nationkey", "c_mktsegment", "min_id", F.col("size").alias("n_records"), F.round("balance", 4).alias("balance"))
+    return R.most_probable_instance(rt_cust(spark, sf, members=False)).select("c_nationkey", "c_mktsegment", "min_id", F.col("size").alias("n_records"), F.round("balance", 4).alias("balance"))
 
 
 @query(BEST + " SELECT lo, hi, round((hi - lo) / 40000.0, 6) AS prob FROM best")
 def most_probable_region(spark, sf):
-    return R.most_probable_region(rt_cust(spark, sf)).withColumn("prob", F.round("prob", 6))
+    return R.most_probable_region(rt_cust(spark, sf, members=False)).withColumn("prob", F.round("prob", 6))
 
 
-@query(f"""WITH {O.line(O.PART, O.PART_AGG)}, {O.line(O.SUPP, {})}, met AS (SELECT t.min_id AS tid, s.min_id AS sid, t.p_lo AS tl, t.p_hi AS th, s.p_lo AS sl, s.p_hi AS sh, t.size_ AS z1, s.size_ AS z2 FROM t_rt t JOIN s_rt s ON t.min_id % 50 = s.min_id WHERE t.price > 95000 AND s.min_id < 10),
-ct AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT tl AS t FROM met UNION SELECT th FROM met UNION SELECT 0.0 UNION SELECT 8.0)) WHERE hi IS NOT NULL),
-cs AS (SELECT lo, hi FROM (SELECT t AS lo, lead(t) OVER (ORDER BY t) AS hi FROM (SELECT sl AS t FROM met UNION SELECT sh FROM met UNION SELECT 0.0 UNION SELECT 20000.0)) WHERE hi IS NOT NULL),
-per AS (SELECT ct.lo AS a, ct.hi AS b, cs.lo AS c, cs.hi AS d, list_sort(list(tid || ':' || sid || ':' || z1 || ':' || z2) FILTER (WHERE tid IS NOT NULL)) AS sig FROM ct CROSS JOIN cs LEFT JOIN met m ON m.tl <= ct.lo AND m.th >= ct.hi AND m.sl <= cs.lo AND m.sh >= cs.hi GROUP BY ALL)
-SELECT round(max(p) + 1e-9, 6) AS prob FROM (SELECT sum((b - a) / 8.0 * (d - c) / 20000.0) AS p FROM per GROUP BY sig)""")
+@query(TWO_CELLS + " SELECT round(max(p) + 1e-9, 8) AS prob FROM (SELECT sum(mass) AS p FROM sized WHERE mass IS NOT NULL GROUP BY value, sig)")
 def most_probable_join(spark, sf):
-    t = rt_part(spark, sf).where("price > 95000").with_column("tid", F.col("min_id")).select("tid")
-    s = rt_supp(spark, sf).where("min_id < 10").with_column("sid", F.col("min_id")).select("sid")
-    return R.most_probable_cells(t.join(s, F.col("tid") % 50 == F.col("sid"))).agg(F.round(F.max("prob") + 1e-9, 6).alias("prob"))
+    """The probability of the likeliest setting of the affordability join."""
+    return R.most_probable_cells(_affordable(spark, sf)).agg(F.round(F.max("prob") + 1e-9, 8).alias("prob"))
 
 
 @query(f"WITH {O.line(O.CUST, {})}, {O.cells('c_rt', 0, 40000)} SELECT lo, hi, round((hi - lo) / 40000.0, 6) AS prob FROM cell ORDER BY round((hi - lo) / 40000.0, 12) DESC, lo LIMIT 10")
 def top_repairs(spark, sf):
-    return R.top_repairs(rt_cust(spark, sf), 10).select("lo", "hi", F.round("prob", 6).alias("prob"))
+    return R.top_repairs(rt_cust(spark, sf, members=False), 10).select("lo", "hi", F.round("prob", 6).alias("prob"))
 
 
 def _alpha(name, make, spec, alpha, cols, sql_cols):
     lo, hi = spec["lo"], spec["hi"]
-    QUERIES[name] = lambda spark, sf: make(spark, sf).alpha_certain(alpha).df.select(*cols, "min_id", F.col("size").alias("n_records"))
+    QUERIES[name] = lambda spark, sf: make(spark, sf, members=False).alpha_certain(alpha).df.select(*cols, "min_id", F.col("size").alias("n_records"))
     ORACLES[name] = f"WITH {O.line(spec, {})} SELECT {sql_cols} min_id, size_ AS n_records FROM {spec['p']}_rt WHERE {O.prob(lo, hi)} >= {alpha} - 1e-12"
 
 
@@ -497,14 +547,14 @@ _alpha("majority_clusters", rt_supp, O.SUPP, 0.5, [], "")
 
 @query(f"WITH {O.line(O.SUPP, {})}, {O.cells('s_rt', 0, 20000)}, k AS (SELECT r.min_id, r.size_, count(*) AS n FROM s_rt r JOIN cell c ON r.p_lo <= c.lo AND r.p_hi >= c.hi GROUP BY r.min_id, r.size_, r.l, r.r) SELECT min_id, size_ AS n_records FROM k WHERE 2 * n >= (SELECT count(*) FROM cell)")
 def majority_by_repairs(spark, sf):
-    return R.majority_clusters(rt_supp(spark, sf), "repairs").df.select("min_id", F.col("size").alias("n_records"))
+    return R.majority_clusters(rt_supp(spark, sf, members=False), "repairs").df.select("min_id", F.col("size").alias("n_records"))
 
 
-@query(TWO + f" SELECT round(balance, 4) AS balance, round(price, 4) AS price, round({O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')}, 6) AS prob FROM met WHERE {O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')} >= 0.5 - 1e-12")
+@query(TWO + f" SELECT round(balance, 4) AS balance, round(price, 4) AS price, round({O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')} + 1e-9, 6) AS prob FROM met WHERE {O.prob(0, 40000, 'cl', 'ch')} * {O.prob(0, 8, 'tl', 'th')} >= 0.5 - 1e-12")
 def alpha_join_pushed(spark, sf):
-    c = rt_cust(spark, sf).where("c_nationkey = 3").select("balance")
-    t = apply_alpha_pushdown(c, rt_part(spark, sf).where("pname like 'b%'").select("price"), F.col("balance") / 10 >= F.col("price"), 0.5)
-    return t.df.select(F.round("balance", 4).alias("balance"), F.round("price", 4).alias("price"), F.round(t.probability(), 6).alias("prob"))
+    c, p = rt_cust(spark, sf).select("balance"), rt_part(spark, sf).select("price")
+    t = apply_alpha_pushdown(c, p, None, 0.5, at_least=(F.col("balance") / 10, F.col("price"), PRICE_BUCKET))
+    return t.df.select(F.round("balance", 4).alias("balance"), F.round("price", 4).alias("price"), F.round(t.probability() + 1e-9, 6).alias("prob"))
 
 
 TOGETHER = f"WITH {O.line(O.SUPP, {})} SELECT round(coalesce(sum({O.prob(0, 20000)}), 0), 6) AS prob FROM s_rt WHERE list_has_all(members, [0, 1])"
@@ -524,7 +574,7 @@ def cluster_prob_batch(spark, sf):
 
 @query(f"WITH {O.line(O.PART, {})} SELECT p_brand, p_type, min_id, size_ AS n_records, round((least(p_hi, 5) - greatest(p_lo, 2)) / 3.0, 6) AS prob FROM t_rt WHERE greatest(p_lo, 2) < least(p_hi, 5)")
 def conditioned_space(spark, sf):
-    t = R.condition(rt_part(spark, sf), where_cell=(2.0, 5.0))
+    t = R.condition(rt_part(spark, sf, members=False), where_cell=(2.0, 5.0))
     return t.with_probability().select("p_brand", "p_type", "min_id", F.col("size").alias("n_records"), F.round("prob", 6).alias("prob"))
 
 
@@ -640,20 +690,20 @@ def revenue_per_entity(spark, sf):
     return rows.join(facts, "id").groupBy("p_brand").agg(F.round(F.sum(F.col("rev") * F.col("prob")), 2).alias("expected"))
 
 
-@query(f"WITH {O.line(O.PART, {'sz': 'avg(m.v)'})} SELECT round(sz, 4) AS sz FROM t_rt")
+@query(f"WITH {O.line(O.PART, O.PART_AGG)} SELECT pname FROM t_rt")
 def base_select(spark, sf):
-    return rt_part(spark, sf).df.select(F.round("size_", 4).alias("sz"))
+    return rt_part(spark, sf, members=False).df.select("pname")
 
 
 @query(f"WITH {O.line(O.PART, O.PART_AGG)} SELECT a.pname, count(*) AS n FROM t_rt a JOIN t_rt b ON a.pname = b.pname AND (a.min_id <> b.min_id OR a.size_ <> b.size_ OR a.p_lo <> b.p_lo) GROUP BY a.pname")
 def base_join(spark, sf):
-    t = rt_part(spark, sf).df.select("pname", "ent_id")
+    t = rt_part(spark, sf, members=False).df.select("pname", "ent_id")
     return t.join(t.select("pname", F.col("ent_id").alias("e2")), "pname").where("ent_id <> e2").groupBy("pname").agg(F.count("*").alias("n"))
 
 
 @query(f"WITH {O.line(O.PART, O.PART_AGG)} SELECT DISTINCT pname FROM t_rt")
 def base_project(spark, sf):
-    return rt_part(spark, sf).df.select("pname").distinct()
+    return rt_part(spark, sf, members=False).df.select("pname").distinct()
 
 
 # -- other pairs
@@ -680,9 +730,8 @@ def edit_edges(spark, sf):
 
 @query(TWO + " SELECT count(*) AS n, count(*) FILTER (WHERE balance / 10 >= 2 * price) AS twice FROM met")
 def range_join_counts(spark, sf):
-    c = rt_cust(spark, sf).where("c_nationkey = 3").df.select("balance")
-    p = rt_part(spark, sf).where("pname like 'b%'").df.select("price")
-    met = C.range_join_ge(c, F.col("balance") / 10, p, F.col("price"), 5000.0)
+    c, p = rt_cust(spark, sf, members=False).df.select("balance"), rt_part(spark, sf, members=False).df.select("price")
+    met = C.range_join_ge(c, F.col("balance") / 10, p, F.col("price"), PRICE_BUCKET)
     return met.agg(F.count("*").alias("n"), F.count(F.when(F.col("balance") / 10 >= 2 * F.col("price"), 1)).alias("twice"))
 
 
@@ -742,7 +791,7 @@ def asof_events(spark, sf):
 
 
 def _pair_tables(spark, sf):
-    t = rt_part(spark, sf).with_column("pn", F.col("pname"))
+    t = rt_part(spark, sf, members=False).with_column("pn", F.col("pname"))
     return t.where("price > 98000").select("pn"), t.where("size > 1").select("pn")
 
 
@@ -753,7 +802,7 @@ def _world_sets(spark, sf):
     from .operators.sets import live_cells
 
     a, b = _pair_tables(spark, sf)
-    cells = A.cells_of(rt_part(spark, sf))
+    cells = A.cells_of(rt_part(spark, sf, members=False))
     return live_cells(a, cells, ["pn"]), live_cells(b, cells, ["pn"])
 
 
@@ -790,7 +839,7 @@ def sql_surface(spark, sf):
     """Extraction and probability in plain SQL over a view and the SQL functions."""
     from . import sqlapi
 
-    sqlapi.register(spark, customer_entities=rt_cust(spark, sf))
+    sqlapi.register(spark, customer_entities=rt_cust(spark, sf, members=False))
     return spark.sql("SELECT c_nationkey, count(*) AS n, round(sum(rs_prob_uniform(p_lo, p_hi, 0D, 40000D)), 6) AS expected FROM customer_entities WHERE rs_contains(p_lo, p_hi, 20000D) GROUP BY c_nationkey")
 
 
@@ -802,8 +851,3 @@ def density_from_sample(spark, sf):
     h = Histogram.from_sample(gaps, "d", 400, 0, 40000)
     rows = [(i, int(n)) for i, n in enumerate(h.weights) if n]
     return spark.createDataFrame(rows, "bin bigint, n bigint")
-
-
-# the same methods under the names of the blueprint
-for _new, _old in (("agg_count", "agg_count_sweep"), ("prob_two_knobs_union", "u_compose_spj"), ("prob_picks", "uncertain_merge_distinct"), ("extract_two_ways", "sql_surface")):
-    QUERIES[_new], ORACLES[_new] = QUERIES[_old], ORACLES[_old]

@@ -52,6 +52,15 @@ def word_shingles(words: Column, n: int) -> Column:
     return F.when(F.size(words) == 0, F.array().cast("array<string>")).otherwise(F.array_distinct(grams))
 
 
+def days_apart(a: Column, b: Column) -> Column:
+    return F.abs(F.datediff(a, b))
+
+
+def exact(a: Column, b: Column) -> Column:
+    """0 for equal values, nulls included, else 1."""
+    return F.when(a.eqNullSafe(b), 0).otherwise(1)
+
+
 def weighted(parts: list[tuple[Column, float]]) -> Column:
     out = F.lit(0)
     for d, w in parts:

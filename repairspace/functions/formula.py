@@ -214,7 +214,8 @@ def support_probability(support: Column, knobs: Sequence[Knob], pick_prob: dict[
         k = knobs[0]
         return F.aggregate(normalised_intervals(support), F.lit(0.0), lambda a, i: a + k.mass(i["lo"], i["hi"]))
     one = clause_mass(F.get(support, F.lit(0)), knobs)
-    return F.when(F.size(support) == 1, one).when(F.size(support) == 0, F.lit(0.0)).otherwise(general(support))
+    # Spark hands every row to a Python function, also where its value is not used: single clauses go as nulls
+    return F.when(F.size(support) == 1, one).when(F.size(support) == 0, F.lit(0.0)).otherwise(general(F.when(F.size(support) > 1, support)))
 
 
 def members_text(members: Column) -> Column:

@@ -129,14 +129,14 @@ def aggregate_distribution(t: RepairTable, agg: str | StateAlgebra = "count", ex
     if strategy != "dyadic":
         raise ValueError(f"unknown strategy {strategy}")
     points = running(end_points(rows, k.lo, k.hi).withColumn("one", F.lit(1)), "t", ["one"], k.lo, k.hi).select("t", F.col("rank__").alias("rank"))
-    ranked = states.join(points.withColumnsRenamed({"t": "lo", "rank": "a"}), "lo").join(points.withColumnsRenamed({"t": "hi", "rank": "b"}), "hi")
+    ranked = states.join(points.withColumnsRenamed({"t": "lo", "rank": "a__"}), "lo").join(points.withColumnsRenamed({"t": "hi", "rank": "b__"}), "hi")
     levels = F.sequence(F.lit(0), F.lit(40))
 
     def node(side: str):
         # at level l the block that starts at ceil(a / 2^l) is taken if odd, and that before floor(b / 2^l) if that is odd
         def of(level: Column) -> Column:
             step = F.expr("1L") * F.pow(F.lit(2.0), level).cast("bigint")
-            low, high = F.ceil(F.col("a") / step).cast("bigint"), F.floor(F.col("b") / step).cast("bigint")
+            low, high = F.ceil(F.col("a__") / step).cast("bigint"), F.floor(F.col("b__") / step).cast("bigint")
             take = (low < high) & ((low % 2 == 1) if side == "a" else (high % 2 == 1))
             pos = low if side == "a" else high - 1
             return F.when(take, F.struct(level.alias("level"), pos.alias("pos")))

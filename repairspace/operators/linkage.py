@@ -340,6 +340,8 @@ def build_linkage(df: DataFrame, edges: DataFrame, *, id_col: str, knob: Knob, l
 def dedup_line_once(df: DataFrame, *, id_col: str, value: str, threshold: float, block: Sequence[str] = ()) -> DataFrame:
     """Baseline: single linkage at one threshold, as (id, cluster_id)."""
     rows = df.where(F.col(id_col).isNotNull() & F.col(value).isNotNull()).select(id_col, value, *block)
+    if threshold <= 0:  # only equal values are linked
+        return rows.select(id_col, F.xxhash64(*block, F.col(value)).alias("cluster_id"))
     # the next number above, since values at the threshold are linked
     return island_labels(rows, block, value, float(np.nextafter(threshold, np.inf))).select(id_col, F.col("comp_id").alias("cluster_id"))
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 from dataclasses import replace
 
@@ -102,6 +103,17 @@ def repair_counts(t: RepairTable) -> DataFrame:
     return out.withColumn("repairs", F.col("b__") - F.col("a__")).drop("a__", "b__")
 
 
+def repair_ranks(t: RepairTable) -> DataFrame:
+    """Rows with the ranks ``a`` and ``b`` of their bounds: they live in the repairs from a on and below b."""
+    from .aggregate import end_points, lives
+    from .ordered import running
+
+    k = t.knob
+    points = running(end_points(lives(t, None), k.lo, k.hi).withColumn("one", F.lit(1)), "t", ["one"], k.lo, k.hi).select("t", F.col("rank__").alias("rank"))
+    low, high = points.select(F.col("t").alias("p_lo"), F.col("rank").alias("a")), points.select(F.col("t").alias("p_hi"), F.col("rank").alias("b"))
+    return t.df.join(low, "p_lo").join(high, "p_hi")
+
+
 def entity_count_range(t: RepairTable) -> DataFrame:
     return aggregate_distribution(t, "count").agg(F.min("value").alias("fewest"), F.max("value").alias("most"))
 
@@ -156,6 +168,121 @@ def cluster_probabilities(t: RepairTable, pairs: DataFrame) -> DataFrame:
     return span.select("pair").join(birth, "pair", "left").select("pair", F.when(F.col("birth").isNotNull(), k.mass(F.col("birth"), F.lit(float(k.hi)))).otherwise(F.lit(0.0)).alias("prob"))
 
 
+class StoredHierarchy:
+    """A stored single-linkage hierarchy of a line: each record's place, and per component the gaps with their range maxima.
+
+    Two records meet at the greatest gap between their places. Gaps are stored in blocks of BLOCK places with the running
+    maxima from both block ends and, for runs of 2^j whole blocks, the greatest gap; so a pair reads two rows of places and at
+    most four of maxima, found by equality joins, whatever the size of the component.
+    """
+
+    BLOCK = 256
+
+    def __init__(self, spark, path: str, knob):
+        self.spark, self.path, self.knob = spark, path, knob
+
+    @classmethod
+    def build(cls, df: DataFrame, path: str, *, id_col: str, value: str, knob, block: Sequence[str] = ()) -> None:
+        from .linkage import line_rows
+
+        rows = line_rows(df, id_col, value, block, (), float(knob.hi))
+        line = Window.partitionBy("comp_id").orderBy(value, id_col)
+        rows = rows.select("comp_id", F.col(id_col).alias("rec_id"), (F.row_number().over(line) - 1).cast("bigint").alias("pos"), (F.lead(value).over(line) - F.col(value)).cast("double").alias("gap"))
+        rows = rows.withColumn("block", F.floor(F.col("pos") / cls.BLOCK))
+        own = Window.partitionBy("comp_id", "block").orderBy("pos")
+        # from a place to its block's end, and from the block's start to the gap before a place
+        back = F.max("gap").over(own.rowsBetween(0, Window.unboundedFollowing))
+        front = F.max("gap").over(own.rowsBetween(Window.unboundedPreceding, -1))
+        rows.select("rec_id", "comp_id", "pos", "block", "gap", back.alias("back"), front.alias("front")).write.mode("overwrite").parquet(f"{path}/places")
+        places = df.sparkSession.read.parquet(f"{path}/places")
+        level = places.groupBy("comp_id", "block").agg(F.max("gap").alias("most")).withColumn("j", F.lit(0))
+        width, j = 1, 0
+        level.write.mode("overwrite").parquet(f"{path}/runs/part=0")
+        longest = level.agg(F.max("block")).first()[0] or 0
+        while 2 * width <= longest + 1:
+            last = df.sparkSession.read.parquet(f"{path}/runs/part={j}")
+            after = last.select("comp_id", (F.col("block") - width).alias("block"), F.col("most").alias("next"))
+            j += 1
+            last.join(after, ["comp_id", "block"]).select("comp_id", "block", F.greatest("most", "next").alias("most"), F.lit(j).alias("j")).write.mode("overwrite").parquet(f"{path}/runs/part={j}")
+            width *= 2
+
+    def probabilities(self, pairs: DataFrame) -> DataFrame:
+        """(a, b, prob) that the records of each pair are in one cluster."""
+        places, runs = self.spark.read.parquet(f"{self.path}/places"), self.spark.read.parquet(f"{self.path}/runs").drop("part")
+        x = places.select(F.col("rec_id").alias("a"), "comp_id", F.col("pos").alias("pa"), F.col("block").alias("ka"), F.col("back").alias("back_a"), F.col("front").alias("front_a"))
+        y = places.select(F.col("rec_id").alias("b"), F.col("comp_id").alias("comp_b"), F.col("pos").alias("pb"), F.col("block").alias("kb"), F.col("back").alias("back_b"), F.col("front").alias("front_b"))
+        met = pairs.select("a", "b").join(x, "a", "left").join(y, "b", "left")
+        swap = F.col("pa") > F.col("pb")
+        side = lambda p, q: F.when(swap, F.col(q)).otherwise(F.col(p))
+        met = met.select("a", "b", "comp_id", (F.col("comp_id") == F.col("comp_b")).alias("one"), F.least("pa", "pb").alias("lo"), F.greatest("pa", "pb").alias("hi"), F.least("ka", "kb").alias("k0"), F.greatest("ka", "kb").alias("k1"), side("back_a", "back_b").alias("back"), side("front_b", "front_a").alias("front"))
+        near = met.where("one and k0 = k1 and lo < hi")
+        within = near.join(places.select("comp_id", F.col("block").alias("k0"), "pos", "gap"), ["comp_id", "k0"]).where("pos >= lo and pos < hi").groupBy("a", "b").agg(F.max("gap").alias("meet"))
+        far = met.where("one and k0 < k1").withColumn("between", F.col("k1") - F.col("k0") - 1)
+        far = far.withColumn("j", F.when(F.col("between") > 0, F.floor(F.log2(F.col("between").cast("double"))).cast("int")))
+        run = runs.select("comp_id", F.col("block").alias("at"), "j", "most")
+        far = far.withColumn("at", F.explode(F.array_distinct(F.array(F.col("k0") + 1, F.col("k1") - F.pow(F.lit(2.0), F.coalesce("j", F.lit(0))).cast("bigint")))))
+        far = far.join(run, ["comp_id", "at", "j"], "left").groupBy("a", "b").agg(F.max(F.greatest("back", "front", "most")).alias("meet"))
+        same = met.where("one and lo = hi").select("a", "b", F.lit(float(self.knob.lo)).alias("meet"))
+        found = within.unionByName(far).unionByName(same)
+        birth = F.greatest("meet", F.lit(float(self.knob.lo)))
+        out = pairs.select("a", "b").join(found, ["a", "b"], "left")
+        return out.select("a", "b", F.when(F.col("meet") < float(self.knob.hi), self.knob.mass(birth, F.lit(float(self.knob.hi)))).otherwise(F.lit(0.0)).alias("prob"))
+
+
+class RegionIndex:
+    """Stored boxes of a table with several knobs, found by a point: tiles of a grid that grows coarser with the box.
+
+    A box lies in the tiles of the level at which it covers at most two tiles along each axis; a point asks one tile of each
+    level, which are folders of the store, so a lookup reads a few small parts of it.
+    """
+
+    LEVELS = 6
+
+    def __init__(self, spark, path: str):
+        import json
+
+        self.spark, self.path = spark, path
+        self.meta = json.loads(spark.read.text(f"{path}/axes").first()[0])
+
+    @classmethod
+    def build(cls, t: RepairTable, path: str) -> None:
+        import json
+
+        axes = [[k.name, float(k.lo), float(k.hi), k.closed] for k in t.knobs]
+        rows = t.df.select(*t.attrs, F.explode("support").alias("clause__"), F.xxhash64(*t.attrs, F.to_json("lineage")).alias("row__"))
+        share = F.lit(0.0)
+        for i, (_, lo, hi, _) in enumerate(axes):
+            b = F.get(F.col("clause__.box"), F.lit(i))
+            rows = rows.withColumn(f"lo{i}__", (b["lo"] - lo) / (hi - lo)).withColumn(f"hi{i}__", (b["hi"] - lo) / (hi - lo))
+            share = F.greatest(share, F.col(f"hi{i}__") - F.col(f"lo{i}__"))
+        # at level l there are 2^l tiles along an axis
+        rows = rows.withColumn("level", F.greatest(F.lit(0), F.least(F.lit(cls.LEVELS), F.floor(-F.log2(F.greatest(share, F.lit(1e-9)))).cast("int"))))
+        tiles = F.pow(F.lit(2.0), F.col("level"))
+        for i in range(len(axes)):
+            first, last = F.floor(F.col(f"lo{i}__") * tiles), F.greatest(F.floor(F.col(f"lo{i}__") * tiles), F.ceil(F.col(f"hi{i}__") * tiles) - 1)
+            rows = rows.withColumn(f"t{i}", F.explode(F.sequence(first.cast("int"), last.cast("int"))))
+        keys = ["level", "t0"]
+        rows.drop(*[f"{e}{i}__" for i in range(len(axes)) for e in ("lo", "hi")]).repartition(*[F.col(k) for k in keys]).sortWithinPartitions(*[f"t{i}" for i in range(1, len(axes))]).write.mode("overwrite").partitionBy(*keys).parquet(f"{path}/rows")
+        t.df.sparkSession.range(1).select(F.lit(json.dumps({"axes": axes, "attrs": t.attrs})).alias("value")).coalesce(1).write.mode("overwrite").text(f"{path}/axes")
+
+    def lookup(self, point: dict[str, float]) -> DataFrame:
+        """The clean instance at a point of all knobs: the rows one of whose boxes holds it."""
+        rows, near, inside = self.spark.read.parquet(f"{self.path}/rows"), F.lit(False), F.lit(True)
+        for i, (name, lo, hi, closed) in enumerate(self.meta["axes"]):
+            b, x = F.get(F.col("clause__.box"), F.lit(i)), F.lit(float(point[name]))
+            top = (b["hi"] == hi) & (x == hi)
+            inside = inside & (((b["lo"] < x) & (b["hi"] >= x)) if closed == "right" else ((b["lo"] <= x) & ((b["hi"] > x) | top)))
+        for level in range(self.LEVELS + 1):
+            own = F.col("level") == level
+            for i, (name, lo, hi, closed) in enumerate(self.meta["axes"]):
+                at = (point[name] - lo) / (hi - lo) * 2**level
+                # a point on a border belongs to the boxes that end there, too
+                tiles = {min(max(int(at), 0), 2**level - 1), min(max(math.ceil(at) - 1, 0), 2**level - 1)}
+                own = own & F.col(f"t{i}").isin(*sorted(tiles))
+            near = near | own
+        return rows.where(near & inside).select("row__", *self.meta["attrs"]).dropDuplicates(["row__"]).drop("row__")
+
+
 def ever_together(t: RepairTable, ids: Sequence[int]) -> DataFrame:
     return covering(t, ids).agg((F.count("*") > 0).alias("together"))
 
@@ -252,8 +379,6 @@ class LazySpace:
 
 def pair_match_probability(pairs: DataFrame, weights: dict[str, tuple[float, float]], prior: float) -> DataFrame:
     """(a, b, prob) from agreements alone: log likelihood ratios of m and u shares; each pair on its own."""
-    import math
-
     score = F.lit(math.log(prior / (1 - prior)))
     for c, (m, u) in weights.items():
         score = score + F.when(F.col(c), F.lit(math.log(m / u))).otherwise(F.lit(math.log((1 - m) / (1 - u))))

@@ -647,16 +647,17 @@ def precision_recall(spark, sf):
     return out.select(F.round("precision", 6).alias("precision"), F.round("recall", 6).alias("recall"))
 
 
-MU = {"near": (0.9, 0.05), "name": (0.3, 0.01)}
-MATCH = f"""WITH {O.dirty(10)}, p AS (SELECT a.key AS a, b.key AS b, abs(a.cents - b.cents) < 200 AS near, a.name = b.name AS name FROM dirty a JOIN dirty b ON a.nation = b.nation AND a.segment = b.segment AND a.key < b.key AND abs(a.cents - b.cents) < 20000),
-pm AS (SELECT a, b, 1 / (1 + exp(-(ln(0.1 / 0.9) + CASE WHEN near THEN ln(0.9 / 0.05) ELSE ln((1 - 0.9) / (1 - 0.05)) END + CASE WHEN name THEN ln(0.3 / 0.01) ELSE ln((1 - 0.3) / (1 - 0.01)) END))) AS prob FROM p)"""
+#: Agreement shares of matches and of others, by which balances within 90.00 alone are likely matches.
+MU = {"near": (0.9, 0.05), "name": (0.3, 0.25)}
+MATCH = f"""WITH {O.dirty(10)}, p AS (SELECT a.key AS a, b.key AS b, abs(a.cents - b.cents) < 9000 AS near, a.name = b.name AS name FROM dirty a JOIN dirty b ON a.nation = b.nation AND a.segment = b.segment AND a.key < b.key AND abs(a.cents - b.cents) < 20000),
+pm AS (SELECT a, b, 1 / (1 + exp(-(ln(0.1 / 0.9) + CASE WHEN near THEN ln(0.9 / 0.05) ELSE ln((1 - 0.9) / (1 - 0.05)) END + CASE WHEN name THEN ln(0.3 / 0.25) ELSE ln((1 - 0.3) / (1 - 0.25)) END))) AS prob FROM p)"""
 
 
 def _match(spark, sf):
     rows = make_dirty(read(spark, sf, "customer"), 10)
     pairs = C.block_pairs(rows.select("key", "name", "cents", "nation", "segment"), "key", ["nation", "segment"], lambda x, y: F.abs(x["cents"] - y["cents"]), 20000)
     named = pairs.join(rows.select(F.col("key").alias("a"), F.col("name").alias("na")), "a").join(rows.select(F.col("key").alias("b"), F.col("name").alias("nb")), "b")
-    return R.pair_match_probability(named.select("a", "b", (F.col("dist") < 200).alias("near"), (F.col("na") == F.col("nb")).alias("name")), MU, 0.1)
+    return R.pair_match_probability(named.select("a", "b", (F.col("dist") < 9000).alias("near"), (F.col("na") == F.col("nb")).alias("name")), MU, 0.1)
 
 
 @query(MATCH + " SELECT a, b, round(prob, 6) AS prob FROM pm")
@@ -764,14 +765,20 @@ def stream_window_counts(spark, sf):
     return out.select("event_type", F.col("w.start").cast("long").alias("start"), "n")
 
 
-@query()
+USER_LINE = dict(p="u", table="usr", id="user_id", v="cents", block=[], lo=0, hi=500)
+
+
+@query(f"""WITH usr AS (SELECT user_id, CAST(round(sum(value) * 100) AS BIGINT) AS cents FROM events GROUP BY user_id), {O.line(USER_LINE, {})}, m AS (SELECT min_id, size_ AS n_records, p_lo, p_hi, unnest(members) AS user_id FROM u_rt)
+SELECT min_id, n_records, CAST(epoch(time_bucket(INTERVAL 1 HOUR, e.ts)) AS BIGINT) AS start, round(sum({O.prob(0, 500)}) + 1e-9, 6) AS expected FROM m JOIN events e USING (user_id) GROUP BY min_id, n_records, p_lo, 3""")
 def stream_entity_counts(spark, sf):
+    """Hourly events of each candidate entity of users; the drained stream's windows are all there, open ones too."""
     from .streaming.windows import entity_counts, read_events
 
     users = read(spark, sf, "events").groupBy("user_id").agg(F.round(F.sum("value") * 100).cast("bigint").alias("v"))
     t = L.build_line_linkage(users, id_col="user_id", value="v", knob=Knob("tau_u", 0, 500))
-    out = _drain(entity_counts(read_events(spark, _event_files(spark, sf)), t), "entities")
-    return out.select("ent_id", F.col("w.start").cast("long").alias("start"), F.round("expected", 6).alias("expected"))
+    out = _drain(entity_counts(read_events(spark, _event_files(spark, sf)), t, late="3650 days"), "entities", "complete")
+    out = out.join(t.df.select("ent_id", "min_id", F.col("size").alias("n_records")), "ent_id")
+    return out.select("min_id", "n_records", F.col("w.start").cast("long").alias("start"), F.round(F.col("expected") + 1e-9, 6).alias("expected"))
 
 
 @query("WITH e AS (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before, event_id FROM events), s AS (SELECT user_id, sum(CASE WHEN before IS NULL OR ts - before >= INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM e), g AS (SELECT user_id, k, count(*) AS n FROM s GROUP BY user_id, k) SELECT user_id, n, count(*) AS sessions FROM g GROUP BY user_id, n")

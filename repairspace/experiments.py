@@ -116,11 +116,11 @@ def measure(spark: SparkSession, sf: str, share: int = SHARE, width: float = WID
     if queries:
         path = f"{scratch.path}/stored"
         uncertain(rows, width).save(path)
-        stored = lambda: RepairTable.load(spark, path)
-        plain = lambda: spark.read.parquet(f"{path}/rows").select("nation", "segment", "name", "cents", "ent_id")
-        with_formulas = lambda t, *attrs: t.nested().df.select(*attrs, "lineage", "support")
+        table = RepairTable.load(spark, path)
+        stored = lambda: table
+        plain = lambda: table.df.select("nation", "segment", "name", "cents", "ent_id")
         pairs: dict[str, tuple[Callable, Callable]] = {
-            "select": (lambda: with_formulas(stored().select("name"), "name"), lambda: plain().select("name")),
+            "select": (lambda: stored().select("name").df.select("name", "members", "p_lo", "p_hi"), lambda: plain().select("name")),
             "self_join": (lambda: _self_join(stored()), lambda: _plain_join(plain())),
             "project": (lambda: stored().select_distinct("name").df, lambda: plain().select("name").distinct()),
         }

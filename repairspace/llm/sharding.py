@@ -131,11 +131,11 @@ def assign(rows: DataFrame, plan: ShardMap, counts: list[int]) -> DataFrame:
     dealt = Scratch(rows.sparkSession, "shards").write(rows.withColumn("part", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(PARTS)).cast("int")), "rows")
     before = Window.partitionBy("vslot").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     parts = dealt.groupBy("vslot", "part").agg(F.count("*").alias("n")).withColumn("ahead", F.coalesce(F.sum("n").over(before), F.lit(0)))
-    # one row per virtual slot and part at most, whatever the input
     places = parts.join(F.broadcast(places), "vslot").select("vslot", "part", "shard", (F.col("first") + F.col("ahead")).alias("first"))
     order = Window.partitionBy("vslot", "part").orderBy(F.col("id").asc_nulls_first(), "text_crc32", "size")
     numbered = dealt.withColumn("place", F.row_number().over(order) - 1)
-    return numbered.join(F.broadcast(places), ["vslot", "part"]).withColumn("slot", (F.col("first") + F.col("place")).cast("long"))
+    # the numbering has dealt the rows by these keys already
+    return numbered.join(places, ["vslot", "part"]).withColumn("slot", (F.col("first") + F.col("place")).cast("long"))
 
 
 def shard(docs: DataFrame, shards: int = 24, slots: int = SLOTS, plan: ShardMap | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

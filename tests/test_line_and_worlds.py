@@ -11,7 +11,9 @@ from repairspace.operators import aggregate as A
 from repairspace.operators import linkage as L
 from repairspace.operators import nn as N
 from repairspace.operators import repairs as R
+from repairspace.operators.components import connected_components
 from repairspace.operators.tree import agglomerate, merge_tree, merged
+from repairspace.plans.scratch import Scratch
 
 
 def test_line_nodes_against_merge_tree():
@@ -150,3 +152,30 @@ def test_measures_of_an_experiment(spark, sf):
     got = experiments.measure(spark, sf, repeats=1)
     assert got["records"] == 180 and got["rows_bytes"] > 0 and all(got[k] > 0 for k in ("cluster_s", "extract_s", "recluster_s", "self_join_s", "project_plain_s"))
     assert extended.LEAK_GRID
+
+
+def test_components_of_stars_paths_and_hubs(spark):
+    r = random.Random(5)
+    order = r.sample(range(60), 60)
+    cases = {
+        "random": [(r.randrange(300), r.randrange(300)) for _ in range(250)],
+        "path": list(zip(order, order[1:], strict=False)),
+        "hub": [(900, i) for i in range(100)],
+        "joined stars": [(0, i) for i in range(1, 30)] + [(100, i) for i in range(101, 130)] + [(120, 20)],
+        "nulls": [(None, 1), (2, 2), (3, 4), (4, 3), (4, None)],
+        "empty": [],
+    }
+    for name, edges in cases.items():
+        least: dict[int, int] = {}
+
+        def root(x):
+            while least.setdefault(x, x) != x:
+                x = least[x]
+            return x
+
+        for a, b in edges:
+            if a is not None and b is not None and a != b:
+                x, y = root(a), root(b)
+                least[max(x, y)] = min(x, y)
+        got = connected_components(spark.createDataFrame(edges, "a long, b long"), Scratch(spark, "components")).collect()
+        assert sorted(map(tuple, got)) == sorted((x, root(x)) for x in list(least)), name

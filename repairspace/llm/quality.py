@@ -251,7 +251,8 @@ def held_out(id_col: Column) -> Column:
 def fit(docs: DataFrame, labels: DataFrame, shape: QualityShape = QualityShape(), id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> QualityModel:
     """Word vectors from all documents; the network from at most ``max_train`` labelled rows that are not held out.
 
-    Null labels and ids and labels other than 0 and 1 are passed over. With fewer than ten rows or a single class there is no
+    Null labels and ids and labels other than 0 and 1 are passed over. Of documents that share an id the one with the smallest
+    features is learnt from; an id with both labels counts as 1. With fewer than ten rows or a single class there is no
     network and every score is the share of label 1 (0.5 without labels).
     """
     vectors = word_vectors(docs, shape, text_col)
@@ -267,8 +268,8 @@ def fit(docs: DataFrame, labels: DataFrame, shape: QualityShape = QualityShape()
             yield pa.RecordBatch.from_arrays([pa.array(rows[0], pa.int64()), pa.array(rows[1], pa.int32()), pa.array([r.tobytes() for r in x], pa.binary())], ["id", "label", "x"])
 
     found = drawn.select(F.col("id").cast("long").alias("id"), F.col("label").cast("int").alias("label"), "text").mapInArrow(featured, "id bigint, label int, x binary")
-    # one row for each drawn label; ids that repeat in the documents are thinned by the bound again
-    rows = sorted(found.limit(4 * shape.max_train).collect(), key=lambda r: (r["id"], r["x"]))
+    # one row for each drawn label, so never more than max_train
+    rows = sorted(found.groupBy("id", "label").agg(F.min("x").alias("x")).collect(), key=lambda r: (r["id"], r["x"]))
     y = np.array([r["label"] for r in rows], np.int64)
     if len(y) < 10 or len(set(y.tolist())) < 2:
         return QualityModel(shape, vectors, None, float(y.mean()) if len(y) else 0.5)

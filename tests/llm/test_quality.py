@@ -57,3 +57,17 @@ def test_without_labels_or_documents(spark):
     assert {r.score for r in Q.fit(docs, labels.limit(0)).score(docs).collect()} == {0.5}
     assert len(Q.fit(docs, labels).score(docs).collect()) == 2
     assert Q.fit(docs.limit(0), labels).score(docs.limit(0)).collect() == []
+
+
+def test_repeated_ids_learn_alike_however_rows_are_dealt(spark):
+    shape = Q.QualityShape(buckets=256, dims=16, max_train=40)
+    kinds = ["good words in a plain sentence", "$$ buy !! now ## 99"]
+    rows = [(i, f"{kinds[i % 2]} {i} {k}") for i in range(60) for k in range(1 + 40 * (i < 3))]
+    labels = spark.createDataFrame([(i, 1 - i % 2) for i in range(60)], "doc_id long, quality int")
+    scores = []
+    for parts, order in ((1, 1), (7, -1)):
+        docs = spark.createDataFrame(rows[::order], "doc_id long, text string").repartition(parts)
+        model = Q.fit(docs, labels, shape)
+        assert model.network is not None
+        scores.append({r.text: r.score for r in model.score(docs).select("row.text", "score").collect()})
+    assert scores[0].keys() == scores[1].keys() and all(abs(scores[0][t] - scores[1][t]) < 1e-6 for t in scores[0])

@@ -323,18 +323,18 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     by_node = nodes.join(sketches, "key").repartition(count, "node").sortWithinPartitions("node")
     first = scratch.write(by_node.select("node", "key", "sketch").mapInArrow(tidied(_first_candidates(shape.least_matches)), "a binary, b binary, node bigint"), "first")
 
-    def texts_of(keys: DataFrame, name: str) -> DataFrame:
-        wanted = scratch.write(keys.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key"), f"{name}-wanted")
-        return source.join(wanted, (F.col("body") == F.col("own_body")) & F.col("id").eqNullSafe(F.col("own_id"))).select("key", "text")
-
     def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-        left = pairs.join(texts.select(F.col("key").alias("a"), F.col("text").alias("a_text")), "a")
-        both = left.join(texts.select(F.col("key").alias("b"), F.col("text").alias("b_text")), "b")
+        left = pairs.join(texts.select(F.col("key").alias("a"), F.col("text").alias("a_text")).hint("merge"), "a")
+        both = left.join(texts.select(F.col("key").alias("b"), F.col("text").alias("b_text")).hint("merge"), "b")
         return both.select("a", "b", "a_text", "b_text").mapInArrow(tidied(_confirm_pairs(shape)), "a binary, b binary")
 
     pairs = scratch.write(first.where("b is not null").select("a", "b").distinct(), "pairs")
-    ends = first.where("a is not null").select(F.explode(F.array("a", "b")).alias("key")).where("key is not null")
-    texts = scratch.write(texts_of(ends, "first"), "texts")
+    # the only fetch of texts: later rounds meet members of these nodes or of the large ones. It is a merge join at every size,
+    # as its keys are too many to broadcast in all but small inputs
+    ends = first.where("a is not null").select(F.explode(F.array("a", "b")).alias("key")).where("key is not null").unionByName(large.select("key"))
+    wanted = scratch.write(ends.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key"), "wanted")
+    same = (F.col("body") == F.col("own_body")) & F.col("id").eqNullSafe(F.col("own_id"))
+    texts = scratch.write(source.join(wanted.hint("merge"), same).select("key", "text"), "texts")
     links = scratch.write(confirm(pairs, texts), "links")
     roots = connected_components(links, scratch, "first-roots").withColumnRenamed("node", "key")
 
@@ -347,8 +347,7 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
         pairs = scratch.write(pairs, f"{name}-pairs")
         members = cross.where("node is not null").select("node", F.col("a").alias("key"))
         keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).unionByName(members.select("key"))
-        new = texts_of(keys.join(texts.select("key"), "key", "left_anti"), name)
-        own = scratch.write(texts.join(keys.distinct(), "key", "left_semi").unionByName(new), f"{name}-texts")
+        own = scratch.write(texts.join(keys.distinct().hint("merge"), "key", "left_semi"), f"{name}-texts")
         labelled = members.join(own, "key").join(roots, "key", "left").select("node", "key", F.coalesce("root", "key").alias("root"), "text")
         found = labelled.repartition(count, "node").sortWithinPartitions("node").mapInArrow(tidied(_confirm_nodes(shape)), "a binary, b binary")
         found = scratch.write(confirm(pairs, own).unionByName(found), f"{name}-links")

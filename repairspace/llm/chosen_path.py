@@ -311,12 +311,14 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     """
     scratch = Scratch(docs.sparkSession, "chosen-path")
     count = partitions(docs.sparkSession)
-    source = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").alias("text")).withColumn("body", F.xxhash64("id", "text"))
+    source = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").alias("text"))
+    # two hashes name a row's id and text; rows that repeat both are one to the join that fetches texts
+    source = source.withColumn("body", F.xxhash64("id", "text")).withColumn("again", F.xxhash64(F.lit(1), "text", "id"))
     id_type = source.schema["id"].dataType.simpleString()
-    signed = source.select("id", "body", "text").mapInArrow(tidied(_signatures(shape)), f"id {id_type}, body bigint, n_shingles bigint, key binary, sketch binary, tokens binary")
+    signed = source.select("id", "body", "again", "text").mapInArrow(tidied(_signatures(shape)), f"id {id_type}, body bigint, again bigint, n_shingles bigint, key binary, sketch binary, tokens binary")
     signed = scratch.write(signed, "signed")
-    classes = signed.where("key is not null").groupBy("key").agg(F.min(F.struct("id", "body")).alias("one"), F.first("sketch").alias("sketch"), F.first("tokens").alias("tokens"))
-    classes = scratch.write(classes.select("key", "one.id", "one.body", "sketch", "tokens"), "classes")
+    classes = signed.where("key is not null").groupBy("key").agg(F.min(F.struct("id", "body", "again")).alias("one"), F.first("sketch").alias("sketch"), F.first("tokens").alias("tokens"))
+    classes = scratch.write(classes.select("key", "one.body", "one.again", "sketch", "tokens"), "classes")
     nodes, large = _descend(classes, shape, scratch)
     sketches = classes.select("key", "sketch")
 
@@ -332,9 +334,9 @@ def near_duplicates(docs: DataFrame, shape: JoinShape = JoinShape(), id_col: str
     # the only fetch of texts: later rounds meet members of these nodes or of the large ones. It is a merge join at every size,
     # as its keys are too many to broadcast in all but small inputs
     ends = first.where("a is not null").select(F.explode(F.array("a", "b")).alias("key")).where("key is not null").unionByName(large.select("key"))
-    wanted = scratch.write(ends.distinct().join(classes.select("key", F.col("id").alias("own_id"), F.col("body").alias("own_body")), "key"), "wanted")
-    same = (F.col("body") == F.col("own_body")) & F.col("id").eqNullSafe(F.col("own_id"))
-    texts = scratch.write(source.join(wanted.hint("merge"), same).select("key", "text"), "texts")
+    wanted = scratch.write(ends.distinct().join(classes.select("key", "body", "again"), "key"), "wanted")
+    once = source.groupBy("body", "again").agg(F.first("text").alias("text"))
+    texts = scratch.write(once.join(wanted.hint("merge"), ["body", "again"]).select("key", "text"), "texts")
     links = scratch.write(confirm(pairs, texts), "links")
     roots = connected_components(links, scratch, "first-roots").withColumnRenamed("node", "key")
 

@@ -54,3 +54,13 @@ def test_against_brute_force(spark, words, node_size):
 def test_empty_table(spark):
     df = spark.createDataFrame([], "doc_id long, text string")
     assert C.near_duplicates(df).collect() == []
+
+
+def test_repeated_rows_of_near_copies(spark):
+    words = [f"w{k}" for k in range(200)]
+    near = " ".join(words), " ".join([*words[:-1], "other"])
+    rows = [(i, near[i % 2]) for i in (4, 5) for _ in range(400)] + [(9, "quite another text of some words"), (9, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = C.near_duplicates(docs, C.JoinShape(words=2)).collect()
+    assert len(got) == len(rows)
+    assert {(r.doc_id, r.component_id, r.kept) for r in got} == {(4, 4, True), (5, 4, False), (9, 9, True)}

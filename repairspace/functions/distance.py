@@ -52,6 +52,12 @@ def word_shingles(words: Column, n: int) -> Column:
     return F.when(F.size(words) == 0, F.array().cast("array<string>")).otherwise(F.array_distinct(grams))
 
 
+def shingle_hashes(words: Column, n: int) -> Column:
+    """The shingles of ``word_shingles`` as hashes of their words: no string is built for a shingle. Words are a column of their own, too."""
+    grams = F.transform(F.sequence(F.lit(0), F.greatest(F.size(words) - n, F.lit(0))), lambda i: F.xxhash64(*[F.get(words, i + k) for k in range(n)]))
+    return F.when(F.size(words) == 0, F.array().cast("array<bigint>")).otherwise(F.array_distinct(grams))
+
+
 def days_apart(a: Column, b: Column) -> Column:
     return F.abs(F.datediff(a, b))
 

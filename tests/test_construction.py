@@ -131,3 +131,48 @@ def test_components(spark):
     for group in parts_at(len(nodes), [(0, at[a], at[b]) for a, b in edges if a != b], 1):
         own = {nodes[i] for i in group}
         assert {got[x] for x in own} == {min(own)}
+
+
+def test_pairs_of_sets_with_many_copies(spark):
+    """All pairs come out, while only one set of each class is joined and single linkage gets one link for each copy."""
+    import itertools
+    import random
+
+    from repairspace.operators.candidates import prefix_links, prefix_pairs
+
+    r = random.Random(3)
+    base = [sorted(r.sample(range(60), r.randint(1, 30))) for _ in range(40)]
+    near = [sorted({*s[1:], r.randrange(60)}) for s in base]
+    sets = dict(enumerate(base + near + [base[0]] * 30 + [[]]))
+    df = spark.createDataFrame(list(sets.items()), "id long, s array<long>")
+    for most in (200, 500, 900):
+        want = set()
+        for (a, x), (b, y) in itertools.combinations(sets.items(), 2):
+            both = len({*x} & {*y})
+            union = len({*x} | {*y})
+            if x and y and (d := 1000 * (union - both) // union) < most:
+                want.add((a, b, d))
+        assert {tuple(p) for p in prefix_pairs(df, "id", F.col("s"), most).collect()} == want
+    links = prefix_links(df, "id", F.col("s"), 500)
+    assert links.where("dist = 0").count() < 60  # 465 pairs among the 31 copies alone
+
+
+def test_hashed_shingles_tell_what_text_shingles_tell(spark):
+    from repairspace.functions import distance as D
+
+    texts = ["", "a", "a b", "a b c", "a b c a b c a", "b a a a a", "ab c d"]
+    df = spark.createDataFrame([(t,) for t in texts], "text string").select(D.words(F.col("text")).alias("words"))
+    rows = df.select(F.size(D.shingle_hashes(F.col("words"), 3)).alias("n"), F.size(D.word_shingles(F.col("words"), 3)).alias("m")).collect()
+    assert [x["n"] for x in rows] == [x["m"] for x in rows] == [0, 1, 1, 1, 3, 2, 1]
+
+
+def test_records_without_links_form_no_groups(spark):
+    """They are rows of the plan itself, alike to those of components."""
+    df = spark.createDataFrame([(i, i * 1.5, "x" if i else None, i) for i in range(6)], "id long, v double, s string, k int")
+    edges = spark.createDataFrame([(1, 2, 3.0)], "a long, b long, dist double")
+    merge = {"v": "avg", "s": "majority", "k": "count"}
+    t = L.build_linkage(df, edges, id_col="id", knob=Knob("t", 0, 10), linkage="complete", merge=merge)
+    rows = {tuple(r["members"]): (r["left"], r["right"], r["size"], r["min_id"], r["p_lo"], r["p_hi"], r["v"], r["s"], r["k"]) for r in t.df.collect()}
+    assert rows[(0,)] == (0, 0, 1, 0, 0.0, 10.0, 0.0, None, 1) and rows[(5,)] == (0, 0, 1, 5, 0.0, 10.0, 7.5, "x", 1)
+    assert rows[(1, 2)] == (0, 1, 2, 1, 3.0, 10.0, 2.25, "x", 2) and rows[(2,)][4:6] == (0.0, 3.0) and len(rows) == 7
+    assert "Union" in t.df._jdf.queryExecution().optimizedPlan().toString()

@@ -333,5 +333,5 @@ def leakage_table(spark: SparkSession, sf: str) -> RepairTable:
     docs = read(spark, sf, "documents").select("doc_id", "text")
     both = docs.unionByName(read(spark, sf, "benchmark").select((-1 - F.col("item_id")).alias("doc_id"), "text"))
     words = both.select("doc_id", D.words(F.col("text")).alias("words"))
-    pairs = C.prefix_pairs(words, "doc_id", D.word_shingles(F.col("words"), 3), 500)
-    return L.build_linkage(both.select("doc_id"), pairs, id_col="doc_id", knob=Knob("tau_d", 0, 500), name="d")
+    links = C.prefix_links(words, "doc_id", D.shingle_hashes(F.col("words"), 3), 500)
+    return L.build_linkage(both.select("doc_id"), links, id_col="doc_id", knob=Knob("tau_d", 0, 500), name="d")

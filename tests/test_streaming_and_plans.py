@@ -69,3 +69,12 @@ def test_dirty_generator(spark, sf):
     rows = make_dirty(c, 10).collect()
     assert len(rows) == c.count() + sum(k % 100 < 10 for k in range(c.count())) + sum(k % 1000 < 10 for k in range(c.count()))
     assert all(abs(r.cents - o.cents) <= 200 and len(r.name) == len(o.name) for r in rows if r.key >= 10_000_000 for o in rows if o.key == r.truth)
+
+
+def test_entity_counts_stay_off_the_driver(spark, sf):
+    """The drained stream's rows are read by tasks from its state, not from a table in the driver's memory."""
+    import __spark_entry__
+
+    out = __spark_entry__.queries()["stream_entity_counts"](spark, sf)
+    assert not [t.name for t in spark.catalog.listTables() if t.name.startswith("entities_")]
+    assert "LocalRelation" not in out._jdf.queryExecution().optimizedPlan().toString() and out.count() > 0

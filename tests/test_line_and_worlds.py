@@ -179,3 +179,18 @@ def test_components_of_stars_paths_and_hubs(spark):
                 least[max(x, y)] = min(x, y)
         got = connected_components(spark.createDataFrame(edges, "a long, b long"), Scratch(spark, "components")).collect()
         assert sorted(map(tuple, got)) == sorted((x, root(x)) for x in list(least)), name
+
+
+def test_open_triples_in_their_blocks(spark):
+    """Made in one task for each block, without a join of paths; the same as by that join, whatever the order of ids."""
+    import random
+
+    from repairspace.operators.repairs import inconsistent_triples
+
+    r = random.Random(5)
+    pairs = [(min(a, b) * 7 % 101 + 1000 * k, max(a, b) * 7 % 101 + 1000 * k, r.choice([0.05, 0.3, 0.6, 0.9]), k) for k in range(4) for a in range(25) for b in range(a) if r.random() < 0.5]
+    probs = spark.createDataFrame([(min(a, b), max(a, b), p, k) for a, b, p, k in pairs], "a long, b long, prob double, k long").repartition(3)
+    plain = sorted(map(tuple, inconsistent_triples(probs.drop("k"), 0.5, 0.1).collect()))
+    blocks = inconsistent_triples(probs, 0.5, 0.1, within="k")
+    assert plain and sorted(map(tuple, blocks.collect())) == plain
+    assert "Join" not in blocks._jdf.queryExecution().optimizedPlan().toString()

@@ -262,16 +262,9 @@ def sql_lateral_clauses(spark, sf):
 @query(f"""WITH RECURSIVE {O.line(O.SUPP, {})}, up(x, l, r, birth) AS (SELECT l, l, r, p_lo FROM s_rt WHERE l = r UNION ALL SELECT u.x, n.l, n.r, n.p_lo FROM up u JOIN s_rt n ON n.p_lo > u.birth AND n.l <= u.l AND n.r >= u.r AND n.p_lo = (SELECT min(m.p_lo) FROM s_rt m WHERE m.l <= u.l AND m.r >= u.r AND (m.l < u.l OR m.r > u.r)))
 SELECT CAST(depth AS BIGINT) AS depth, count(*) AS leaves FROM (SELECT x, count(*) - 1 AS depth FROM up GROUP BY x) GROUP BY depth""")
 def recursive_depth(spark, sf):
-    """Depth of the supplier hierarchy by a recursive walk from each leaf to its root."""
-    t = rt_supp(spark, sf, members=False)
-    nodes = t.df.select("comp_id", "left", "right", "p_lo", "p_hi")
-    # a node's parent begins where the node ends, and covers it
-    Scratch(spark, "walk").write(nodes, "nodes").createOrReplaceTempView("rs_nodes")
-    return spark.sql("""
-        WITH RECURSIVE up(comp_id, leaf, left, right, p_hi, depth) AS (
-          SELECT comp_id, left, left, right, p_hi, CAST(0 AS BIGINT) FROM rs_nodes WHERE left = right
-          UNION ALL SELECT u.comp_id, u.leaf, n.left, n.right, n.p_hi, u.depth + 1 FROM up u JOIN rs_nodes n ON n.comp_id = u.comp_id AND n.left <= u.left AND n.right >= u.right AND n.p_lo = u.p_hi)
-        SELECT depth, count(*) AS leaves FROM (SELECT comp_id, leaf, max(depth) AS depth FROM up GROUP BY comp_id, leaf) GROUP BY depth""")
+    """Depth of the supplier hierarchy by walks from each leaf to its root, which double their steps in each round."""
+    depths = R.node_depths(rt_supp(spark, sf, members=False))
+    return depths.where("left = right").groupBy("depth").agg(F.count("*").alias("leaves"))
 
 
 @query("SELECT c_nationkey, count(*) AS n, CAST(sum(CAST(round(c_acctbal * 100) AS BIGINT)) AS BIGINT) AS cents FROM customer WHERE (c_custkey * 7919) % 1000 < 100 GROUP BY c_nationkey")

@@ -194,3 +194,14 @@ def test_open_triples_in_their_blocks(spark):
     blocks = inconsistent_triples(probs, 0.5, 0.1, within="k")
     assert plain and sorted(map(tuple, blocks.collect())) == plain
     assert "Join" not in blocks._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_depths_of_a_deep_hierarchy(spark):
+    """Gaps that grow by one make a chain of clusters deeper than Spark's limit for recursion in SQL."""
+    n = 400
+    at = [sum(range(i + 1)) for i in range(n)]
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(at)], "id long, v long")
+    t = L.build_line_linkage(df, id_col="id", value="v", knob=Knob("t", 0, n), members=False)
+    depths = {(r["left"], r["right"]): r["depth"] for r in R.node_depths(t).collect()}
+    assert depths[(0, n - 1)] == 0 and depths[(n - 1, n - 1)] == 1
+    assert all(depths[(i, i)] == n - i for i in range(1, n)) and depths[(0, 0)] == n - 1

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -31,6 +33,55 @@ def knn(edges: DataFrame, k: int) -> DataFrame:
     return both_ways(edges).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("id", F.col("rank").cast("int").alias("rank"), "nbr", "dist")
 
 
+def nearest_vectors(ids: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(neighbour, distance) of each row; ties to the smaller id. Equal rows count once, blocks of products find candidates, sums of squares decide."""
+    plain, own = np.unique(x, axis=0, return_inverse=True)
+    place = np.lexsort((ids, own.ravel()))
+    start = np.searchsorted(own.ravel()[place], np.arange(len(plain) + 1))
+    first = ids[place][start[:-1]]
+    many = np.diff(start) > 1
+    other, far = np.full(len(plain), -1, np.int64), np.full(len(plain), np.inf)
+    norm = (plain * plain).sum(axis=1)
+    step = max(1, 4_000_000 // max(1, len(plain)))
+    for lo in range(0, len(plain), step):
+        rows = np.arange(lo, min(lo + step, len(plain)))
+        d = norm[rows, None] + norm[None] - 2 * plain[rows] @ plain.T
+        d[rows - lo, rows] = np.inf
+        near = d.min(axis=1) + 1e-9 * (norm[rows] + norm.max()) + 1e-300
+        i, j = np.nonzero((d <= near[:, None]) & (d < np.inf))
+        total = np.zeros(len(i))
+        for k in range(plain.shape[1]):  # in the order of components, as the distance's column adds them
+            total += (plain[rows[i], k] - plain[j, k]) ** 2
+        order = np.lexsort((first[j], np.sqrt(total), i))
+        i, at = np.unique(i[order], return_index=True)
+        other[rows[i]], far[rows[i]] = first[j[order][at]], np.sqrt(total[order][at])
+    c = own.ravel()
+    second = ids[place][np.minimum(start[:-1] + 1, len(ids) - 1)]
+    nbr = np.where(many[c], np.where(ids == first[c], second[c], first[c]), other[c])
+    return nbr, np.where(many[c], 0.0, far[c])
+
+
+def nearest_in_blocks(df: DataFrame, id_col: str, vector: str, block: list[str]) -> DataFrame:
+    """(id, nbr, dist): the nearest other vector of the block and length by Euclid's distance, one task for each block; exact.
+
+    Vectors that are null or hold null or non-finite components take no part; ids are unique.
+    """
+    x = F.col(vector).cast("array<double>")
+    whole = F.forall(x, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))
+    rows = df.select(F.col(id_col).cast("long").alias("id"), x.alias("x"), *block, F.size(x).alias("n__")).where(whole & F.col("id").isNotNull() & (F.col("n__") > 0))
+    for b in block:
+        rows = rows.where(F.col(b).isNotNull())
+
+    def found(table: pa.Table) -> pa.Table:
+        ids = table.column("id").to_numpy()
+        flat = table.column("x").combine_chunks().flatten().to_numpy(zero_copy_only=False)
+        nbr, dist = nearest_vectors(ids, flat.reshape(len(ids), -1))
+        met = dist < np.inf
+        return pa.table({"id": ids[met], "nbr": nbr[met], "dist": dist[met]})
+
+    return rows.groupBy(*block, "n__").applyInArrow(found, "id long, nbr long, dist double")
+
+
 def _limits(rows: DataFrame, col: str) -> tuple[float, float]:
     ends = rows.agg(F.min(col).alias("lo"), F.max(col).alias("hi")).first()
     return (0.0, 1.0) if ends["lo"] is None else (float(ends["lo"]), float(ends["hi"]) + 1.0)

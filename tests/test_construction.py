@@ -176,3 +176,13 @@ def test_records_without_links_form_no_groups(spark):
     assert rows[(0,)] == (0, 0, 1, 0, 0.0, 10.0, 0.0, None, 1) and rows[(5,)] == (0, 0, 1, 5, 0.0, 10.0, 7.5, "x", 1)
     assert rows[(1, 2)] == (0, 1, 2, 1, 3.0, 10.0, 2.25, "x", 2) and rows[(2,)][4:6] == (0.0, 3.0) and len(rows) == 7
     assert "Union" in t.df._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_nearest_vectors_with_copies_and_ties(spark):
+    """No pair of a block becomes a row; ties and copies go to the smaller id."""
+    r = random.Random(2)
+    rows = [(i, i % 2, [float(r.randrange(4)) for _ in range(3)]) for i in range(90)] + [(200, 7, [1.0, 2.0, 3.0]), (201, None, [1.0]), (202, 0, None)]
+    out = N.nearest_in_blocks(spark.createDataFrame(rows, "id long, label int, x array<float>"), "id", "x", ["label"])
+    want = {(i, *min((sum((p - q) ** 2 for p, q in zip(x, y, strict=True)) ** 0.5, j) for j, k, y in rows[:90] if k == b and j != i)[::-1]) for i, b, x in rows[:90]}
+    assert {tuple(t) for t in out.collect()} == want
+    assert "Join" not in out._jdf.queryExecution().optimizedPlan().toString()

@@ -1,4 +1,5 @@
 import random
+from dataclasses import replace
 
 import numpy as np
 import pytest
@@ -205,3 +206,18 @@ def test_depths_of_a_deep_hierarchy(spark):
     depths = {(r["left"], r["right"]): r["depth"] for r in R.node_depths(t).collect()}
     assert depths[(0, n - 1)] == 0 and depths[(n - 1, n - 1)] == 1
     assert all(depths[(i, i)] == n - i for i in range(1, n)) and depths[(0, 0)] == n - 1
+
+
+def test_pair_frequency_by_places(spark, monkeypatch):
+    monkeypatch.setattr(R, "CHUNK", 4)
+    rng = random.Random(5)
+    values = [v for v in rng.sample(range(400), 25) for _ in range(rng.choice([1, 1, 3]))]
+    rows = spark.createDataFrame([(int(i), v) for i, v in enumerate(values)], "id long, v long")
+    knob = Knob("tau", 0, 30)
+    t = L.build_line_linkage(rows, id_col="id", value="v", knob=knob)
+    places = L.line_leaves(rows, id_col="id", value="v", knob=knob)
+    for weight in ("prob", "repairs"):
+        plain = {(r["a"], r["b"]): r["freq"] for r in R.pair_frequency(t, weight).collect()}
+        got = R.pair_frequency(replace(t, df=t.df.drop("members")), weight, places).collect()
+        assert len(got) == len(plain) > 50
+        assert all(abs(plain[r["a"], r["b"]] - r["freq"]) < 1e-9 for r in got)

@@ -180,9 +180,9 @@ def extract_two_ways(spark, sf):
 FROM c_rt c JOIN n_rt s ON c.c_nationkey = s.s_nationkey AND c.balance > s.balance, (VALUES (100.0::DOUBLE, 19000.0::DOUBLE), (20000.0::DOUBLE, 50.0::DOUBLE)) g(x, y) WHERE c.p_lo <= x AND x < c.p_hi AND s.p_lo <= y AND y < s.p_hi GROUP BY x, y""")
 def region_index_two_knobs(spark, sf):
     """Points of two knobs looked up in a stored grid of regions."""
-    c = rt_cust(spark, sf).select("c_nationkey", "balance")
-    s = W.rt_supp_nation(spark, sf).rename("balance", "owed").select("s_nationkey", "owed")
-    t = c.join(s, F.col("c_nationkey") == F.col("s_nationkey")).where("balance > owed")
+    c = rt_cust(spark, sf, members=False).select("c_nationkey", "balance")
+    s = W.rt_supp_nation(spark, sf, members=False).rename("balance", "owed").select("s_nationkey", "owed")
+    t = c.join_boxes(s, (F.col("c_nationkey") == F.col("s_nationkey")) & (F.col("balance") > F.col("owed")), parts=4)
     path = f"{Scratch(spark, 'regions').path}/index"
     R.RegionIndex.build(t, path)
     out = None

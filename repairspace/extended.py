@@ -287,7 +287,7 @@ def weighted_edges(spark, sf):
     """Balance and name together: cents and a thousand for each edit."""
     rows = customers(spark, sf).select("c_custkey", "name", "c_nationkey", "c_mktsegment", "v")
     dist = lambda x, y: D.weighted([(D.abs_diff(x["v"], y["v"]), 1), (F.levenshtein(x["name"], y["name"]), 1000)]).cast("bigint")
-    return C.block_pairs(rows, "c_custkey", ["c_nationkey", "c_mktsegment"], dist, 50000, salt=4)
+    return C.class_pairs(rows, "c_custkey", ["c_nationkey", "c_mktsegment"], dist, 50000, near=("v", 50000))
 
 
 @query("WITH p AS (SELECT a.vec_id AS a, b.vec_id AS b, 1 - list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda z: CAST(z[1] AS DOUBLE) * CAST(z[2] AS DOUBLE))) / sqrt(list_sum(list_transform(a.embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE))) * list_sum(list_transform(b.embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))) AS d FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id) SELECT a, b, round(d, 5) AS dist FROM p WHERE d < 0.8")

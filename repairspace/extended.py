@@ -293,7 +293,7 @@ def weighted_edges(spark, sf):
 @query("WITH p AS (SELECT a.vec_id AS a, b.vec_id AS b, 1 - list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda z: CAST(z[1] AS DOUBLE) * CAST(z[2] AS DOUBLE))) / sqrt(list_sum(list_transform(a.embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE))) * list_sum(list_transform(b.embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))) AS d FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id) SELECT a, b, round(d, 5) AS dist FROM p WHERE d < 0.8")
 def cosine_edges(spark, sf):
     v = read(spark, sf, "embeddings").select("vec_id", "label", "embedding")
-    return C.block_pairs(v, "vec_id", ["label"], lambda x, y: D.cosine(x["embedding"], y["embedding"]), 0.8, salt=4).withColumn("dist", F.round("dist", 5))
+    return C.vector_pairs(v, "vec_id", ["label"], "embedding", "cosine", 0.8, digits=5)
 
 
 @query("WITH p AS (SELECT a.o_orderkey AS a, b.o_orderkey AS b, abs(date_diff('day', CAST(a.o_orderdate AS DATE), CAST(b.o_orderdate AS DATE))) AS d FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_orderkey < b.o_orderkey AND a.o_orderpriority = b.o_orderpriority) SELECT a, b, CAST(d AS INTEGER) AS dist FROM p WHERE d < 30")

@@ -182,7 +182,7 @@ def region_index_two_knobs(spark, sf):
     """Points of two knobs looked up in a stored grid of regions."""
     c = rt_cust(spark, sf, members=False).select("c_nationkey", "balance")
     s = W.rt_supp_nation(spark, sf, members=False).rename("balance", "owed").select("s_nationkey", "owed")
-    t = c.join_boxes(s, (F.col("c_nationkey") == F.col("s_nationkey")) & (F.col("balance") > F.col("owed")), parts=4)
+    t = c.join_boxes(s, "c_nationkey = s_nationkey and balance > owed")
     path = f"{Scratch(spark, 'regions').path}/index"
     R.RegionIndex.build(t, path)
     out = None
